@@ -1,0 +1,58 @@
+"""Intermediate tables in the folder that the whole cluster shares."""
+
+from __future__ import annotations
+
+import atexit
+import shutil
+import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+_own: dict[str, str] = {}
+
+
+def shared_root(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``; one of our own only if it is unset.
+
+    The setting is read from the session.  Unset happens in tests and on a single
+    machine, where a local temporary folder is shared by everything there is.
+    """
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if root:
+        return root.rstrip("/")
+    app = spark.sparkContext.applicationId
+    if app not in _own:
+        _own[app] = tempfile.mkdtemp(prefix="trifold-")
+        atexit.register(shutil.rmtree, _own[app], ignore_errors=True)
+    return "file://" + _own[app]
+
+
+def new_path(spark: SparkSession, name: str) -> str:
+    return f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+class Scratch:
+    """Tables of one operator call; ``drop`` those that no result reads any more."""
+
+    def __init__(self, spark: SparkSession, name: str):
+        self.spark, self.name, self.paths = spark, name, {}
+
+    def put(self, df: DataFrame, step: str) -> DataFrame:
+        """Write once, read back: a lineage cut that outlives lost executors."""
+        path = new_path(self.spark, f"{self.name}-{step}")
+        df.write.parquet(path)
+        back = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(back)] = (path, back)
+        return back
+
+    def drop(self, df: DataFrame) -> None:
+        path, _ = self.paths.pop(id(df), (None, None))
+        if path:
+            delete(self.spark, path)
