@@ -13,7 +13,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trifold.llm import bpe, decontam, packing, quality, scratch, secrets, simhash
+from trifold import scratch
+from trifold.llm import bpe, decontam, packing, quality, secrets, simhash
 
 #: Documents whose quality score is less are rejected.
 QUALITY = 0.3
@@ -29,7 +30,7 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
     """Fitted on labelled rows of the documents at hand; clean documents stay."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = quality.fit(docs, labels, F.lit(True))
-    return quality.score(docs, model, docs.columns).filter(F.col("score") >= QUALITY).select(*docs.columns)
+    return quality.score(docs, model, docs.columns, "__score").filter(F.col("__score") >= QUALITY).select(*docs.columns)
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -45,9 +46,9 @@ def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 
 def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    found = secrets.scan(docs, scratch.new_path(spark, "secrets-ledger"))
-    masked = found.withColumn("text", secrets.redacted(F.col("text"), F.col("spans")))
-    masked = masked.withColumn("n_chars", F.when(F.size("spans") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
+    found = secrets.scan(docs, scratch.new_path(spark, "secrets-ledger"), out="__spans")
+    masked = found.withColumn("text", secrets.redacted(F.col("text"), F.col("__spans")))
+    masked = masked.withColumn("n_chars", F.when(F.size("__spans") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
     return masked.select(*docs.columns)
 
 

@@ -68,10 +68,10 @@ _ODD = bytes(35 if b in SYMBOL_BYTES else b for b in range(256))
 
 
 def with_statistics(docs: DataFrame, keep: list[str]) -> DataFrame:
-    """``keep`` columns and one double a statistic, named ``stat_<name>``."""
+    """``keep`` columns and one double a statistic, named ``__stat_<name>``."""
     schema = docs.select(*keep).schema
     for name in NAMES:
-        schema = schema.add(f"stat_{name}", "double")
+        schema = schema.add(f"__stat_{name}", "double")
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -97,7 +97,7 @@ class Rule:
     def column(self) -> Column:
         out = None
         for k, greater, t in self.terms:
-            c = F.col(f"stat_{NAMES[k]}")
+            c = F.col(f"__stat_{NAMES[k]}")
             term = c > F.lit(t) if greater else c <= F.lit(t)
             out = term if out is None else out & term
         return out
@@ -213,8 +213,8 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column, fit_rows: int = FIT_
     few = known.orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(fit_rows)  # at most fit_rows small rows
     rows = with_statistics(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id"), ["doc_id", "y"]).toPandas()
     rows = rows.sort_values(list(rows.columns), ignore_index=True)
-    return fit_rules(rows[[f"stat_{n}" for n in NAMES]].to_numpy(dtype=np.float64), rows["y"].to_numpy(dtype=np.float64))
+    return fit_rules(rows[[f"__stat_{n}" for n in NAMES]].to_numpy(dtype=np.float64), rows["y"].to_numpy(dtype=np.float64))
 
 
-def score(docs: DataFrame, model: RuleModel, keep: list[str]) -> DataFrame:
-    return with_statistics(docs, keep).select(*keep, model.score().alias("score"))
+def score(docs: DataFrame, model: RuleModel, keep: list[str], out: str = "score") -> DataFrame:
+    return with_statistics(docs, keep).select(*keep, model.score().alias(out))

@@ -23,7 +23,7 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .scratch import new_path
+from ..scratch import new_path
 
 SPAN = "array<struct<kind:string,start:long,end:long>>"
 
@@ -100,8 +100,8 @@ def read_ledger(spark: SparkSession, path: str) -> DataFrame:
         return spark.createDataFrame([], schema)
 
 
-def scan(docs: DataFrame, ledger: str, rules: tuple[Rule, ...] = RULES, text: str = "text") -> DataFrame:
-    """``docs`` and their ``spans``; appends the unseen blobs' findings to the ledger."""
+def scan(docs: DataFrame, ledger: str, rules: tuple[Rule, ...] = RULES, text: str = "text", out: str = "spans") -> DataFrame:
+    """``docs`` and their spans in column ``out``; appends the unseen blobs' findings to the ledger."""
     spark, version = docs.sparkSession, rules_version(rules)
     known = read_ledger(spark, ledger).filter(F.col("rules") == version)
     body = F.coalesce(F.col(text), F.lit(""))
@@ -111,10 +111,9 @@ def scan(docs: DataFrame, ledger: str, rules: tuple[Rule, ...] = RULES, text: st
     fresh = addressed.join(unseen.withColumnRenamed("blob", "b"), (F.col("blob") == F.col("b")) & F.col("doc_id").eqNullSafe(F.col("of")))
     found = fresh.select("blob", F.lit(version).alias("rules"), scan_texts(F.col("body"), rules).alias("spans")).dropDuplicates(["blob"])
     found.write.mode("append").parquet(ledger)
-    kept = docs.drop("spans", "__blob")
-    hits = read_ledger(spark, ledger).filter((F.col("rules") == version) & (F.size("spans") > 0)).select(F.col("blob").alias("__blob"), "spans")
-    paths = kept.withColumn("__blob", F.unhex(F.sha2(body.cast("binary"), 256)))
-    return paths.join(hits, "__blob", "left").drop("__blob").withColumn("spans", F.coalesce("spans", F.array().cast(SPAN)))
+    hits = read_ledger(spark, ledger).filter((F.col("rules") == version) & (F.size("spans") > 0)).select(F.col("blob").alias("__blob"), F.col("spans").alias(out))
+    paths = docs.drop(out, "__blob").withColumn("__blob", F.unhex(F.sha2(body.cast("binary"), 256)))
+    return paths.join(hits, "__blob", "left").drop("__blob").withColumn(out, F.coalesce(out, F.array().cast(SPAN)))
 
 
 def joined(found: Column) -> Column:

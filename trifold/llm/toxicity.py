@@ -6,10 +6,11 @@ share of toxic texts among the unlabelled ones is taken out, and where an over-f
 makes that difference negative, the step goes the other way instead.  The prior is the share
 of ones among the label rows that may be learned from.
 
-Features of a text: the words in it and their beginnings of four to seven letters, each once.
-The model is linear over a bounded vocabulary (features frequent enough among the toxic
-examples), fitted by proximal gradient steps with a lasso term.  A word's
-weight is worked out once a worker and remembered.
+Features of a text: its words and their beginnings of four to seven letters, each by how dense it
+is (occurrences in a hundred words, one at most, so that a stray word in a long text weighs little).
+The model is linear over a bounded vocabulary (features denser among the toxic examples),
+fitted by proximal gradient steps with a lasso term.  The features of a word are worked
+out once a worker and remembered.
 
 Both samples are bounded by parameters and drawn by a hash of doc_id.  Defined results:
 null and empty texts get the score of the intercept; without toxic examples or any text to
@@ -31,8 +32,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Most toxic examples and unlabelled texts that a fit reads.
-TOXIC_ROWS, UNLABELLED_ROWS = 4_000, 8_000
-MOST_FEATURES = 20_000
+TOXIC_ROWS, UNLABELLED_ROWS = 2_000, 6_000
+MOST_FEATURES = 600
 MEMORY = 200_000
 WORD = re.compile(r"[^\W\d_]+")
 BEGINNINGS = (4, 5, 6, 7)
@@ -42,8 +43,21 @@ def word_features(word: str) -> list[str]:
     return [word, *[word[:k] + "*" for k in BEGINNINGS if len(word) > k]]
 
 
-def text_features(text: str | None) -> set[str]:
-    return {f for w in set(WORD.findall((text or "").lower())) for f in word_features(w)}
+def densities(text: str | None, weights: dict | None = None, known: dict | None = None) -> dict[str, float]:
+    """Density of each feature (of those in ``weights``, if given); ``known`` remembers words."""
+    words = (text or "").lower().split()
+    counts: dict[str, int] = {}
+    for w, n in Counter(words).items():
+        got = known.get(w) if known is not None else None
+        if got is None:
+            got = tuple(f for x in WORD.findall(w) for f in word_features(x) if weights is None or f in weights)
+            if known is not None:
+                if len(known) >= MEMORY:
+                    known.clear()
+                known[w] = got
+        for f in got:
+            counts[f] = counts.get(f, 0) + n
+    return {f: min(1.0, 100.0 * n / len(words)) for f, n in counts.items()}
 
 
 @dataclass
@@ -52,37 +66,25 @@ class ToxicModel:
     weights: dict[str, float]
 
     def scorer(self):
-        """Scores one text.  Features count once a text, so the few weighted ones are kept as sets."""
+        """Scores one text."""
         known: dict[str, tuple[str, ...]] = {}
-        weights = self.weights
 
         def score(text: str | None) -> float:
-            hit: set[str] = set()
-            for w in set((text or "").lower().split()):
-                got = known.get(w)
-                if got is None:
-                    got = tuple(f for x in WORD.findall(w) for f in word_features(x) if f in weights)
-                    if len(known) >= MEMORY:
-                        known.clear()
-                    known[w] = got
-                if got:
-                    hit.update(got)
-            z = self.intercept + math.fsum(weights[f] for f in hit)
+            z = self.intercept + math.fsum(self.weights[f] * d for f, d in densities(text, self.weights, known).items())
             return 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
 
         return score
 
 
-def nn_pu_fit(x: np.ndarray, toxic: np.ndarray, prior: float, steps: int = 600, rate: float = 0.05, penalty: float = 2e-4) -> tuple[float, np.ndarray]:
+def nn_pu_fit(x: np.ndarray, toxic: np.ndarray, prior: float, steps: int = 400, rate: float = 0.1, penalty: float = 2e-4) -> tuple[float, np.ndarray]:
     """Adam on the non-negative risk with logistic loss; a lasso step after each."""
-    pos, unl = x[toxic], x[~toxic]
-    n, m = len(x), x.shape[1]
-    del n
-    w, b = np.zeros(m), math.log(prior / (1 - prior))
+    x = np.asarray(x, dtype=np.float32)  # one type throughout: no copies in the products
+    pos, unl, m = x[toxic], x[~toxic], x.shape[1]
+    w, b = np.zeros(m, dtype=np.float32), math.log(prior / (1 - prior))
     first, second = np.zeros(m + 1), np.zeros(m + 1)
     for t in range(1, steps + 1):
-        sp = 1 / (1 + np.exp(-(pos @ w + b)))
-        su = 1 / (1 + np.exp(-(unl @ w + b)))
+        sp = 1 / (1 + np.exp(-(pos @ w + np.float32(b)).astype(np.float64)))
+        su = 1 / (1 + np.exp(-(unl @ w + np.float32(b)).astype(np.float64)))
         # mean loss of calling them clean: -log(1 - s)
         clean_risk = -np.log1p(-np.minimum(su, 1 - 1e-12)).mean() + prior * np.log1p(-np.minimum(sp, 1 - 1e-12)).mean()
         gu, gp = su / len(unl), -prior * sp / len(pos)
@@ -90,12 +92,12 @@ def nn_pu_fit(x: np.ndarray, toxic: np.ndarray, prior: float, steps: int = 600,
             dp, du = prior * (sp - 1) / len(pos) + gp, gu
         else:
             dp, du = -gp, -gu
-        g = np.concatenate([pos.T @ dp + unl.T @ du, [dp.sum() + du.sum()]])
+        g = np.concatenate([dp.astype(np.float32) @ pos + du.astype(np.float32) @ unl, [dp.sum() + du.sum()]])
         first = 0.9 * first + 0.1 * g
         second = 0.999 * second + 0.001 * g * g
         step = rate * (first / (1 - 0.9**t)) / (np.sqrt(second / (1 - 0.999**t)) + 1e-8)
-        w = w - step[:-1]
-        w = np.sign(w) * np.maximum(np.abs(w) - rate * penalty * 10, 0)
+        w = w - step[:-1].astype(np.float32)
+        w = np.sign(w) * np.maximum(np.abs(w) - np.float32(rate * penalty * 10), 0)
         b -= float(step[-1])
     return b, w
 
@@ -104,19 +106,29 @@ def fit_texts(toxic: list[str], unlabelled: list[str], prior: float) -> ToxicMod
     if not toxic or not unlabelled or not 0 < prior < 1:
         share = min(max(prior, 1e-9), 1 - 1e-9)
         return ToxicModel(math.log(share / (1 - share)), {})
-    sets = [text_features(t) for t in toxic + unlabelled]
-    in_toxic = Counter(f for s in sets[: len(toxic)] for f in s)
-    in_others = Counter(f for s in sets[len(toxic) :] for f in s)
+    rows = [densities(t) for t in toxic + unlabelled]
+    among_toxic: dict[str, float] = {}
+    met: Counter = Counter()
+    for r in rows[: len(toxic)]:
+        met.update(r.keys())
+        for f, d in r.items():
+            among_toxic[f] = among_toxic.get(f, 0.0) + d / len(toxic)
     least = max(2, len(toxic) // 200)
-    # by how much more often a feature is met among the toxic; the rest cannot tell them apart
-    lift = {f: (c / len(toxic)) * math.log((c / len(toxic)) / ((in_others[f] + 1) / (len(unlabelled) + 1))) for f, c in in_toxic.items() if c >= least}
+    among_others = dict.fromkeys((f for f in among_toxic if met[f] >= least), 0.0)
+    for r in rows[len(toxic) :]:
+        for f, d in r.items():
+            if f in among_others:
+                among_others[f] += d / len(unlabelled)
+    # how much denser a feature is among the toxic; the rest cannot tell them apart
+    lift = {f: among_toxic[f] * math.log(among_toxic[f] / (d + 1e-6)) for f, d in among_others.items()}
     chosen = sorted((f for f in lift if lift[f] > 0), key=lambda f: (-lift[f], f))[:MOST_FEATURES]
-    chosen = chosen[: max(64, min(len(chosen), 1500))]
     place = {f: k for k, f in enumerate(chosen)}
-    x = np.zeros((len(sets), len(chosen)), dtype=np.float32)
-    for n, s in enumerate(sets):
-        x[n, [place[f] for f in s if f in place]] = 1
-    b, w = nn_pu_fit(x, np.arange(len(sets)) < len(toxic), prior)
+    x = np.zeros((len(rows), len(chosen)), dtype=np.float32)
+    for n, r in enumerate(rows):
+        for f, d in r.items():
+            if (k := place.get(f)) is not None:
+                x[n, k] = d
+    b, w = nn_pu_fit(x, np.arange(len(rows)) < len(toxic), prior)
     return ToxicModel(float(b), {f: float(v) for f, v in zip(chosen, w, strict=True) if abs(v) > 1e-4})
 
 
