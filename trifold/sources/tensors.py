@@ -42,7 +42,7 @@ def trade_4way(spark: SparkSession, sf_dir: str) -> DataFrame:
     """customer nation x supplier nation x brand x order year: quantity, as (i, j, k, l, v)."""
     parts = table(spark, sf_dir, "part").select("p_partkey", "p_brand")
     brands = encode(parts.select("p_brand"), "p_brand")
-    rows = _trade(spark, sf_dir).join(parts, F.col("l_partkey") == F.col("p_partkey")).join(F.broadcast(brands), F.col("p_brand") == F.col("label"))
+    rows = _trade(spark, sf_dir).join(parts, F.col("l_partkey") == F.col("p_partkey")).join(brands, F.col("p_brand") == F.col("label"))
     return rows.groupBy(F.col("c_nationkey").cast("bigint").alias("i"), F.col("s_nationkey").cast("bigint").alias("j"), F.col("id").alias("k"), (F.year("o_orderdate") - 1995).cast("bigint").alias("l")).agg(F.sum("l_quantity").alias("v"))
 
 
@@ -53,14 +53,14 @@ def _types(events: DataFrame) -> DataFrame:
 def events_uth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """user x event type x hour: count."""
     e = table(spark, sf_dir, "events")
-    rows = e.join(F.broadcast(_types(e)), F.col("event_type") == F.col("label"))
+    rows = e.join(_types(e), F.col("event_type") == F.col("label"))
     return to_coo(rows, F.col("user_id"), F.col("id"), hour_index(F.col("ts")), F.lit(1.0))
 
 
 def events_utp(spark: SparkSession, sf_dir: str) -> DataFrame:
     """user x event type x the number in the event's JSON: count."""
     e = table(spark, sf_dir, "events")
-    rows = e.join(F.broadcast(_types(e)), F.col("event_type") == F.col("label"))
+    rows = e.join(_types(e), F.col("event_type") == F.col("label"))
     return to_coo(rows, F.col("user_id"), F.col("id"), F.get_json_object("props", "$.k").cast("bigint"), F.lit(1.0))
 
 

@@ -67,7 +67,7 @@ def late_rows(e: DataFrame, window: str = "1 hour") -> DataFrame:
 
 def with_names(e: DataFrame, names: DataFrame) -> DataFrame:
     """Stream with a static dictionary (id, label) of event types."""
-    return e.join(F.broadcast(names.withColumnRenamed("label", "event_type")), "event_type")
+    return e.join(names.withColumnRenamed("label", "event_type"), "event_type")
 
 
 def followed_by(clicks: DataFrame, buys: DataFrame, within: str = "1 hour") -> DataFrame:
@@ -118,5 +118,5 @@ def events_tensor(batch: DataFrame, types: DataFrame) -> DataFrame:
     """user x event type x hour of a batch of events."""
     from ..functions.vectors import hour_index
 
-    rows = batch.join(F.broadcast(types), F.col("event_type") == F.col("label"))
+    rows = batch.join(types, F.col("event_type") == F.col("label"))
     return to_coo(rows, F.col("user_id"), F.col("id"), hour_index(F.col("ts")), F.lit(1.0))
