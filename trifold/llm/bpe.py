@@ -18,7 +18,7 @@ import numpy as np
 
 VOCABULARY = "byte_bpe_50k.json"
 END_ID = 0
-GENERATION = 400_000
+GENERATION = 600_000
 #: White space other than the space and the line feed.
 OTHER_SPACE = "\t\r\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
 ASCII_SPACE = OTHER_SPACE[:8]

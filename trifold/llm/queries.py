@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontam, order_minhash, packing, quality, secrets, simhash, token_counts, token_store, toxicity, wrappers
+from . import bpe, decontam, oracles, order_minhash, packing, quality, secrets, simhash, token_counts, token_store, toxicity, wrappers
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -69,4 +69,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for f in (op1_best_fit_packing, op2_secret_scan, op3_toxicity, op4_token_counts, op5_simhash, op6_order_minhash, op7_decontamination, op8_quality, op9_token_store, op10_html_wrappers)
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op2_secret_scan": oracles.secret_scan_sql(), "op7_decontamination": oracles.decontamination_sql()}

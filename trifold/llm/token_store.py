@@ -29,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -171,15 +172,17 @@ def write_store(docs: DataFrame, path: str, vocabulary: str, segment_tokens: int
         bpe = encoder(vocabulary)
         end = np.array([END_ID], dtype=bpe.dtype).tobytes()
         edges = np.array(bounds, dtype=np.int64)
+        pack = zstandard.ZstdCompressor(level=1).compress
         for batch in batches:
             for at in range(0, batch.num_rows, TEXTS_AT_ONCE):
                 part = batch.slice(at, TEXTS_AT_ONCE)
-                ids = [zlib.compress(x + end, 1) for x in bpe.encode(part["text"].to_pylist())]
+                ids = [pack(x + end) for x in bpe.encode(part["text"].to_pylist())]
                 owner = np.searchsorted(edges, part["doc_id"].to_numpy(), side="left").astype(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(owner), part["doc_id"], pa.array(ids, pa.binary())], names=["part", "doc_id", "ids"])
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         width = encoder(vocabulary).width
+        unpack = zstandard.ZstdDecompressor().decompress
         part, seq, own, payloads, held = None, 0, [], [], 0
 
         def close() -> pa.RecordBatch:
@@ -191,7 +194,7 @@ def write_store(docs: DataFrame, path: str, vocabulary: str, segment_tokens: int
 
         for batch in batches:
             for p, doc, ids in zip(batch["part"].to_pylist(), batch["doc_id"].to_pylist(), batch["ids"].to_pylist(), strict=True):
-                ids = zlib.decompress(ids)
+                ids = unpack(ids)
                 # document ids of a segment span less than 2^62, so that differences fit
                 if own and (p != part or held + len(ids) // width > segment_tokens or doc - own[0] >= 1 << 62):
                     yield close()
