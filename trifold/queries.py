@@ -8,11 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads
-from .functions.vectors import cosine, dot, hour_index, norm, words
+from .functions.vectors import cosine, dot, hour_index, norm, weight_map, words
 from .operators import als, discovery, linear, small, surrounding
 from .operators.mttkrp import mttkrp, mttkrp_n
 from .plans import costs
-from .schema import MODES, long_rows, seed_entry, seed_factor, seed_factors, touched, wide
+from .schema import MODES, long_rows, permute_modes, seed_entry, seed_factor, seed_factors, touched, wide
 from .scratch import Scratch
 from .sources import tensors
 from .streaming import events as streams
@@ -214,7 +214,7 @@ query("inner_product", f"WITH t AS ({T_NNM}), p AS ({TENSOR_SQL['planted_lowrank
 query("tensor_add", f"SELECT i, j, k, sum(v) AS v FROM (SELECT * FROM ({T_NNM}) UNION ALL SELECT i, j, k, 2 * v FROM ({TENSOR_SQL['planted_lowrank']})) GROUP BY ALL HAVING sum(v) <> 0")(lambda s, d: linear.add(tensors.trade_nnm(s, d), tensors.planted_lowrank(s, d), 2.0))
 query("tensor_subtract", f"SELECT i, j, k, sum(v) AS v FROM (SELECT * FROM ({T_NNM}) UNION ALL SELECT i, j, k, -v FROM ({TENSOR_SQL['planted_lowrank']})) GROUP BY ALL HAVING sum(v) <> 0")(lambda s, d: linear.add(tensors.trade_nnm(s, d), tensors.planted_lowrank(s, d), -1.0))
 query("tensor_scale", f"SELECT i, j, k, v * 3 AS v FROM ({T_NNM})")(lambda s, d: linear.scale(tensors.trade_nnm(s, d), 3.0))
-query("permute_modes", f"SELECT k AS i, i AS j, j AS k, v FROM ({T_NNM})")(lambda s, d: __import__("trifold.schema", fromlist=["x"]).permute_modes(tensors.trade_nnm(s, d), (3, 1, 2)))
+query("permute_modes", f"SELECT k AS i, i AS j, j AS k, v FROM ({T_NNM})")(lambda s, d: permute_modes(tensors.trade_nnm(s, d), (3, 1, 2)))
 query("mode_sum_one", f"SELECT i, k, sum(v) AS v FROM ({T_PSM}) GROUP BY ALL")(lambda s, d: linear.mode_sum(tensors.sales_psm(s, d), ["i", "k"]))
 query("mode_sum_two", f"SELECT k, sum(v) AS v FROM ({T_PSM}) GROUP BY ALL")(lambda s, d: linear.mode_sum(tensors.sales_psm(s, d), ["k"]))
 query("slice_ranges", f"SELECT * FROM ({T_PSM}) WHERE k BETWEEN 10 AND 20 AND j IN (1, 3, 5)")(lambda s, d: linear.slice_of(tensors.sales_psm(s, d), k=(10, 20), j=[1, 3, 5]))
@@ -632,6 +632,13 @@ query("sql_product", product_sql(T_NNM, 1, R))(_sql_product)
 query("sql_recursive_power", "WITH RECURSIVE p(n, x) AS (SELECT 0, 1.0::DOUBLE UNION ALL SELECT n + 1, x * 0.5 + 1 FROM p WHERE n < 20) SELECT n, x FROM p")(lambda s, d: s.sql("WITH RECURSIVE p(n, x) AS (SELECT 0, 1.0D UNION ALL SELECT n + 1, x * 0.5D + 1 FROM p WHERE n < 20) SELECT n, x FROM p"))
 query("word_counts", f"SELECT word, count(*) AS n FROM (SELECT unnest({WORDS}) AS word FROM documents) GROUP BY 1")(lambda s, d: tensors.table(s, d, "documents").select(F.explode(words(F.col("text"))).alias("word")).groupBy("word").agg(F.count("*").alias("n")))
 
+query("build_embeddings_matrix", "SELECT vec_id AS i, CAST(n - 1 AS BIGINT) AS j, CAST(embedding[n] AS DOUBLE) AS v FROM (SELECT vec_id, embedding, unnest(generate_series(1, len(embedding))) AS n FROM embeddings)")(tensors.embeddings_coo)
+query("sample_nonzeros")(lambda s, d: surrounding.sample(tensors.sales_psm(s, d), 0.1))
+query("sample_stratified")(lambda s, d: surrounding.sample(tensors.sales_psm(s, d), 0.1, by="k"))
+query("weight_map", "SELECT idx, CAST(x AS DOUBLE) AS of_one FROM (SELECT n_nationkey::BIGINT AS idx, " + seed_sql("n_nationkey", 1, 1) + " AS x FROM nation)")(
+    lambda s, d: _seeded(s, d, "nation", "n_nationkey", 1, 3).select("idx", F.element_at(weight_map(F.col("f")), 1).alias("of_one"))
+)
+
 # ---- streaming: the batch SQL over the same events
 
 query("stream_tumbling", "SELECT date_trunc('hour', ts) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")(lambda s, d: streams.run_to_table(streams.tumbling(streams.events(s, d)), "tumbling"))
@@ -652,6 +659,14 @@ def _stream_join(s: SparkSession, d: str) -> DataFrame:
 query("stream_static_join", f"SELECT CAST(t.id AS BIGINT) AS id, count(*) AS n FROM events JOIN {TYPES} t ON event_type = label GROUP BY 1")(_stream_join)
 
 
+def _stream_pairs(s: SparkSession, d: str) -> DataFrame:
+    a, b = (streams.events(s, d).filter(F.col("event_type") == t) for t in ("click", "purchase"))
+    return streams.run_to_table(streams.followed_by(a, b), "pairs", "append")
+
+
+query("stream_stream_join", "SELECT a.event_id AS first, b.event_id AS second FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'")(_stream_pairs)
+
+
 def _stream_product(s: SparkSession, d: str) -> DataFrame:
     x = Scratch(s, "events").put(tensors.events_uth(s, d), "x")
     types = Scratch(s, "types").put(tensors.encode_small(tensors.table(s, d, "events"), "event_type"), "t")
