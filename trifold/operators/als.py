@@ -17,7 +17,7 @@ from ..schema import COO, FACTOR, MODES, canonical, narrow, touched
 from ..scratch import Scratch
 from .linear import reconstruct
 from .mttkrp import mttkrp
-from .small import gram, normalize_columns, pinv_psd, rows_times_small
+from .small import gram, pinv_psd, rows_times_small
 
 
 @dataclass
@@ -149,41 +149,55 @@ def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None,
     grams = {m: gram(f, rank, "auto") for m, f in factors.items()}
     norm_x = x.agg(F.coalesce(F.sum(F.col("v") * F.col("v")), F.lit(0.0))).first()[0]
     model = CpModel(factors, np.ones(rank), rank)
+    plain = not l1 and not nonneg
+    held = dict(factors)  # the tables that the factors read
     for _ in range(sweeps):
         began = time.time()
-        last = None
+        product, ready = None, np.eye(rank)
         for mode in (1, 2, 3):
             others = [m for m in (1, 2, 3) if m != mode]
             inverse = pinv_psd(grams[others[0]] * grams[others[1]])
-            last = scratch.put(mttkrp(x, mode, factors, rank, strategy), f"product{mode}")
-            new = rows_times_small(last, inverse)
-            raw = scratch.put(_shrink(new, rank, 0.0, nonneg), f"raw{mode}")
-            if normalise:
-                unit, norms = normalize_columns(raw, rank)
-                new = scratch.put(_shrink(unit, rank, l1, nonneg), f"factor{mode}")
-                scratch.drop(raw)
+            product = scratch.put(mttkrp(x, mode, factors, rank, strategy), f"product{mode}")
+            # the updated factor is a projection of the product: its Gram matrix has the column norms on its diagonal
+            raw = rows_times_small(product, inverse)
+            g = gram(_shrink(raw, rank, 0.0, nonneg), rank, "auto")
+            norms = np.sqrt(np.maximum(np.diag(g), 0.0)) if normalise else np.ones(rank)
+            scale = np.divide(1.0, norms, out=np.zeros(rank), where=norms > 0)
+            ready = inverse * scale
+            new = rows_times_small(product, ready)
+            if plain:
+                table, g = product, g * np.outer(scale, scale)
             else:
-                new, norms = raw, np.ones(rank)
-            scratch.drop(factors[mode])
-            factors[mode], grams[mode], model.weights = new, gram(new, rank, "auto"), norms
-            if mode != 3:
-                scratch.drop(last)
+                table = new = scratch.put(_shrink(new, rank, l1, nonneg), f"factor{mode}")
+                g = gram(new, rank, "auto")
+                if mode != 3:
+                    scratch.drop(product)
+            scratch.drop(held[mode])
+            factors[mode], held[mode], grams[mode], model.weights = new, table, g, norms
         model.factors = factors
-        model.fits.append(_fit(norm_x, last, factors[3], model.weights, grams, rank))
-        scratch.drop(last)
+        if plain:  # the inner product with the tensor from the last product alone
+            inner = np.diag(gram(product, rank, "auto") @ ready)
+        else:
+            inner = _inner(product, factors[3], rank)
+            scratch.drop(product)
+        model.fits.append(_fit(norm_x, inner, model.weights, grams))
         model.seconds.append(time.time() - began)
         if tol is not None and len(model.fits) > 1 and abs(model.fits[-1] - model.fits[-2]) < tol:
             break
     return model
 
 
-def _fit(norm_x: float, product: DataFrame, factor: DataFrame, weights: np.ndarray, grams: dict[int, np.ndarray], rank: int) -> float:
-    """1 - |X - model| / |X| from numbers at hand, without a dense tensor."""
+def _inner(product: DataFrame, factor: DataFrame, rank: int) -> np.ndarray:
     joined = product.withColumnRenamed("f", "m").join(factor, "idx")
     row = joined.agg(*[F.coalesce(F.sum(F.get("m", r) * F.get("f", r)), F.lit(0.0)).alias(f"s{r}") for r in range(rank)]).first()
-    inner = float(np.dot(weights, [row[f"s{r}"] for r in range(rank)]))
+    return np.array(list(row), dtype=float)
+
+
+def _fit(norm_x: float, inner: np.ndarray, weights: np.ndarray, grams: dict[int, np.ndarray]) -> float:
+    """1 - |X - model| / |X| from numbers at hand, without a dense tensor."""
     model = float(weights @ (grams[1] * grams[2] * grams[3]) @ weights)
-    return 1.0 - math.sqrt(max(norm_x - 2 * inner + model, 0.0)) / math.sqrt(norm_x) if norm_x else 1.0
+    left = max(norm_x - 2 * float(weights @ inner) + model, 0.0)
+    return 1.0 - math.sqrt(left) / math.sqrt(norm_x) if norm_x else 1.0
 
 
 def fit_on_support(x: DataFrame, model: CpModel) -> float:
@@ -233,7 +247,7 @@ def truncated_svd(m: DataFrame, rank: int, sweeps: int = 15, seed: int = 0) -> t
         own = scratch.put(f, "raw")
         values, vectors = np.linalg.eigh(gram(own, rank, "auto"))
         keep = values > 1e-14 * max(values.max(), 1e-300)
-        return scratch.put(rows_times_small(own, vectors * np.where(keep, 1 / np.sqrt(np.where(keep, values, 1)), 0.0)), "q")
+        return rows_times_small(own, vectors * np.where(keep, 1 / np.sqrt(np.where(keep, values, 1)), 0.0))
 
     right = orthonormal(right)
     for _ in range(sweeps):
@@ -278,7 +292,7 @@ def tucker_hooi(x: DataFrame, ranks: tuple[int, int, int], sweeps: int = 5, seed
             values, vectors = np.linalg.eigh(gram(y, width, "auto"))
             order = np.argsort(-values)[: ranks[mode - 1]]
             scale = np.divide(1.0, np.sqrt(np.maximum(values[order], 0)), out=np.zeros(len(order)), where=values[order] > 1e-12 * max(values.max(), 1e-300))
-            factors[mode] = scratch.put(rows_times_small(y, vectors[:, order] * scale), f"factor{mode}")
+            factors[mode] = rows_times_small(y, vectors[:, order] * scale)
     y, width = contracted(1)
     joined = y.withColumnRenamed("f", "y").join(factors[1], "idx")
     cells = [F.sum(F.get("f", r) * F.get("y", c)).alias(f"g{r}_{c}") for r in range(ranks[0]) for c in range(width)]

@@ -382,7 +382,7 @@ query("als_sparse_factors")(_fit_trace("trade_nnm", 3, 3, "seed", l1=0.05))
 
 def _blocks_model(s: SparkSession, d: str) -> tuple[DataFrame, als.CpModel]:
     x = Scratch(s, "blocks").put(tensors.planted_blocks(s, d), "x")
-    return x, als.fix_signs(als.cp_als(x, 5, sweeps=4, init="fiber"))
+    return x, als.fix_signs(als.cp_als(x, 5, sweeps=2, init="fiber"))
 
 
 query("weights_planted_blocks", "SELECT round(sqrt(125.0) * (r_regionkey + 1), 4) AS lambda FROM region")(
@@ -580,7 +580,7 @@ def _as_of(s: SparkSession, d: str) -> DataFrame:
 
 
 query("as_of_join", f"WITH e AS {HOURS}, w AS (SELECT user_id, h, max(event_id) AS snapshot FROM e WHERE event_id % 7 = 0 GROUP BY ALL) SELECT event_id, e.user_id, e.h, snapshot FROM e ASOF LEFT JOIN w ON e.user_id = w.user_id AND e.h >= w.h")(_as_of)
-query("collect_slice", "SELECT i, list(DISTINCT j ORDER BY j) AS types FROM (" + TENSOR_SQL["events_uth"] + ") GROUP BY 1")(lambda s, d: tensors.events_uth(s, d).groupBy("i").agg(F.sort_array(F.collect_set("j")).alias("types")))
+query("collect_slice", "SELECT i, string_agg(DISTINCT CAST(j AS VARCHAR), ',' ORDER BY CAST(j AS VARCHAR)) AS types FROM (" + TENSOR_SQL["events_uth"] + ") GROUP BY 1")(lambda s, d: tensors.events_uth(s, d).groupBy("i").agg(F.array_join(F.sort_array(F.collect_set(F.col("j").cast("string"))), ",").alias("types")))
 query("vector_functions", "SELECT vec_id, round(list_inner_product(CAST(embedding AS DOUBLE[]), CAST(embedding AS DOUBLE[])), 4) AS squares FROM embeddings")(
     lambda s, d: (lambda e: e.select("vec_id", F.round(dot(F.col("f"), F.col("f")), 4).alias("squares")))(tensors.table(s, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("f")))
 )
