@@ -19,14 +19,19 @@ MODES = ("i", "j", "k")
 def to_coo(df: DataFrame, i: Column, j: Column, k: Column, v: Column, agg: str = "sum") -> DataFrame:
     """A tensor from any rows: duplicates are combined, nulls and zeros dropped."""
     picked = df.select(i.cast("bigint").alias("i"), j.cast("bigint").alias("j"), k.cast("bigint").alias("k"), v.cast("double").alias("v"))
-    return validate_coo(picked.dropna().groupBy(*MODES).agg(F.expr(f"{agg}(v)").alias("v")))
+    return validate_coo(_without_nulls(picked).groupBy(*MODES).agg(F.expr(f"{agg}(v)").alias("v")))
+
+
+def _without_nulls(x: DataFrame) -> DataFrame:
+    """``dropna`` would also drop values that are not a number, which must fail instead."""
+    return x.filter("i IS NOT NULL AND j IS NOT NULL AND k IS NOT NULL AND v IS NOT NULL")
 
 
 def validate_coo(x: DataFrame) -> DataFrame:
     """Drops rows with a null and stored zeros; a value that is not finite fails the job."""
     bad = F.isnan("v") | (F.abs("v") == F.lit(float("inf")))
     checked = F.when(bad, F.raise_error(F.lit("a tensor value is not finite"))).otherwise(F.col("v"))
-    return x.dropna().select(*MODES, checked.cast("double").alias("v")).filter("v <> 0")
+    return _without_nulls(x).select(*MODES, checked.cast("double").alias("v")).filter("v <> 0")
 
 
 def dropped_rows(x: DataFrame) -> DataFrame:
