@@ -151,7 +151,7 @@ def grow_rules(x: np.ndarray, y: np.ndarray, trees: int = 60, depth: int = 3, bi
     found: dict[tuple, None] = {}
     for _ in range(trees):
         p = 1 / (1 + np.exp(-z))
-        rows = rng.choice(len(y), max(16, len(y) // 2), replace=False)
+        rows = rng.choice(len(y), min(len(y), max(16, len(y) // 2)), replace=False)
         stack = [((), rows, np.arange(len(y)), 0)]
         while stack:
             terms, own, everyone, level = stack.pop()
