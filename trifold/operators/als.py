@@ -153,33 +153,30 @@ def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None,
     held = dict(factors)  # the tables that the factors read
     for _ in range(sweeps):
         began = time.time()
-        product, ready = None, np.eye(rank)
+        inner = np.zeros(rank)
         for mode in (1, 2, 3):
             others = [m for m in (1, 2, 3) if m != mode]
-            inverse = pinv_psd(grams[others[0]] * grams[others[1]])
-            product = scratch.put(mttkrp(x, mode, factors, rank, strategy), f"product{mode}")
-            # the updated factor is a projection of the product: its Gram matrix has the column norms on its diagonal
-            raw = rows_times_small(product, inverse)
-            g = gram(_shrink(raw, rank, 0.0, nonneg), rank, "auto")
+            square = grams[others[0]] * grams[others[1]]
+            # one write and one small aggregate a mode: norms are on the diagonal of the Gram matrix
+            raw = scratch.put(_shrink(rows_times_small(mttkrp(x, mode, factors, rank, strategy), pinv_psd(square)), rank, 0.0, nonneg), f"raw{mode}")
+            g = gram(raw, rank, "auto")
             norms = np.sqrt(np.maximum(np.diag(g), 0.0)) if normalise else np.ones(rank)
             scale = np.divide(1.0, norms, out=np.zeros(rank), where=norms > 0)
-            ready = inverse * scale
-            new = rows_times_small(product, ready)
+            new = raw.select("idx", F.array(*[F.get("f", r) * F.lit(float(scale[r])) for r in range(rank)]).alias("f"))
             if plain:
-                table, g = product, g * np.outer(scale, scale)
+                # the product is the raw factor times the square matrix, so its inner product with the factor is known
+                table, inner, g = raw, np.diag(square @ g) * scale, g * np.outer(scale, scale)
             else:
+                if mode == 3:
+                    last = mttkrp(x, mode, factors, rank, strategy)
                 table = new = scratch.put(_shrink(new, rank, l1, nonneg), f"factor{mode}")
                 g = gram(new, rank, "auto")
-                if mode != 3:
-                    scratch.drop(product)
+                if mode == 3:
+                    inner = _inner(last, new, rank)
+                scratch.drop(raw)
             scratch.drop(held[mode])
             factors[mode], held[mode], grams[mode], model.weights = new, table, g, norms
         model.factors = factors
-        if plain:  # the inner product with the tensor from the last product alone
-            inner = np.diag(gram(product, rank, "auto") @ ready)
-        else:
-            inner = _inner(product, factors[3], rank)
-            scratch.drop(product)
         model.fits.append(_fit(norm_x, inner, model.weights, grams))
         model.seconds.append(time.time() - began)
         if tol is not None and len(model.fits) > 1 and abs(model.fits[-1] - model.fits[-2]) < tol:
