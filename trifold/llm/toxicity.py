@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import math
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -34,7 +35,8 @@ from pyspark.sql import functions as F
 #: Most toxic examples and unlabelled texts that a fit reads.
 TOXIC_ROWS, UNLABELLED_ROWS = 2_000, 6_000
 MOST_FEATURES = 600
-MEMORY = 200_000
+MEMORY = 100_000
+SLOTS = 1 << 22
 WORD = re.compile(r"[^\W\d_]+")
 BEGINNINGS = (4, 5, 6, 7)
 
@@ -43,6 +45,10 @@ def word_features(word: str) -> list[str]:
     return [word, *[word[:k] + "*" for k in BEGINNINGS if len(word) > k]]
 
 
+def text_features(text: str | None) -> set[str]:
+    return {f for w in {x for y in set((text or "").lower().split()) for x in WORD.findall(y)} for f in word_features(w)}
+
+
 def densities(text: str | None, weights: dict | None = None, known: dict | None = None) -> dict[str, float]:
     """Density of each feature (of those in ``weights``, if given); ``known`` remembers words."""
     words = (text or "").lower().split()
@@ -106,29 +112,36 @@ def fit_texts(toxic: list[str], unlabelled: list[str], prior: float) -> ToxicMod
     if not toxic or not unlabelled or not 0 < prior < 1:
         share = min(max(prior, 1e-9), 1 - 1e-9)
         return ToxicModel(math.log(share / (1 - share)), {})
-    rows = [densities(t) for t in toxic + unlabelled]
-    among_toxic: dict[str, float] = {}
-    met: Counter = Counter()
-    for r in rows[: len(toxic)]:
-        met.update(r.keys())
-        for f, d in r.items():
-            among_toxic[f] = among_toxic.get(f, 0.0) + d / len(toxic)
+    # texts are read again in each pass; what is kept is bounded by the features in use
     least = max(2, len(toxic) // 200)
-    among_others = dict.fromkeys((f for f in among_toxic if met[f] >= least), 0.0)
-    for r in rows[len(toxic) :]:
-        for f, d in r.items():
-            if f in among_others:
-                among_others[f] += d / len(unlabelled)
+    slot = lambda f: zlib.crc32(f.encode("utf-8", "surrogatepass")) & (SLOTS - 1)
+    met_slots = np.zeros(SLOTS, dtype=np.int32)  # hashed counts first: most features are rare and need no entry of their own
+    for t in toxic:
+        met_slots[np.unique(np.fromiter(map(slot, text_features(t)), dtype=np.int64))] += 1
+    met: Counter = Counter()
+    for t in toxic:
+        met.update(f for f in text_features(t) if met_slots[slot(f)] >= least)
+    usable = dict.fromkeys((f for f, n in met.items() if n >= least), 0.0)
+    del met, met_slots
+
+    def means(texts: list[str]) -> dict[str, float]:
+        out, known = dict(usable), {}
+        for t in texts:
+            for f, d in densities(t, usable, known).items():
+                out[f] += d / len(texts)
+        return out
+
+    among_toxic, among_others = means(toxic), means(unlabelled)
     # how much denser a feature is among the toxic; the rest cannot tell them apart
-    lift = {f: among_toxic[f] * math.log(among_toxic[f] / (d + 1e-6)) for f, d in among_others.items()}
+    lift = {f: among_toxic[f] * math.log(among_toxic[f] / (d + 1e-6)) for f, d in among_others.items() if among_toxic[f] > 0}
     chosen = sorted((f for f in lift if lift[f] > 0), key=lambda f: (-lift[f], f))[:MOST_FEATURES]
     place = {f: k for k, f in enumerate(chosen)}
-    x = np.zeros((len(rows), len(chosen)), dtype=np.float32)
-    for n, r in enumerate(rows):
-        for f, d in r.items():
-            if (k := place.get(f)) is not None:
-                x[n, k] = d
-    b, w = nn_pu_fit(x, np.arange(len(rows)) < len(toxic), prior)
+    x = np.zeros((len(toxic) + len(unlabelled), len(chosen)), dtype=np.float32)
+    known: dict[str, tuple[str, ...]] = {}
+    for n, t in enumerate(toxic + unlabelled):
+        for f, d in densities(t, place, known).items():
+            x[n, place[f]] = d
+    b, w = nn_pu_fit(x, np.arange(len(x)) < len(toxic), prior)
     return ToxicModel(float(b), {f: float(v) for f, v in zip(chosen, w, strict=True) if abs(v) > 1e-4})
 
 
