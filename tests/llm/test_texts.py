@@ -181,6 +181,17 @@ def test_host_without_article(spark):
     assert text[2].startswith("Story 2\n\nword word") and "Home" not in text[2] and "Link" not in text[2]
 
 
+def test_host_with_two_layouts(spark):
+    menu = "<div class='top'><a href=x>Home</a> <a href=y>News</a></div>"
+    rare = "<body>" + menu + "<article><p>{}</p></article></body>"
+    usual = "<body>" + menu + "<div class='content'><p>{}</p></div><div class='x'><p>Small print</p></div></body>"
+    odd = "<body><section class='only'><p>{}</p></section></body>"
+    for url in ("http://a.example/", None):
+        rows = [(k, url, (rare if k % 3 == 0 else usual).format(f"{'word ' * 60}{k}")) for k in range(30)] + [(30, url, odd.format("brief 30"))]
+        text = {r["page_id"]: r["text"] for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+        assert all(text[k] == f"{'word ' * 60}{k}" for k in range(30)) and text[30] == "brief 30"
+
+
 def test_wrapper_matches_its_pages(spark, sf):
     rows = spark.read.parquet(f"{sf}/pages.parquet").withColumn("host", wrappers.host_column())
     by = {}
