@@ -182,6 +182,40 @@ def test_decontamination_against_brute_force(spark, sf, texts):
     assert {r["doc_id"] for r in clean.collect()} == {d for d, _ in [*texts, *extra]} - {d for d, _ in want}
 
 
+def test_every_accepted_substitution_has_a_seed():
+    from itertools import combinations
+
+    for n in range(1, decontam.WINDOW + 1):
+        masks = [m for _, m, _, _ in decontam.masks_for({n})]
+        free = max(k for k in range(n + 1) if n - k >= decontam.SHARE * n)
+        for other in combinations(range(n), free):
+            assert any(all(c == "0" or p + k not in other for k, c in enumerate(m)) for m in masks for p in range(n - len(m) + 1))
+
+
+def test_decontamination_against_all_diagonals(spark):
+    rng = np.random.default_rng(3)
+    items = [(n, [f"i{n}w{k}" for k in range(n)]) for n in (1, 2, 3, 4, 5, 6, 7, 8, 9, 10, 11, 12, 15, 20)]
+    docs = []
+    for n, words in items:
+        for _ in range(12):
+            own = list(words)
+            for at in rng.choice(n, min(n, int(rng.integers(0, n // 4 + 2))), replace=False):
+                own[at] = "other"
+            docs.append((len(docs), ["start"] * int(rng.integers(0, 3)) + own + ["end"]))
+    want = {}
+    for d, a in docs:
+        for i, b in items:
+            w = min(decontam.WINDOW, len(b))
+            for g in range(-len(b), len(a) + 1):
+                equal = [0 <= g + k < len(a) and a[g + k] == b[k] for k in range(len(b))]
+                most = max(sum(equal[k : k + w]) for k in range(len(b) - w + 1))
+                if most >= decontam.SHARE * w:
+                    want[d, i] = max(most, want.get((d, i), 0))
+    join = lambda rows: [(k, " ".join(x)) for k, x in rows]
+    found = decontam.overlaps(spark.createDataFrame(join(docs), "doc_id long, text string"), spark.createDataFrame(join(items), "item_id long, text string")).collect()
+    assert {(r["doc_id"], r["item_id"]): r["equal"] for r in found} == want and {i for _, i in want} == {i for i, _ in items}
+
+
 def test_decontamination_odd_rows(spark, odd, nothing, sf):
     items = spark.createDataFrame([(1, "same text here for all of us and of them"), (2, None), (None, "x"), (3, "short")], "item_id long, text string")
     assert decontam.overlaps(odd, items).count() == 0

@@ -6,15 +6,17 @@ ignored, so a substituted word only spoils the seeds that look at it.  Seeds of
 joined with seeds of benchmark items; a hit proposes that the item lies at a diagonal
 (text position less item position).  Each distinct proposal is verified on the words
 themselves: some window of ``WINDOW`` words (the whole item if shorter) must agree in at
-least ``SHARE`` of its places.
+least ``SHARE`` of its places.  ``MASKS`` alone miss some substitutions that the verifier
+accepts; ``MORE_MASKS`` by item length complete them, down to items of one word, so that
+every alignment the verifier accepts has a hit.
 
 Two passes.  The first carries only (text key, seed) and joins; equal texts propose the
 same.  The second reads the texts that have proposals and cuts out the few words needed.
 The benchmark's seeds are broadcast only when their counted number is within a bound,
 else both sides are shuffled.
 
-Defined results: null and empty texts, and items with fewer words than the shortest mask,
-have no hit; repeated rows and ties each give their rows (ties in a pair: most equal words,
+Defined results: null and empty texts, and items without words, have no hit; items of up to
+four words must occur whole; repeated rows and ties each give their rows (ties in a pair: most equal words,
 then the longest window, then the first place); empty tables give no rows; a null doc_id
 stays in the result as null.
 """
@@ -28,6 +30,8 @@ from ..scratch import Scratch
 
 # The masks.  1 is read, 0 is ignored.
 MASKS = ("11101011", "1101100011")
+#: (mask, fewest, most words of the items that need it); texts are only searched for masks that some item needs.
+MORE_MASKS = (("1101000000111", 15, None), ("11011", 5, 14), ("1111", 4, 14), ("111", 3, 5), ("11", 2, 2), ("1", 1, 1))
 WINDOW = 15
 SHARE = 0.8
 #: Seeds of the benchmark that may be broadcast (16 bytes each and their item).
@@ -45,9 +49,21 @@ def _slide(h: Column, n: Column, number: int, mask: str) -> Column:
     return F.transform(places, lambda i: F.struct(i.alias("at"), F.xxhash64(F.lit(number), *[F.get(h, i + k) for k in offsets]).alias("seed")))
 
 
-def seeds(h: Column, n: Column, masks: tuple[str, ...] = MASKS) -> Column:
-    """array<struct<at, seed>> of every place where a mask fits."""
-    return F.concat(*[_slide(h, n, k, mask) for k, mask in enumerate(masks)])
+def masks_for(lengths: set[int]) -> list[tuple[int, str, int, int | None]]:
+    """(number, mask, fewest, most words) of the masks that items of these lengths need."""
+    every = [(m, len(m), None) for m in MASKS] + list(MORE_MASKS)
+    return [(k, *m) for k, m in enumerate(every) if any(m[1] <= n <= (m[2] or n) for n in lengths)]
+
+
+def seeds(h: Column, n: Column, masks: list[tuple[int, str, int, int | None]], items: bool = False) -> Column:
+    """array<struct<at, seed>> of every place where a mask fits; of ``items`` by the masks of their length."""
+    parts = []
+    for k, mask, fewest, most in masks:
+        part = _slide(h, n, k, mask)
+        if items:
+            part = F.when(n.between(fewest, most) if most else n >= fewest, part).otherwise(F.slice(part, 1, 0))
+        parts.append(part)
+    return F.concat(*parts) if parts else _slide(h, F.lit(0), 0, "1")
 
 
 def _hashed(df: DataFrame, key: Column, name: str, text: str) -> DataFrame:
@@ -63,9 +79,11 @@ def best_window(equal: Column, length: Column, window: int) -> Column:
     return F.array_max(each)
 
 
-def proposals(docs: DataFrame, items: DataFrame, scratch: Scratch, masks: tuple[str, ...] = MASKS) -> DataFrame:
+def proposals(docs: DataFrame, items: DataFrame, scratch: Scratch) -> DataFrame:
     """(rid, at_item: array of (item_id, diagonal)) of texts with any hit; rid addresses the text."""
-    item_seeds = _hashed(items, F.col("item_id"), "item_id", "text").select("item_id", F.explode(seeds(F.col("h"), F.col("n"), masks)).alias("s")).select("item_id", F.col("s.at").alias("item_at"), F.col("s.seed").alias("seed"))
+    hashed = _hashed(items, F.col("item_id"), "item_id", "text")
+    masks = masks_for({r["n"] for r in hashed.select(F.least("n", F.lit(WINDOW)).alias("n")).distinct().collect()})
+    item_seeds = hashed.select("item_id", F.explode(seeds(F.col("h"), F.col("n"), masks, items=True)).alias("s")).select("item_id", F.col("s.at").alias("item_at"), F.col("s.seed").alias("seed"))
     item_seeds = scratch.put(item_seeds, "item-seeds")
     if item_seeds.count() <= BROADCAST_SEEDS:
         item_seeds = F.broadcast(item_seeds)
@@ -75,12 +93,12 @@ def proposals(docs: DataFrame, items: DataFrame, scratch: Scratch, masks: tuple[
     return scratch.put(hits.groupBy("rid").agg(F.collect_list(F.struct("item_id", "diagonal")).alias("at_item")), "proposals")
 
 
-def overlaps(docs: DataFrame, items: DataFrame, masks: tuple[str, ...] = MASKS, window: int = WINDOW, share: float = SHARE) -> DataFrame:
+def overlaps(docs: DataFrame, items: DataFrame) -> DataFrame:
     """(doc_id, item_id, doc_at, item_at, size, equal): the best verified window of each pair."""
     scratch = Scratch(docs.sparkSession, "decontam")
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     bench = items.select(F.col("item_id").cast("long").alias("item_id"), "text").filter("item_id IS NOT NULL")
-    proposed = proposals(own, bench, scratch, masks)
+    proposed = proposals(own, bench, scratch)
     with_hits = own.withColumn("rid", F.xxhash64(F.coalesce("text", F.lit("")))).join(proposed, "rid")
     item_words = _hashed(bench, F.col("item_id"), "item_id", "text").select("item_id", F.col("h").alias("ih"), F.col("n").alias("length"))
     lengths = scratch.put(item_words, "items")
@@ -103,8 +121,8 @@ def overlaps(docs: DataFrame, items: DataFrame, masks: tuple[str, ...] = MASKS,
     aligned = near.join(lengths, "item_id").withColumn(
         "equal_at", F.transform(F.sequence(F.lit(0), F.col("length") - 1), lambda k: F.when(F.get(F.col("dh"), F.col("diagonal") - F.greatest("diagonal", F.lit(0)) + k) == F.get(F.col("ih"), k), 1).otherwise(0))
     )
-    best = aligned.select("doc_id", "item_id", "diagonal", best_window(F.col("equal_at"), F.col("length"), window).alias("w"))
-    kept = best.filter(F.col("w.equal") >= F.col("w.size") * share)
+    best = aligned.select("doc_id", "item_id", "diagonal", best_window(F.col("equal_at"), F.col("length"), WINDOW).alias("w"))
+    kept = best.filter(F.col("w.equal") >= F.col("w.size") * SHARE)
     top = kept.groupBy("doc_id", "item_id").agg(F.max(F.struct("w.equal", "w.size", (F.col("w.minus_at") - F.col("diagonal")).alias("minus_doc_at"), "w.minus_at")).alias("t"))
     return top.select("doc_id", "item_id", (-F.col("t.minus_doc_at")).cast("long").alias("doc_at"), (-F.col("t.minus_at")).cast("long").alias("item_at"), F.col("t.size").cast("long").alias("size"), F.col("t.equal").cast("long").alias("equal"))
 
