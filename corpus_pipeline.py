@@ -22,8 +22,8 @@ QUALITY = 0.3
 #: equal size means a share arccos(2s / (1 + s)) / pi of differing bits: 38.8 +- 5.7 bits at s = 0.8,
 #: so 48 bits find 95 % of pairs at that similarity and 99.8 % at 0.85; unrelated texts differ in 128 +- 8.
 RADIUS, LANES, WORDS = 48, 4, 5
-#: Share of equal bits in a pair at similarity 0.8; such pairs meet in a bucket with 99.9 %.
-AGREE = 0.8485
+#: Share of equal bits in a pair at the radius; such pairs meet in a bucket with 99.9 % at any table size.
+AGREE = 1 - RADIUS / 256
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -2,7 +2,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from trifold import scratch
-from trifold.llm import bpe
+from trifold.llm import bpe, simhash
 
 
 def test_stages_on_planted_documents(spark, sf):
@@ -33,6 +33,15 @@ def test_stages_on_planted_documents(spark, sf):
     assert bpe.END_ID == 0
 
 
+def test_keys_are_sized_for_the_radius():
+    bits = 64 * corpus_pipeline.LANES
+    agree = corpus_pipeline.AGREE
+    assert agree <= 1 - corpus_pipeline.RADIUS / bits
+    for nodes in (50_000, 1_000_000, 100_000_000):
+        keys = simhash.sampled_keys(bits, agree, nodes, bucket=1024)
+        assert 1 - (1 - agree ** len(keys[0])) ** len(keys) >= 0.999
+
+
 def test_stages_on_odd_and_empty_rows(spark, sf, odd, nothing):
     plain = odd.select("doc_id", "text", "lang", "source", "n_chars", "score", "part", "spans")
     for start, least in ((plain, 1), (plain.limit(0), 0)):
