@@ -2,7 +2,7 @@
 
 1. quality classifier: documents scored below ``QUALITY`` go;
 2. SimHash near-dedup: of each group of exact or near copies the least doc_id stays
-   (five-word shingles; similarity 0.8 or more);
+   (verified similarity of five-word shingles of 0.8 or more);
 3. benchmark decontamination: documents with a verified benchmark overlap go;
 4. secret scans: every secret found is replaced by a mark, ``n_chars`` follows;
 5. best-fit packing: tokenised pieces and their sequences.
@@ -18,12 +18,11 @@ from trifold.llm import bpe, decontam, packing, quality, secrets, simhash
 
 #: Documents whose quality score is less are rejected.
 QUALITY = 0.3
-#: Near copies: at most this many of 256 bits differ.  Similarity s of five-word shingle sets of
-#: equal size means a share arccos(2s / (1 + s)) / pi of differing bits: 38.8 +- 5.7 bits at s = 0.8,
-#: so 48 bits find 95 % of pairs at that similarity and 99.8 % at 0.85; unrelated texts differ in 128 +- 8.
-RADIUS, LANES, WORDS = 48, 4, 5
-#: Share of equal bits in a pair at the radius; such pairs meet in a bucket with 99.9 % at any table size.
-AGREE = 1 - RADIUS / 256
+#: Near copies: an exact similarity (Jaccard) of the sets of five-word shingles of ``SIMILAR`` or more.
+#: Candidates differ in at most RADIUS of 256 bits.  Similarity s of sets of equal size means a share
+#: arccos(2s / (1 + s)) / pi of differing bits: 38.8 +- 5.7 bits at s = 0.8, so 58 bits propose 99.9 %
+#: of pairs at that similarity; a pair 58 bits apart meets in a bucket with 99.9 % at any table size.
+SIMILAR, RADIUS, LANES, WORDS = 0.8, 58, 4, 5
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -34,10 +33,14 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows that repeat a kept doc_id collapse too; rows with a null doc_id stay as they are."""
-    groups = simhash.near_duplicates(docs.select("doc_id", "text"), words=WORDS, radius=RADIUS, lanes=LANES, agree=AGREE)
-    gone = groups.filter("doc_id <> component_id").select(F.col("doc_id").alias("__gone")).distinct()
-    left = docs.join(gone, docs["doc_id"] == F.col("__gone"), "left_anti")
+    """One row of each group stays, whatever its doc_id: repeated and null ids are judged by their own text."""
+    rows = simhash.similar_texts(docs.select("doc_id", "text"), words=WORDS, least=SIMILAR, radius=RADIUS, lanes=LANES)
+    kept = F.col("doc_id").eqNullSafe(F.col("best_id")) & (F.col("t") == F.col("best_t"))
+    mine = lambda d: d.select(F.col("doc_id").alias("__id"), F.col("t").alias("__t"))
+    same = lambda d: F.col("__doc").eqNullSafe(d["__id"]) & (F.col("__text") == d["__t"])
+    gone = mine(rows.filter(~kept)).distinct()
+    keyed = docs.withColumn("__doc", F.col("doc_id").cast("long")).withColumn("__text", simhash.text_key(F.col("text")))
+    left = keyed.join(gone, same(gone), "left_anti")
     return left.select(*docs.columns)
 
 

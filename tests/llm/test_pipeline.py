@@ -1,3 +1,4 @@
+import numpy as np
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -33,15 +34,36 @@ def test_stages_on_planted_documents(spark, sf):
     assert bpe.END_ID == 0
 
 
+def _texts_with_changes(rng, words, changes):
+    a = list(rng.choice([f"w{k}" for k in range(5000)], words))
+    b = list(a)
+    for at in changes:
+        b[at] = f"changed{at}"
+    return " ".join(a), " ".join(b)
+
+
 def test_keys_are_sized_for_the_radius():
     bits = 64 * corpus_pipeline.LANES
-    agree = corpus_pipeline.AGREE
-    assert agree <= 1 - corpus_pipeline.RADIUS / bits
+    agree = 1 - corpus_pipeline.RADIUS / bits
     for nodes in (50_000, 1_000_000, 100_000_000):
         keys = simhash.sampled_keys(bits, agree, nodes, bucket=1024)
         assert 1 - (1 - agree ** len(keys[0])) ** len(keys) >= 0.999
 
 
+def test_near_copies_need_a_verified_similarity(spark):
+    rng = np.random.default_rng(11)
+    rows, want = [], set()
+    for k in range(60):
+        # 8 changes: (396 - 40) / (396 + 40) = 0.82, kept below 0.8 with 10 changes: 0.78
+        a, b = _texts_with_changes(rng, 400, range(20, 340, 40) if k % 2 else range(10, 400, 39))
+        rows += [(2 * k, a), (2 * k + 1, b)]
+        x, y = (set(zip(*[t.split()[j:] for j in range(5)], strict=False)) for t in (a, b))
+        want |= {2 * k} if len(x & y) >= 0.8 * len(x | y) else {2 * k, 2 * k + 1}
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    left = {r["doc_id"] for r in corpus_pipeline.simhash_near_dedup(spark, docs, "").collect()}
+    assert left == want and 60 < len(want) < 120
+
+
 def test_stages_on_odd_and_empty_rows(spark, sf, odd, nothing):
     plain = odd.select("doc_id", "text", "lang", "source", "n_chars", "score", "part", "spans")
     for start, least in ((plain, 1), (plain.limit(0), 0)):

@@ -126,12 +126,13 @@ def _key_column(bits: list[int]) -> Column:
     return out
 
 
-def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndarray | None = None, direct: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Spanning stars of the links within the radius among one tile pair.
 
     ``prints`` is (n, lanes), sorted by population count on entry.  A breadth-first walk
     compares each node once with all nodes not yet reached whose counts are near enough.
-    ``across``: side of each node; nodes of one side are compared elsewhere.
+    ``across``: side of each node; nodes of one side are compared elsewhere.  ``direct``:
+    each link is a pair that was compared, a spanning tree instead of a star.
     """
     n = len(ids)
     counts = np.bitwise_count(prints).sum(axis=1).astype(np.int64)
@@ -165,21 +166,45 @@ def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndar
                 open_[found] = False
                 front.extend(found.tolist())
                 u.append(ids[found])
-                v.append(np.full(len(found), ids[root]))
+                v.append(np.full(len(found), ids[k if direct else root]))
     if not u:
         return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
     return np.concatenate(u), np.concatenate(v)
 
 
-def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch, tile: int = TILE) -> DataFrame:
-    """Links (u, v) that join all nodes within the radius that share a key; nodes: (doc_id, f0..)."""
-    lanes = [c for c in nodes.columns if c != "doc_id"]
+def all_pairs(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndarray | None, group: np.ndarray, size: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """All pairs within the radius of different groups, whose sizes allow a similarity of ``least``."""
+    u, v = [], []
+    columns = [np.ascontiguousarray(prints[:, k]) for k in range(prints.shape[1])]
+    for at in range(0, len(ids), 256):
+        mine = slice(at, at + 256)
+        apart = np.zeros((len(ids[mine]), len(ids) - at), dtype=np.uint16)
+        for c in columns:
+            apart += np.bitwise_count(c[mine, None] ^ c[None, at:])
+        a, b = np.nonzero(np.triu(apart <= radius, 1))
+        a, b = a + at, b + at
+        low, high = np.minimum(size[a], size[b]), np.maximum(size[a], size[b])
+        hit = (group[a] != group[b]) & (low >= least * high)
+        if across is not None:
+            hit &= across[a] != across[b]
+        u.append(ids[a[hit]])
+        v.append(ids[b[hit]])
+    return np.concatenate(u), np.concatenate(v)
+
+
+def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch, tile: int = TILE, direct: bool = False, least: float | None = None) -> DataFrame:
+    """Links (u, v) that join all nodes within the radius that share a key; nodes: (doc_id, f0..).
+
+    ``least`` set: all pairs, not only links that join, of nodes (doc_id, f0.., group, size) by ``all_pairs``.
+    """
+    lanes = [c for c in nodes.columns if c not in ("doc_id", "group", "size")]
+    extra = ["group", "size"] if least is not None else []
     total = " + ".join(f"bit_count({c})" for c in lanes)
-    keyed = nodes.select("doc_id", *lanes, F.expr(f"cast({total} as int)").alias("pop"), F.posexplode(F.array(*[_key_column(k) for k in keys])).alias("block", "value"))
+    keyed = nodes.select("doc_id", *lanes, *extra, F.expr(f"cast({total} as int)").alias("pop"), F.posexplode(F.array(*[_key_column(k) for k in keys])).alias("block", "value"))
     sizes = keyed.groupBy("block", "value", "pop").agg(F.count("*").alias("n"))
     buckets = sizes.groupBy("block", "value").agg(F.sum("n").alias("rows"))
     buckets = scratch.put(buckets.filter("rows > 1"), "buckets")
-    small = keyed.join(buckets.filter(F.col("rows") <= tile), ["block", "value"]).select("block", "value", F.lit("").alias("pair"), F.lit(0).alias("side"), "doc_id", *lanes)
+    small = keyed.join(buckets.filter(F.col("rows") <= tile), ["block", "value"]).select("block", "value", F.lit("").alias("pair"), F.lit(0).alias("side"), "doc_id", *lanes, *extra)
     parts = [small]
     if not buckets.filter(F.col("rows") > tile).isEmpty():
         # tiles: one population count and one salt each; how many salts follows from the counts
@@ -190,7 +215,7 @@ def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch
         # a tile meets those whose population count is within the radius; the others are skipped here
         wide = own.withColumn("pop2", F.explode(F.sequence(F.col("pop") - radius, F.col("pop") + radius))).join(other, ["block", "value", "pop2"])
         mine, theirs = F.format_string("%d.%d", "pop", "salt"), F.format_string("%d.%d", "pop2", "salt2")
-        parts.append(wide.select("block", "value", F.concat_ws("-", F.least(mine, theirs), F.greatest(mine, theirs)).alias("pair"), F.when(mine == theirs, 0).when(mine < theirs, 1).otherwise(2).alias("side"), "doc_id", *lanes))
+        parts.append(wide.select("block", "value", F.concat_ws("-", F.least(mine, theirs), F.greatest(mine, theirs)).alias("pair"), F.when(mine == theirs, 0).when(mine < theirs, 1).otherwise(2).alias("side"), "doc_id", *lanes, *extra))
     dealt = parts[0]
     for p in parts[1:]:
         dealt = dealt.unionByName(p)
@@ -209,8 +234,15 @@ def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch
             edges = np.concatenate([[0], fresh, [len(ids)]])
             lengths = np.diff(edges)
             us, vs = [], []
+            if extra:
+                group, size = (table[c].to_numpy() for c in extra)
+                for a, b in zip(edges[:-1], edges[1:], strict=True):
+                    u, v = all_pairs(ids[a:b], prints[a:b], radius, sides[a:b] if sides[a] else None, group[a:b], size[a:b], least)
+                    us.append(u)
+                    vs.append(v)
+                lengths = lengths[:0]
             # pairs of two, the most common bucket, all at once
-            two = edges[:-1][lengths == 2]
+            two = edges[: len(lengths)][lengths == 2]
             if len(two):
                 apart = np.bitwise_count(prints[two] ^ prints[two + 1]).sum(axis=1)
                 hit = two[(apart <= radius) & ((sides[two] != sides[two + 1]) | (sides[two] == 0))]
@@ -218,7 +250,7 @@ def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch
                 vs.append(ids[hit + 1])
             for k in np.flatnonzero(lengths > 2):
                 a, b = edges[k], edges[k + 1]
-                u, v = star_links(ids[a:b], prints[a:b], radius, sides[a:b] if sides[a] else None)
+                u, v = star_links(ids[a:b], prints[a:b], radius, sides[a:b] if sides[a] else None, direct)
                 us.append(u)
                 vs.append(v)
             return pa.RecordBatch.from_arrays([pa.array(np.concatenate(us) if us else [], pa.int64()), pa.array(np.concatenate(vs) if vs else [], pa.int64())], names=["u", "v"])
@@ -255,3 +287,74 @@ def near_duplicates(docs: DataFrame, words: int = 5, radius: int = 2, lanes: int
     found = connected_components(links(nodes, radius, keys, scratch, tile), scratch)
     labels = nodes.join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").select(*lane, F.coalesce("component", "doc_id").alias("component_id"))
     return prints.join(labels, lane, "left").select("doc_id", *lane, F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+
+
+def text_key(text: Column) -> Column:
+    return F.xxhash64(F.coalesce(text, F.lit("")))
+
+
+def shingle_sets(docs: DataFrame, words: int, lanes: int) -> DataFrame:
+    """(doc_id, t, shingles, size, f0..): the keys of a row's text and of its set of shingles, and its fingerprint."""
+
+    def batches_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        for batch in batches:
+            out = np.zeros((lanes + 2, batch.num_rows), dtype=np.uint64)
+            for n, text in enumerate(batch["text"]):
+                hashes = shingle_hashes(text.as_py(), words)
+                for lane in range(lanes):
+                    out[lane, n] = majority(_lane(hashes, lane))
+                own = np.unique(hashes)
+                out[lanes, n] = xxhash.xxh64_intdigest(own.tobytes(), SEED)
+                out[lanes + 1, n] = len(own)
+            yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["t"], *[pa.array(x.view(np.int64)) for x in out]], names=["doc_id", "t", *[f"f{k}" for k in range(lanes)], "shingles", "size"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_key(F.col("text")).alias("t"), "text").mapInArrow(batches_of, "doc_id long, t long, " + ", ".join(f"f{k} long" for k in range(lanes)) + ", shingles long, size long")
+
+
+def verified(docs: DataFrame, pairs: DataFrame, words: int, least: float, scratch: Scratch) -> DataFrame:
+    """The pairs (u, v) of text keys whose sets of shingles have a Jaccard similarity of ``least`` or more."""
+    pairs = scratch.put(pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), "pairs")
+    wanted = pairs.select(F.col("u").alias("t")).unionByName(pairs.select(F.col("v").alias("t"))).distinct()
+    texts = docs.select(text_key(F.col("text")).alias("t"), "text").join(wanted, "t", "left_semi").groupBy("t").agg(F.first("text").alias("text"))
+    texts = scratch.put(texts, "texts")
+    both = pairs.join(texts.select(F.col("t").alias("u"), F.col("text").alias("a")), "u").join(texts.select(F.col("t").alias("v"), F.col("text").alias("b")), "v")
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for a, b in zip(batch["a"], batch["b"], strict=True):
+                x, y = (np.unique(shingle_hashes(text.as_py(), words)) for text in (a, b))
+                shared = len(np.intersect1d(x, y, assume_unique=True))
+                whole = len(x) + len(y) - shared
+                keep.append(not whole or shared >= least * whole)
+            yield pa.RecordBatch.from_arrays([batch["u"], batch["v"]], names=["u", "v"]).filter(pa.array(keep, pa.bool_()))
+
+    return scratch.put(both.select("u", "v", "a", "b").mapInArrow(compare, "u long, v long"), "verified")
+
+
+def similar_texts(docs: DataFrame, words: int, least: float, radius: int, lanes: int, tile: int = TILE, first_keys: int = 6) -> DataFrame:
+    """(doc_id, t, best_id, best_t) of every row: its text's key, and the row that stays of its group.
+
+    Groups are joined by links whose texts have a verified similarity of ``least`` or more.
+    Fingerprints propose them: keys are sized for a pair at the radius itself.  Few keys give
+    trees that join the large groups; then all pairs between groups are verified.  The row
+    that stays has the least doc_id (null last), then the least text key.
+    """
+    scratch = Scratch(docs.sparkSession, "similar")
+    lane = [f"f{k}" for k in range(lanes)]
+    prints = scratch.put(shingle_sets(docs, words, lanes), "prints")
+    best = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "t"))
+    nodes = scratch.put(prints.groupBy("shingles").agg(*[F.min(c).alias(c) for c in (*lane, "size")], F.min("t").alias("node"), best.alias("best")), "nodes")
+    plain = nodes.select(F.col("node").alias("doc_id"), *lane, "size")
+    keys = sampled_keys(64 * lanes, 1 - radius / (64 * lanes), nodes.count(), bucket=1024)
+    sure = verified(docs, links(plain.drop("size"), radius, keys[:first_keys], scratch, tile, direct=True), words, least, scratch)
+    joined = connected_components(sure, scratch).withColumnRenamed("node", "doc_id")
+    grouped = scratch.put(plain.join(joined, "doc_id", "left").withColumn("group", F.coalesce("component", "doc_id")).drop("component"), "grouped")
+    rest = verified(docs, links(grouped, radius, keys, scratch, tile, least=least), words, least, scratch)
+    found = connected_components(sure.unionByName(rest), scratch)
+    labels = scratch.put(nodes.join(found, "node", "left").select("shingles", "best", F.coalesce("component", "node").alias("component")), "labels")
+    top = labels.groupBy("component").agg(F.min("best").alias("top"))
+    labels = labels.join(top, "component").select("shingles", F.col("top.doc_id").alias("best_id"), F.col("top.t").alias("best_t"))
+    return scratch.put(prints.select("doc_id", "t", "shingles").join(labels, "shingles").select("doc_id", "t", "best_id", "best_t"), "rows")
