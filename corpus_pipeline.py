@@ -41,6 +41,11 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
     gone = mine(rows.filter(~kept)).distinct()
     keyed = docs.withColumn("__doc", F.col("doc_id").cast("long")).withColumn("__text", simhash.text_key(F.col("text")))
     left = keyed.join(gone, same(gone), "left_anti")
+    # rows with equal id and text
+    again = mine(rows.filter(kept)).groupBy("__id", "__t").agg(F.count("*").alias("n")).filter("n > 1").select("__id", "__t")
+    if not again.isEmpty():
+        once = left.join(again, same(again), "left_semi").dropDuplicates(["__doc", "__text"])
+        left = left.join(again, same(again), "left_anti").unionByName(once)
     return left.select(*docs.columns)
 
 

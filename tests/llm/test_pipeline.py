@@ -64,6 +64,16 @@ def test_near_copies_need_a_verified_similarity(spark):
     assert left == want and 60 < len(want) < 120
 
 
+def test_one_row_of_a_group_stays_whatever_its_id(spark):
+    rng = np.random.default_rng(12)
+    a, b, c = (" ".join(rng.choice([f"w{k}" for k in range(5000)], 100)) for _ in range(3))
+    # 1 and 1: copies with one id; 2: once a copy of 1 and once unique; null: copies of each other
+    rows = [(1, a), (1, a), (2, a), (2, b), (None, c), (None, c), (None, a)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    left = [(r["doc_id"], r["text"]) for r in corpus_pipeline.simhash_near_dedup(spark, docs, "").collect()]
+    assert sorted(left, key=str) == sorted([(1, a), (2, b), (None, c)], key=str)
+
+
 def test_stages_on_odd_and_empty_rows(spark, sf, odd, nothing):
     plain = odd.select("doc_id", "text", "lang", "source", "n_chars", "score", "part", "spans")
     for start, least in ((plain, 1), (plain.limit(0), 0)):
