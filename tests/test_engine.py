@@ -222,3 +222,25 @@ def test_as_of_and_range(spark):
     spans = spark.createDataFrame([("x", 4, 9), ("y", 9, 30), ("z", 3, 3)], "n string, s long, e long")
     got = sorted((r["at"], r["n"]) for r in surrounding.range_join(left, spans, "at", "s", "e", 4).collect())
     assert got == [(5, "x"), (9, "y")]
+
+
+def test_synonym_links_against_brute_force(spark):
+    import numpy as np
+
+    from trifold.operators import discovery
+
+    rng = np.random.default_rng(9)
+    rows = [(k, [float(x) for x in rng.normal(size=4)]) for k in range(150)]
+    rows += [(200 + k, [1.0, 2.0, -1.0, 0.5]) for k in range(4)] + [(300, [0.0] * 4)]
+    for k in range(60):  # pairs just above the threshold
+        u, w = (np.array(x) for x in (rows[k][1], rng.normal(size=4)))
+        w -= u * (u @ w) / (u @ u)
+        rows.append((400 + k, [float(x) for x in u / np.linalg.norm(u) * 0.951 + w / np.linalg.norm(w) * np.sqrt(1 - 0.951**2)]))
+    want = set()
+    for i, x in rows:
+        for j, y in rows:
+            size = np.linalg.norm(x) * np.linalg.norm(y)
+            if i < j and size and np.dot(x, y) / size >= 0.95:
+                want.add((i, j))
+    got = [(r["a"], r["b"]) for r in discovery.synonym_links(spark.createDataFrame(rows, "idx long, f array<double>"), 4, 0.95).collect()]
+    assert len(got) == len(set(got)) and set(got) == want and len(want) >= 66

@@ -59,24 +59,32 @@ def synonyms(f: DataFrame, queries: list[int], k: int, rank: int, how: str = "co
     return scored.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query", "rank", "neighbour", "sim")
 
 
-def synonym_links(f: DataFrame, rank: int, least: float, planes: int = 12, tables: int = 8, seed: int = 1) -> DataFrame:
-    """(a, b, sim) of pairs with cosine >= least that share a bucket of random hyperplanes."""
-    import numpy as np
+def synonym_links(f: DataFrame, rank: int, least: float) -> DataFrame:
+    """(a, b, sim) of all pairs with cosine >= least, exactly; rows of zeros dropped.
+
+    Equal rows are one class and only classes are compared.  A cosine of ``least`` or more holds unit
+    vectors within sqrt(2 - 2 * least), so in the same or a neighbouring cell of a grid that wide over
+    the first coordinates.  Members are put in at the end: as many rows as there are such pairs.
+    """
+    from functools import reduce
+    from itertools import product
+    from math import sqrt
 
-    rng = np.random.default_rng(seed)
     rows = f.filter(norm(F.col("f")) > 0)
-    keys = []
-    for t in range(tables):
-        bits = []
-        for p in range(planes):
-            direction = rng.normal(size=rank)
-            side = sum((F.get("f", r) * float(direction[r]) for r in range(rank)), F.lit(0.0))
-            bits.append(F.when(side >= 0, F.lit(1 << p)).otherwise(F.lit(0)))
-        keys.append(F.struct(F.lit(t).alias("t"), sum(bits[1:], bits[0]).alias("key")))
-    dealt = rows.select("idx", "f", F.inline(F.array(*keys)))
-    other = dealt.select(F.col("idx").alias("b"), F.col("f").alias("g"), "t", "key")
-    pairs = dealt.withColumnRenamed("idx", "a").join(other, ["t", "key"]).filter("a < b")
-    return pairs.select("a", "b", similarity(F.col("f"), F.col("g"), rank, "cosine").alias("sim")).filter(F.col("sim") >= least).distinct()
+    classes = rows.groupBy("f").agg(F.min("idx").alias("class"))
+    width = sqrt(max(0.0, 2 - 2 * least)) + 1e-6
+    dims = min(rank, 3)
+    cells = [F.floor(F.get("f", r) / norm(F.col("f")) / width) for r in range(dims)]
+    dealt = classes.select("class", "f", *[c.alias(f"c{r}") for r, c in enumerate(cells)])
+    steps = F.array(*[F.struct(*[F.lit(o).alias(f"o{r}") for r, o in enumerate(around)]) for around in product((-1, 0, 1), repeat=dims)])
+    other = dealt.select(F.col("class").alias("q"), F.col("f").alias("g"), *[F.col(f"c{r}").alias(f"d{r}") for r in range(dims)], F.inline(steps))
+    near = reduce(lambda x, y: x & y, [F.col(f"c{r}") == F.col(f"d{r}") + F.col(f"o{r}") for r in range(dims)])
+    pairs = dealt.withColumnRenamed("class", "p").join(other, near & (F.col("p") <= F.col("q")))
+    pairs = pairs.select("p", "q", similarity(F.col("f"), F.col("g"), rank, "cosine").alias("sim")).filter((F.col("sim") >= least) | (F.col("p") == F.col("q")))
+    members = rows.join(classes, "f").select("idx", "class")
+    left, right = (members.select(F.col("idx").alias(i), F.col("class").alias(c)) for i, c in (("i", "p"), ("j", "q")))
+    found = pairs.join(left, "p").join(right, "q").filter((F.col("p") != F.col("q")) | (F.col("i") < F.col("j")))
+    return found.select(F.least("i", "j").alias("a"), F.greatest("i", "j").alias("b"), "sim")
 
 
 def assign_clusters(f: DataFrame) -> DataFrame:
