@@ -244,3 +244,13 @@ def test_synonym_links_against_brute_force(spark):
                 want.add((i, j))
     got = [(r["a"], r["b"]) for r in discovery.synonym_links(spark.createDataFrame(rows, "idx long, f array<double>"), 4, 0.95).collect()]
     assert len(got) == len(set(got)) and set(got) == want and len(want) >= 66
+
+
+def test_synonyms_in_blocks(spark):
+    from trifold.operators import discovery
+
+    f = spark.createDataFrame([(k, [float(k % 7), float(k % 5), 1.0]) for k in range(60)], "idx long, f array<double>")
+    asked = list(range(0, 60, 3))
+    want = {tuple(r) for r in discovery.synonyms(f, asked, 4, 3, digits=9).collect()}
+    got = [tuple(r) for r in discovery.synonyms(f, f.filter("idx % 3 = 0").select("idx"), 4, 3, digits=9, block=6).collect()]
+    assert len(got) == 80 and set(got) == want

@@ -8,9 +8,10 @@ from pyspark.sql.window import Window
 
 from ..functions.vectors import dot, norm
 from ..schema import long_rows
+from ..scratch import Scratch
 from .linear import reconstruct
 
-#: Query rows that may be broadcast.
+#: Query rows of a block, which are broadcast.
 MOST_QUERIES = 10_000
 
 
@@ -45,18 +46,36 @@ def similarity(a: Column, b: Column, rank: int, how: str) -> Column:
     return F.when(size > 0, dot(a, b) / size).otherwise(0.0)
 
 
-def synonyms(f: DataFrame, queries: list[int], k: int, rank: int, how: str = "cosine") -> DataFrame:
-    """(query, rank, neighbour, sim) for a stated few rows against all rows; itself excluded, rows of zeros dropped.
+def synonyms(f: DataFrame, queries: list[int] | DataFrame, k: int, rank: int, how: str = "cosine", digits: int | None = None, block: int = MOST_QUERIES) -> DataFrame:
+    """(query, rank, neighbour, sim) for stated rows against all rows; itself excluded, rows of zeros dropped.
 
-    ``f`` is usually a weighted factor.  The queries are few by contract; their rows are broadcast.
+    ``f`` is usually a weighted factor.  ``queries``: a few ids, or a table (idx) of any size, which is
+    matched in blocks of about ``block`` rows; a block's rows are broadcast.  ``digits``: similarities
+    are rounded before they are ranked, so that equal ones order by index.
     """
-    if len(queries) > MOST_QUERIES:
-        raise ValueError(f"at most {MOST_QUERIES} queries at once; use synonym_links for all pairs")
     rows = f.filter(norm(F.col("f")) > 0)
-    asked = rows.filter(F.col("idx").isin(queries)).select(F.col("idx").alias("query"), F.col("f").alias("g"))
-    scored = rows.join(F.broadcast(asked), F.col("idx") != F.col("query")).select("query", F.col("idx").alias("neighbour"), similarity(F.col("f"), F.col("g"), rank, how).alias("sim"))
     order = Window.partitionBy("query").orderBy(F.col("sim").desc(), "neighbour")
-    return scored.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query", "rank", "neighbour", "sim")
+
+    def best(asked: DataFrame) -> DataFrame:
+        sim = similarity(F.col("f"), F.col("g"), rank, how)
+        sim = sim if digits is None else F.round(sim, digits) + 0.0
+        asked = asked.select(F.col("idx").alias("query"), F.col("f").alias("g"))
+        scored = rows.join(F.broadcast(asked), F.col("idx") != F.col("query")).select("query", F.col("idx").alias("neighbour"), sim.alias("sim"))
+        return scored.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query", "rank", "neighbour", "sim")
+
+    if not isinstance(queries, DataFrame):
+        if len(queries) > block:
+            raise ValueError(f"at most {block} listed queries at once; pass a table of ids")
+        return best(rows.filter(F.col("idx").isin(queries)))
+    wanted = rows.join(queries.select("idx").distinct(), "idx", "left_semi")
+    blocks = max(1, -(-wanted.count() // block))
+    if blocks == 1:
+        return best(wanted)
+    scratch, out = Scratch(f.sparkSession, "synonyms"), None
+    for b in range(blocks):
+        part = scratch.put(best(wanted.filter(F.pmod(F.xxhash64("idx"), F.lit(blocks)) == b)), "block")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 def synonym_links(f: DataFrame, rank: int, least: float) -> DataFrame:

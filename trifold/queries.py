@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads
-from .functions.vectors import cosine, dot, hour_index, norm, weight_map, words
+from .functions.vectors import cosine, dot, hour_index, weight_map, words
 from .operators import als, discovery, linear, small, surrounding
 from .operators.mttkrp import mttkrp, mttkrp_n
 from .plans import costs
@@ -451,31 +451,19 @@ def sim_sql(expr: str) -> str:
 
 query("synonyms_dot", sim_sql(f"CAST({DOT('q.p_partkey', 'p.p_partkey', 3)} AS DOUBLE)"))(lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "dot"))
 query("synonyms_cosine", sim_sql(f"round(({DOT('q.p_partkey', 'p.p_partkey', 3)}) / (sqrt(({DOT('q.p_partkey', 'q.p_partkey', 3)})::DOUBLE) * sqrt(({DOT('p.p_partkey', 'p.p_partkey', 3)})::DOUBLE)), 9)"))(
-    lambda s, d: _rounded_synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), "cosine")
+    lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "cosine", digits=9)
 )
 query("synonyms_euclidean", sim_sql("-round(sqrt((" + " + ".join(f"({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)}) * ({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)})" for r in range(3)) + ")::DOUBLE), 9) + 0.0"))(
-    lambda s, d: _rounded_synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), "euclidean")
+    lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "euclidean", digits=9)
 )
 query("synonyms_pearson")(lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "pearson"))
 query("synonym_links_lsh")(lambda s, d: discovery.synonym_links(_seeded(s, d, "supplier", "s_suppkey", 2, 3), 3, 0.95))
 
 
-def _rounded_synonyms(f: DataFrame, how: str) -> DataFrame:
-    """Ties are settled on rounded similarities, so that equal ones order by index."""
-    from pyspark.sql.window import Window
-
-    rows = f.filter(norm(F.col("f")) > 0)
-    asked = rows.filter(F.col("idx").isin(QUERY_PARTS)).select(F.col("idx").alias("query"), F.col("f").alias("g"))
-    scored = rows.join(F.broadcast(asked), F.col("idx") != F.col("query")).select("query", F.col("idx").alias("neighbour"), (F.round(discovery.similarity(F.col("f"), F.col("g"), 3, how), 9) + 0.0).alias("sim"))
-    w = Window.partitionBy("query").orderBy(F.col("sim").desc(), "neighbour")
-    return scored.withColumn("rank", F.row_number().over(w)).filter("rank <= 5").select("query", "rank", "neighbour", "sim")
-
-
 def _embedding_top(s: SparkSession, d: str) -> DataFrame:
     """Every row whose id is divisible by 50 against all rows; sums of 32-bit numbers in index order."""
     e = tensors.table(s, d, "embeddings").select(F.col("vec_id").alias("idx"), F.transform("embedding", lambda x: x.cast("double")).alias("f"))
-    asked = [r[0] for r in e.filter("idx % 50 = 0").select("idx").collect()]
-    got = discovery.synonyms(e, asked, 3, 64)
+    got = discovery.synonyms(e, e.filter("idx % 50 = 0").select("idx"), 3, 64)
     return got.select("query", "rank", "neighbour", F.round("sim", 5).alias("sim"))
 
 
