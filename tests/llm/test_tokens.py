@@ -8,6 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from trifold.llm import bpe, packing, token_counts, token_store
+from trifold.scratch import new_path
 
 
 @pytest.fixture(scope="module")
@@ -124,6 +125,27 @@ def test_store_odd_rows(spark, odd, nothing):
     assert token_store.store_and_read(nothing, bpe.vocabulary_path()).count() == 0
 
 
+def test_a_hot_doc_id_is_split_over_ranges_in_one_order(spark, library):
+    rows = [(7, f"text number {k % 50}") for k in range(300)] + [(k, f"other {k}") for k in range(1, 13)] + [(None, f"none {k}") for k in range(100)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    found = {}
+    for parts in (1, 6):
+        path = new_path(spark, "test-store")
+        token_store.write_store(docs, path, bpe.vocabulary_path(), segment_tokens=40, parts=parts)
+        got = sorted(token_store.read_store(spark, path).collect(), key=lambda r: r["start"])
+        found[parts] = [(r["doc_id"], r["start"], r["n_tokens"], r["ids_crc32"]) for r in got]
+        if parts == 6:
+            assert spark.read.parquet(path).filter("first_doc = 7").select("part").distinct().count() > 1
+    assert found[1] == found[6] and len(found[1]) == len(rows)
+    assert sorted(c for d, _, _, c in found[6] if d == 7) == sorted(zlib.crc32(np.array(library(t) + [0], "<u4").tobytes()) for d, t in rows if d == 7)
+
+
+def test_select_reads_stored_samples():
+    e = token_store.EliasFano.encode(np.arange(0, 3_000_000, 3, dtype=np.uint64))
+    back = token_store.EliasFano.from_bytes(e.to_bytes())
+    assert len(back.sample) == -(-e.n // token_store.SAMPLE) and [back.select(i) for i in (0, 255, 256, 999_999)] == [0, 765, 768, 2_999_997]
+
+
 @pytest.fixture(scope="module")
 def unigram():
     from tokenizers import Tokenizer

@@ -6,15 +6,18 @@ sequences of their own.  The shorter ones are packed in rounds: each group packs
 its items best-fit, longest first, emits bins that cannot gain any more, and hands
 its underfull bins as single items to the next round, whose groups are fewer (a
 tree).  A group holds a bounded number of items at every round, so no task grows
-with the data; rounds end when one group is left or merging saves nothing more.
+with the data; rounds end when one group is left, or when two rounds of differently
+dealt groups in a row each merged less than 3 % of the bins: what is left then are bins
+too full to be merged with one another, but for a loss of that order.
 
 Only (piece, length) travels through the rounds.  Token ids are made where the
 text is and are carried only if the caller wants them.
 
 Defined results: a null or empty text is one piece that holds the end id; repeated
-rows are packed as separate documents; ties in length go by piece key, so the
-packing depends on the rows alone and not on their order; an empty table gives no
-pieces.  A null doc_id is kept as null.
+rows are packed as separate documents; ties in length go by piece key, a number by the
+row's place in its input partition, so which of equally long pieces go together follows
+the order of the rows read; an empty table gives no pieces; a null doc_id is kept as
+null; a very long text is as many pieces as it takes; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -97,7 +100,7 @@ def best_fit(lengths: np.ndarray, capacity: int) -> np.ndarray:
     return bins
 
 
-def _round(items: DataFrame, groups: int, capacity: int, last: bool) -> DataFrame:
+def _round(items: DataFrame, groups: int, capacity: int, last: bool, number: int) -> DataFrame:
     """Pack each group; ``members`` of an item are merged into those of its bin."""
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -121,7 +124,7 @@ def _round(items: DataFrame, groups: int, capacity: int, last: bool) -> DataFram
     def by_group(group: pa.Table) -> pa.Table:
         return pa.Table.from_batches(list(pack(iter(group.to_batches()))))
 
-    return items.withColumn("g", F.pmod(F.xxhash64("key", F.lit(groups)), F.lit(groups)).cast("int")).groupBy("g").applyInArrow(by_group, "key long, bin long, length long, filled long, done boolean")
+    return items.withColumn("g", F.pmod(F.xxhash64("key", F.lit(number)), F.lit(groups)).cast("int")).groupBy("g").applyInArrow(by_group, "key long, bin long, length long, filled long, done boolean")
 
 
 def place(pieces: DataFrame, capacity: int = CAPACITY, group_items: int = GROUP_ITEMS, scratch: Scratch | None = None) -> DataFrame:
@@ -135,15 +138,17 @@ def place(pieces: DataFrame, capacity: int = CAPACITY, group_items: int = GROUP_
     items = pieces.filter(F.col("length") < capacity).select("key", "length")
     count = items.count()
     rounds: list[DataFrame] = []
+    dull = 0
     while True:
         groups = max(1, -(-count // group_items))
-        packed = scratch.put(_round(items, groups, capacity, groups == 1), f"round{len(rounds)}")
+        packed = scratch.put(_round(items, groups, capacity, groups == 1, len(rounds)), f"round{len(rounds)}")
         rounds.append(packed)
         if groups == 1:
             break
         still = packed.filter("NOT done AND key = bin").select("key", F.col("filled").alias("length"))
         left = still.count()
-        if left > 0.97 * count or not left:  # merging saves nothing more
+        dull = dull + 1 if left > 0.97 * count else 0
+        if dull == 2 or not left:  # merging saves nothing more
             break
         items, count = still, left
     # offsets inside a bin, from the last round back to the first
