@@ -42,12 +42,60 @@ def _texts_with_changes(rng, words, changes):
     return " ".join(a), " ".join(b)
 
 
-def test_keys_are_sized_for_the_radius():
-    bits = 64 * corpus_pipeline.LANES
-    agree = 1 - corpus_pipeline.RADIUS / bits
-    for nodes in (50_000, 1_000_000, 100_000_000):
-        keys = simhash.sampled_keys(bits, agree, nodes, bucket=1024)
-        assert 1 - (1 - agree ** len(keys[0])) ** len(keys) >= 0.999
+def test_band_keys_meet_at_the_chance_they_state():
+    rng = np.random.default_rng(2)
+    orders = simhash._orders(100)
+    met = 0
+    for _ in range(200):
+        both = rng.integers(0, 1 << 63, 900, dtype=np.uint64)
+        a, b = np.unique(both[:800]), np.unique(np.concatenate([both[100:800], both[800:]]))  # 700 of 900 are shared: 0.78
+        met += bool((simhash.band_keys(a, orders, 5) == simhash.band_keys(b, orders, 5)).any())
+    assert 1 - (1 - 0.8**5) ** 20 > 0.9995 and met >= 198
+
+
+def _family(rng, members, words=300):
+    """A hub and members with changes of their own: near the hub (0.82), not near one another."""
+    vocabulary = [f"w{k}" for k in range(9000)]
+    hub = list(rng.choice(vocabulary, words))
+    out = [" ".join(hub)]
+    for k in range(members):
+        own = list(hub)
+        for n, at in enumerate(sorted(rng.choice(words // 6, 6, replace=False))):
+            own[6 * int(at) + 2] = f"changed{k}x{n}"
+        out.append(" ".join(own))
+    return out
+
+
+def test_large_buckets_are_joined_without_losing_a_link(spark):
+    rng = np.random.default_rng(4)
+    texts = [t for n in (40, 25, 3, 1) for t in _family(rng, n)]
+    texts += _family(rng, 30)[1:]  # without its hub: some pairs are near, most are not
+    sets = [set(zip(*[t.split()[j:] for j in range(5)], strict=False)) for t in texts]
+    label = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) and label[i] != label[j]:
+                a, b = label[i], label[j]
+                label = [min(a, b) if x in (a, b) else x for x in label]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    before, simhash.PIVOTS = simhash.PIVOTS, 2
+    for tile, shingles in ((4096, 2_000_000), (6, 2_000_000), (4096, 1_500)):
+        got = simhash.similar_texts(docs, 5, 0.8, 58, 4, tile=tile, tile_shingles=shingles).collect()
+        assert {r["doc_id"]: r["best_id"] for r in got} == dict(enumerate(label)), (tile, shingles)
+    simhash.PIVOTS = before
+
+
+def test_tiles_stay_whole_over_batches():
+    import pyarrow as pa
+
+    rows = [(0, "a")] * 3 + [(0, "b")] * 5 + [(1, "b")] * 1 + [(2, "")] * 9
+    table = pa.table({"k": [r[0] for r in rows], "p": [r[1] for r in rows], "x": list(range(len(rows)))})
+    for size in (1, 2, 4, 100):
+        found = [table.slice(0, 0)]
+        for t, edges in simhash.whole_tiles(iter(table.to_batches(max_chunksize=size)), ["k", "p"]):
+            for a, b in zip(edges[:-1], edges[1:], strict=True):
+                found.append(t.slice(a, b - a))
+        assert [len(f) for f in found[1:]] == [3, 5, 1, 9] and pa.concat_tables(found) == table
 
 
 def test_near_copies_need_a_verified_similarity(spark):

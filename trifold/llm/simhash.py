@@ -36,6 +36,12 @@ from ..scratch import Scratch
 SEED = 42
 #: Fingerprints of a tile.
 TILE = 4096
+#: Shingles of a tile whose sets are compared.
+TILE_SHINGLES = 2_000_000
+#: Nodes, about, that each tile of a large bucket holds besides its own.
+PIVOTS = 32
+#: Row addresses (24 bytes) that may be broadcast.
+BROADCAST_ROWS = 1_000_000
 #: Odd multipliers that make further lanes of one hash; fixed values.
 LANE_MIX = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)
 
@@ -126,23 +132,20 @@ def _key_column(bits: list[int]) -> Column:
     return out
 
 
-def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndarray | None = None, direct: bool = False) -> tuple[np.ndarray, np.ndarray]:
+def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Spanning stars of the links within the radius among one tile pair.
 
-    ``prints`` is (n, lanes), sorted by population count on entry.  A breadth-first walk
-    compares each node once with all nodes not yet reached whose counts are near enough.
-    ``across``: side of each node; nodes of one side are compared elsewhere.  ``direct``:
-    each link is a pair that was compared, a spanning tree instead of a star.
+    ``prints`` is (n, lanes).  A breadth-first walk compares each node once with all nodes
+    not yet reached whose population counts are near enough.  ``across``: side of each node;
+    nodes of one side are compared elsewhere.
     """
     n = len(ids)
     counts = np.bitwise_count(prints).sum(axis=1).astype(np.int64)
     order = np.argsort(counts, kind="stable")
     ids, prints, counts = ids[order], prints[order], counts[order]
     sides = across[order] if across is not None else None
-    lanes = prints.shape[1]
-    columns = [np.ascontiguousarray(prints[:, k]) for k in range(lanes)]
-    low = np.searchsorted(counts, counts - radius, "left")
-    high = np.searchsorted(counts, counts + radius, "right")
+    columns = [np.ascontiguousarray(c) for c in prints.T]
+    low, high = np.searchsorted(counts, counts - radius, "left"), np.searchsorted(counts, counts + radius, "right")
     open_ = np.ones(n, dtype=bool)
     u, v = [], []
     for root in range(n):
@@ -153,12 +156,7 @@ def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndar
         while front:
             k = front.pop()
             a, b = int(low[k]), int(high[k])
-            apart = np.bitwise_count(columns[0][a:b] ^ columns[0][k])
-            if lanes > 1:
-                apart = apart.astype(np.uint16)
-                for c in columns[1:]:
-                    apart += np.bitwise_count(c[a:b] ^ c[k])
-            near = (apart <= radius) & open_[a:b]
+            near = (distances(columns, k, a, b) <= radius) & open_[a:b]
             if sides is not None:
                 near &= sides[a:b] != sides[k]
             if near.any():
@@ -166,46 +164,30 @@ def star_links(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndar
                 open_[found] = False
                 front.extend(found.tolist())
                 u.append(ids[found])
-                v.append(np.full(len(found), ids[k if direct else root]))
+                v.append(np.full(len(found), ids[root]))
     if not u:
         return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
     return np.concatenate(u), np.concatenate(v)
 
 
-def all_pairs(ids: np.ndarray, prints: np.ndarray, radius: int, across: np.ndarray | None, group: np.ndarray, size: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """All pairs within the radius of different groups, whose sizes allow a similarity of ``least``."""
-    u, v = [], []
-    columns = [np.ascontiguousarray(prints[:, k]) for k in range(prints.shape[1])]
-    for at in range(0, len(ids), 256):
-        mine = slice(at, at + 256)
-        apart = np.zeros((len(ids[mine]), len(ids) - at), dtype=np.uint16)
-        for c in columns:
-            apart += np.bitwise_count(c[mine, None] ^ c[None, at:])
-        a, b = np.nonzero(np.triu(apart <= radius, 1))
-        a, b = a + at, b + at
-        low, high = np.minimum(size[a], size[b]), np.maximum(size[a], size[b])
-        hit = (group[a] != group[b]) & (low >= least * high)
-        if across is not None:
-            hit &= across[a] != across[b]
-        u.append(ids[a[hit]])
-        v.append(ids[b[hit]])
-    return np.concatenate(u), np.concatenate(v)
+def distances(columns: list[np.ndarray], k: int, a: int, b: int) -> np.ndarray:
+    """Bits in which fingerprint k differs from those of a to b; a column a lane."""
+    apart = np.bitwise_count(columns[0][a:b] ^ columns[0][k]).astype(np.uint16)
+    for c in columns[1:]:
+        apart += np.bitwise_count(c[a:b] ^ c[k])
+    return apart
 
 
-def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch, tile: int = TILE, direct: bool = False, least: float | None = None) -> DataFrame:
-    """Links (u, v) that join all nodes within the radius that share a key; nodes: (doc_id, f0..).
-
-    ``least`` set: all pairs, not only links that join, of nodes (doc_id, f0.., group, size) by ``all_pairs``.
-    """
-    lanes = [c for c in nodes.columns if c not in ("doc_id", "group", "size")]
-    extra = ["group", "size"] if least is not None else []
+def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch, tile: int = TILE) -> DataFrame:
+    """Links (u, v) that join all nodes within the radius that share a key; nodes: (doc_id, f0..)."""
+    lanes = [c for c in nodes.columns if c != "doc_id"]
     total = " + ".join(f"bit_count({c})" for c in lanes)
-    keyed = nodes.select("doc_id", *lanes, *extra, F.expr(f"cast({total} as int)").alias("pop"), F.posexplode(F.array(*[_key_column(k) for k in keys])).alias("block", "value"))
+    keyed = nodes.select("doc_id", *lanes, F.expr(f"cast({total} as int)").alias("pop"), F.posexplode(F.array(*[_key_column(k) for k in keys])).alias("block", "value"))
     sizes = keyed.groupBy("block", "value", "pop").agg(F.count("*").alias("n"))
     buckets = sizes.groupBy("block", "value").agg(F.sum("n").alias("rows"))
     buckets = scratch.put(buckets.filter("rows > 1"), "buckets")
-    small = keyed.join(buckets.filter(F.col("rows") <= tile), ["block", "value"]).select("block", "value", F.lit("").alias("pair"), F.lit(0).alias("side"), "doc_id", *lanes, *extra)
-    parts = [small]
+    small = keyed.join(buckets.filter(F.col("rows") <= tile), ["block", "value"]).select("block", "value", F.lit("").alias("pair"), F.lit(0).alias("side"), "doc_id", *lanes)
+    dealt = small
     if not buckets.filter(F.col("rows") > tile).isEmpty():
         # tiles: one population count and one salt each; how many salts follows from the counts
         large = buckets.filter(F.col("rows") > tile).select("block", "value")
@@ -215,32 +197,15 @@ def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch
         # a tile meets those whose population count is within the radius; the others are skipped here
         wide = own.withColumn("pop2", F.explode(F.sequence(F.col("pop") - radius, F.col("pop") + radius))).join(other, ["block", "value", "pop2"])
         mine, theirs = F.format_string("%d.%d", "pop", "salt"), F.format_string("%d.%d", "pop2", "salt2")
-        parts.append(wide.select("block", "value", F.concat_ws("-", F.least(mine, theirs), F.greatest(mine, theirs)).alias("pair"), F.when(mine == theirs, 0).when(mine < theirs, 1).otherwise(2).alias("side"), "doc_id", *lanes, *extra))
-    dealt = parts[0]
-    for p in parts[1:]:
-        dealt = dealt.unionByName(p)
+        dealt = dealt.unionByName(wide.select("block", "value", F.concat_ws("-", F.least(mine, theirs), F.greatest(mine, theirs)).alias("pair"), F.when(mine == theirs, 0).when(mine < theirs, 1).otherwise(2).alias("side"), "doc_id", *lanes))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-
-        def done(table: pa.Table) -> pa.RecordBatch:
+        for table, edges in whole_tiles(batches, ["block", "value", "pair"]):
             ids = table["doc_id"].to_numpy()
             prints = np.stack([table[c].to_numpy().view(np.uint64) for c in lanes], axis=1)
             sides = table["side"].to_numpy()
-            block, value, pair = table["block"].to_numpy(), table["value"].to_numpy(), table["pair"].combine_chunks()
-            code = pair.dictionary_encode()
-            code = (code.combine_chunks() if isinstance(code, pa.ChunkedArray) else code).indices.to_numpy()
-            fresh = np.flatnonzero((block[1:] != block[:-1]) | (value[1:] != value[:-1]) | (code[1:] != code[:-1])) + 1
-            edges = np.concatenate([[0], fresh, [len(ids)]])
             lengths = np.diff(edges)
             us, vs = [], []
-            if extra:
-                group, size = (table[c].to_numpy() for c in extra)
-                for a, b in zip(edges[:-1], edges[1:], strict=True):
-                    u, v = all_pairs(ids[a:b], prints[a:b], radius, sides[a:b] if sides[a] else None, group[a:b], size[a:b], least)
-                    us.append(u)
-                    vs.append(v)
-                lengths = lengths[:0]
             # pairs of two, the most common bucket, all at once
             two = edges[: len(lengths)][lengths == 2]
             if len(two):
@@ -250,29 +215,65 @@ def links(nodes: DataFrame, radius: int, keys: list[list[int]], scratch: Scratch
                 vs.append(ids[hit + 1])
             for k in np.flatnonzero(lengths > 2):
                 a, b = edges[k], edges[k + 1]
-                u, v = star_links(ids[a:b], prints[a:b], radius, sides[a:b] if sides[a] else None, direct)
+                u, v = star_links(ids[a:b], prints[a:b], radius, sides[a:b] if sides[a] else None)
                 us.append(u)
                 vs.append(v)
-            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(us) if us else [], pa.int64()), pa.array(np.concatenate(vs) if vs else [], pa.int64())], names=["u", "v"])
-
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            held.append(batch)
-            last = tuple(batch[c][batch.num_rows - 1].as_py() for c in ("block", "value", "pair"))
-            table = pa.Table.from_batches(held)
-            # the last bucket may go on in the next batch; it has at most two tiles
-            own = pa.compute.and_(pa.compute.and_(pa.compute.equal(table["block"], last[0]), pa.compute.equal(table["value"], last[1])), pa.compute.equal(table["pair"], last[2]))
-            cut = table.num_rows - pa.compute.sum(own).as_py()
-            if cut:
-                yield done(table.slice(0, cut))
-            held = table.slice(cut).to_batches()
-        if held:
-            yield done(pa.Table.from_batches(held))
+            yield _edges(us, vs)
 
     return dealt.repartition("block", "value", "pair").sortWithinPartitions("block", "value", "pair").mapInArrow(compare, "u long, v long")
 
 
+def _edges(us: list[np.ndarray], vs: list[np.ndarray]) -> pa.RecordBatch:
+    u, v = (np.concatenate(x) if x else np.zeros(0, dtype=np.int64) for x in (us, vs))
+    return pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], names=["u", "v"])
+
+
+def whole_tiles(batches: Iterator[pa.RecordBatch], by: list[str]) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """Sorted rows as tables of whole tiles, each with the edges of its tiles; a tile has a bounded number of rows."""
+
+    def codes(table: pa.Table) -> list[np.ndarray]:
+        out = []
+        for c in by:
+            x = table[c].combine_chunks()
+            if pa.types.is_string(x.type):
+                x = x.dictionary_encode()
+                x = (x.combine_chunks() if isinstance(x, pa.ChunkedArray) else x).indices
+            out.append(x.to_numpy())
+        return out
+
+    held: list[pa.RecordBatch] = []
+    last = None
+
+    def done() -> tuple[pa.Table, np.ndarray]:
+        table = pa.Table.from_batches(held)
+        fresh = np.zeros(table.num_rows - 1, dtype=bool)
+        for c in codes(table):
+            fresh |= c[1:] != c[:-1]
+        return table, np.concatenate([[0], np.flatnonzero(fresh) + 1, [table.num_rows]])
+
+    for batch in batches:
+        at = 0
+        if not batch.num_rows:
+            continue
+        first, final = ([batch[c][k].as_py() for c in by] for k in (0, batch.num_rows - 1))
+        own = None
+        for c, x in zip(by, final, strict=True):
+            same = pa.compute.equal(batch[c], x)
+            own = same if own is None else pa.compute.and_(own, same)
+        cut = batch.num_rows - pa.compute.sum(own).as_py()  # the last tile may go on in the next batch
+        if held and first != last:
+            yield done()
+            held = []
+        if cut:
+            held.append(batch.slice(0, cut))
+            yield done()
+            held, at = [], cut
+        held.append(batch.slice(at))
+        last = final
+    if held:
+        yield done()
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, radius: int = 2, lanes: int = 1, agree: float | None = None, tile: int = TILE) -> DataFrame:
     """(doc_id, f0.., component_id): one row a document, least doc_id of its group.
 
@@ -293,68 +294,210 @@ def text_key(text: Column) -> Column:
     return F.xxhash64(F.coalesce(text, F.lit("")))
 
 
-def shingle_sets(docs: DataFrame, words: int, lanes: int) -> DataFrame:
-    """(doc_id, t, shingles, size, f0..): the keys of a row's text and of its set of shingles, and its fingerprint."""
+# ---- texts alike, verified
+
+
+def band_keys(own: np.ndarray, multipliers: np.ndarray, rows: int) -> np.ndarray:
+    """One key a band: the least ranks of a set of hashes under ``rows`` orders, mixed."""
+    least = np.full(len(multipliers), np.iinfo(np.uint64).max, dtype=np.uint64)
+    for at in range(0, len(own), 1024):
+        ranks = own[at : at + 1024, None] * multipliers
+        ranks ^= ranks >> np.uint64(32)
+        np.minimum(least, ranks.min(axis=0), out=least)
+    keys = np.arange(1, len(multipliers) // rows + 1, dtype=np.uint64)
+    for j in range(rows):
+        keys = (keys ^ least[j::rows]) * np.uint64(LANE_MIX[0])
+        keys ^= keys >> np.uint64(31)
+    return keys
+
+
+def _orders(count: int) -> np.ndarray:
+    return np.random.default_rng(SEED).integers(1, 1 << 63, count, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def shingle_sets(docs: DataFrame, words: int, lanes: int, bands: int, rows: int) -> DataFrame:
+    """(doc_id, t, shingles, size, f0.., keys): the keys of a row's text and of its set of shingles, its fingerprint and band keys."""
+    orders = _orders(bands * rows)
 
     def batches_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
         for batch in batches:
             out = np.zeros((lanes + 2, batch.num_rows), dtype=np.uint64)
+            keys: list[np.ndarray] = []
             for n, text in enumerate(batch["text"]):
-                hashes = shingle_hashes(text.as_py(), words)
+                own = np.unique(shingle_hashes(text.as_py(), words))  # the fingerprint is one of the set too
                 for lane in range(lanes):
-                    out[lane, n] = majority(_lane(hashes, lane))
-                own = np.unique(hashes)
+                    out[lane, n] = majority(_lane(own, lane))
                 out[lanes, n] = xxhash.xxh64_intdigest(own.tobytes(), SEED)
                 out[lanes + 1, n] = len(own)
-            yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["t"], *[pa.array(x.view(np.int64)) for x in out]], names=["doc_id", "t", *[f"f{k}" for k in range(lanes)], "shingles", "size"])
+                keys.append(band_keys(own, orders, rows) if len(own) else np.zeros(0, dtype=np.uint64))
+            ends = np.cumsum([0, *map(len, keys)]).astype(np.int32)
+            flat = np.concatenate(keys).view(np.int64) if keys else np.zeros(0, dtype=np.int64)
+            listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))
+            yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["t"], *[pa.array(x.view(np.int64)) for x in out], listed], names=["doc_id", "t", *[f"f{k}" for k in range(lanes)], "shingles", "size", "keys"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_key(F.col("text")).alias("t"), "text").mapInArrow(batches_of, "doc_id long, t long, " + ", ".join(f"f{k} long" for k in range(lanes)) + ", shingles long, size long")
+    schema = "doc_id long, t long, " + ", ".join(f"f{k} long" for k in range(lanes)) + ", shingles long, size long, keys array<long>"
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_key(F.col("text")).alias("t"), "text").mapInArrow(batches_of, schema)
 
 
-def verified(docs: DataFrame, pairs: DataFrame, words: int, least: float, scratch: Scratch) -> DataFrame:
-    """The pairs (u, v) of text keys whose sets of shingles have a Jaccard similarity of ``least`` or more."""
-    pairs = scratch.put(pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), "pairs")
-    wanted = pairs.select(F.col("u").alias("t")).unionByName(pairs.select(F.col("v").alias("t"))).distinct()
-    texts = docs.select(text_key(F.col("text")).alias("t"), "text").join(wanted, "t", "left_semi").groupBy("t").agg(F.first("text").alias("text"))
-    texts = scratch.put(texts, "texts")
-    both = pairs.join(texts.select(F.col("t").alias("u"), F.col("text").alias("a")), "u").join(texts.select(F.col("t").alias("v"), F.col("text").alias("b")), "v")
+def sets_of(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
+    """(node, own): the ascending hashes of the shingles of some rows' texts; wanted: (doc_id, t, node)."""
 
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def batches_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = []
-            for a, b in zip(batch["a"], batch["b"], strict=True):
-                x, y = (np.unique(shingle_hashes(text.as_py(), words)) for text in (a, b))
-                shared = len(np.intersect1d(x, y, assume_unique=True))
-                whole = len(x) + len(y) - shared
-                keep.append(not whole or shared >= least * whole)
-            yield pa.RecordBatch.from_arrays([batch["u"], batch["v"]], names=["u", "v"]).filter(pa.array(keep, pa.bool_()))
+            own = [np.unique(shingle_hashes(text.as_py(), words)).tobytes() for text in batch["text"]]
+            yield pa.RecordBatch.from_arrays([batch["node"], pa.array(own, pa.binary())], names=["node", "own"])
+
+    if wanted.count() <= BROADCAST_ROWS:
+        wanted = F.broadcast(wanted)
+    rows = docs.select(F.col("doc_id").cast("long").alias("id"), text_key(F.col("text")).alias("key"), "text")
+    return rows.join(wanted, F.col("id").eqNullSafe(F.col("doc_id")) & (F.col("key") == F.col("t"))).select("node", "text").mapInArrow(batches_of, "node long, own binary").dropDuplicates(["node"])
 
-    return scratch.put(both.select("u", "v", "a", "b").mapInArrow(compare, "u long, v long"), "verified")
 
+def similar_links(ids: np.ndarray, prints: np.ndarray, own: list[np.ndarray], radius: int, least: float, group: np.ndarray, sides: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Links of one tile that join all nodes of a verified similarity of ``least`` or more.
 
-def similar_texts(docs: DataFrame, words: int, least: float, radius: int, lanes: int, tile: int = TILE, first_keys: int = 6) -> DataFrame:
+    Fingerprints within the radius, by population counts first, propose a pair; the sets of
+    shingles decide.  Nodes of one ``group`` are joined already; groups that a link joins
+    become one, so there are fewer links than nodes.  ``sides``: only pairs across them count.
+    """
+    n = len(ids)
+    counts = np.bitwise_count(prints).sum(axis=1).astype(np.int64)
+    order = np.argsort(counts, kind="stable")
+    ids, prints, counts, group = ids[order], prints[order], counts[order], group[order].copy()
+    sides = sides[order] if sides is not None else None
+    own = [own[k] for k in order]
+    columns = [np.ascontiguousarray(c) for c in prints.T]
+    sizes = np.array([len(x) for x in own], dtype=np.int64)
+    _, flat = np.unique(np.concatenate(own), return_inverse=True)
+    starts = np.concatenate([[0], np.cumsum(sizes)])
+    mark = np.zeros(int(flat.max()) + 1 if len(flat) else 1, dtype=bool)
+    low, high = np.searchsorted(counts, counts - radius, "left"), np.searchsorted(counts, counts + radius, "right")
+    u, v = [], []
+    reached = np.zeros(n, dtype=bool)
+    for root in range(n):
+        front = [root] if not reached[root] else []
+        reached[root] = True
+        while front:  # nodes just joined come next: the hub of a family soon joins the rest of it
+            k = front.pop()
+            a, b = int(low[k]), int(high[k])
+            fit = (group[a:b] != group[k]) & (sizes[a:b] >= least * sizes[k]) & (least * sizes[a:b] <= sizes[k])
+            if sides is not None:
+                fit &= sides[a:b] != sides[k]
+            if not fit.any():
+                continue
+            some = np.flatnonzero(fit & (distances(columns, k, a, b) <= radius)) + a
+            if not len(some):
+                continue
+            mine = flat[starts[k] : starts[k + 1]]
+            mark[mine] = True
+            if len(some) > 8 and 4 * int(sizes[some].sum()) > starts[b] - starts[a]:
+                # sets are not empty, so each has a place of its own
+                shared = np.add.reduceat(mark[flat[starts[a] : starts[b]]], starts[a:b] - starts[a], dtype=np.int64)[some - a]
+            else:
+                shared = np.array([np.count_nonzero(mark[flat[starts[c] : starts[c + 1]]]) for c in some.tolist()], dtype=np.int64)
+            mark[mine] = False
+            found = some[shared >= least * (sizes[some] + sizes[k] - shared)]
+            # one link a group that is joined
+            _, once = np.unique(group[found], return_index=True)
+            found = found[once]
+            if len(found):
+                u.append(ids[found])
+                v.append(np.full(len(found), ids[k]))
+                group[np.isin(group, group[found])] = group[k]
+                fresh = found[~reached[found]]
+                reached[fresh] = True
+                front.extend(fresh.tolist())
+    if not u:
+        return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
+    return np.concatenate(u), np.concatenate(v)
+
+
+def verified_links(tiles: DataFrame, lanes: list[str], radius: int, least: float) -> DataFrame:
+    """Links (u, v) of tiles (bucket, tile, side, node, group, f0.., own)."""
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table, edges in whole_tiles(batches, ["bucket", "tile"]):
+            ids, group, side = (table[c].to_numpy() for c in ("node", "group", "side"))
+            prints = np.stack([table[c].to_numpy().view(np.uint64) for c in lanes], axis=1)
+            own = table["own"]
+            us, vs = [], []
+            for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
+                if b - a > 1:
+                    sets = [np.frombuffer(x.as_buffer(), dtype=np.uint64) for x in own.slice(a, b - a)]
+                    u, v = similar_links(ids[a:b], prints[a:b], sets, radius, least, group[a:b], side[a:b] if side[a:b].any() else None)
+                    us.append(u)
+                    vs.append(v)
+            yield _edges(us, vs)
+
+    return tiles.repartition("bucket", "tile").sortWithinPartitions("bucket", "tile").mapInArrow(compare, "u long, v long")
+
+
+def similar_texts(docs: DataFrame, words: int, least: float, radius: int, lanes: int, bands: int = 20, rows: int = 5, tile: int = TILE, tile_shingles: int = TILE_SHINGLES) -> DataFrame:
     """(doc_id, t, best_id, best_t) of every row: its text's key, and the row that stays of its group.
 
     Groups are joined by links whose texts have a verified similarity of ``least`` or more.
-    Fingerprints propose them: keys are sized for a pair at the radius itself.  Few keys give
-    trees that join the large groups; then all pairs between groups are verified.  The row
-    that stays has the least doc_id (null last), then the least text key.
+    Texts with the same set of shingles are one node.  Nodes meet in buckets: ``bands`` keys
+    of ``rows`` least hashes each, a number that does not depend on the table; a pair of
+    similarity s shares a bucket with a chance of 1 - (1 - s^rows)^bands.  Buckets with the
+    same members count once.  Within a bucket, tiles of fingerprints are compared exactly
+    and what is within the radius is verified on the sets of shingles, in the tile itself:
+    links leave it, pairs never do.
+
+    A bucket of more than a tile is dealt into tiles, each with some nodes of the whole bucket
+    as pivots, which join up a family of near copies.  Nodes outside of the bucket's largest
+    group after that are compared with all of its tiles, so that no pair is left out; this
+    costs their number times the bucket's.  The row that stays has the least doc_id (null
+    last), then the least text key.
     """
     scratch = Scratch(docs.sparkSession, "similar")
     lane = [f"f{k}" for k in range(lanes)]
-    prints = scratch.put(shingle_sets(docs, words, lanes), "prints")
+    prints = scratch.put(shingle_sets(docs, words, lanes, bands, rows), "prints")
     best = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "t"))
-    nodes = scratch.put(prints.groupBy("shingles").agg(*[F.min(c).alias(c) for c in (*lane, "size")], F.min("t").alias("node"), best.alias("best")), "nodes")
-    plain = nodes.select(F.col("node").alias("doc_id"), *lane, "size")
-    keys = sampled_keys(64 * lanes, 1 - radius / (64 * lanes), nodes.count(), bucket=1024)
-    sure = verified(docs, links(plain.drop("size"), radius, keys[:first_keys], scratch, tile, direct=True), words, least, scratch)
-    joined = connected_components(sure, scratch).withColumnRenamed("node", "doc_id")
-    grouped = scratch.put(plain.join(joined, "doc_id", "left").withColumn("group", F.coalesce("component", "doc_id")).drop("component"), "grouped")
-    rest = verified(docs, links(grouped, radius, keys, scratch, tile, least=least), words, least, scratch)
-    found = connected_components(sure.unionByName(rest), scratch)
+    firsts = prints.groupBy("shingles").agg(best.alias("best"), F.min("t").alias("node"), F.min("size").alias("size"), *[F.min(c).alias(c) for c in lane], F.min("keys").alias("keys"))
+    nodes = scratch.put(firsts, "nodes")
+    keyed = nodes.filter("size > 0").select("node", "size", F.explode("keys").alias("bucket"))
+    # buckets with the same members are one
+    marks = [F.bit_xor(F.xxhash64("node", F.lit(k))).alias(f"m{k}") for k in (1, 2)]
+    buckets = keyed.groupBy("bucket").agg(F.count("*").alias("n"), F.sum("size").alias("weight"), *marks).filter("n > 1")
+    buckets = scratch.put(buckets.groupBy("n", "weight", "m1", "m2").agg(F.min("bucket").alias("bucket")).select("bucket", "n", F.ceil(F.greatest(F.col("n") / tile, F.col("weight") / tile_shingles)).cast("int").alias("tiles")), "buckets")
+    members = scratch.put(keyed.join(buckets, "bucket").select("bucket", "node", "size", "n", "tiles"), "members")
+    met = members.select("node").distinct().join(nodes, "node")
+    own = scratch.put(sets_of(docs, met.select("best.doc_id", "best.t", "node"), words), "sets")
+    full = scratch.put(own.join(nodes.select("node", *lane), "node"), "full")
+    hot = not buckets.filter("tiles > 1").isEmpty()
+    salt = F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int")
+    first = members.withColumn("tile", salt)
+    if hot:
+        pivot = (F.col("tiles") > 1) & (F.pmod(F.xxhash64("node", F.lit(3)), F.col("n")) < PIVOTS)
+        pivots = members.filter(pivot).withColumn("mine", salt).withColumn("tile", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).filter("tile <> mine").drop("mine")
+        first = first.unionByName(pivots)
+    dealt = first.join(full, "node").select("bucket", "tile", F.lit(0).alias("side"), "node", F.col("node").alias("group"), *lane, "own")
+    sure = scratch.put(verified_links(dealt, lane, radius, least), "links")
+    if hot:
+        sure = scratch.put(sure.unionByName(_rest_links(members.filter("tiles > 1"), full, connected_components(sure, scratch), lane, radius, least, tile, tile_shingles, scratch)), "all-links")
+    found = connected_components(sure, scratch)
     labels = scratch.put(nodes.join(found, "node", "left").select("shingles", "best", F.coalesce("component", "node").alias("component")), "labels")
     top = labels.groupBy("component").agg(F.min("best").alias("top"))
     labels = labels.join(top, "component").select("shingles", F.col("top.doc_id").alias("best_id"), F.col("top.t").alias("best_t"))
-    return scratch.put(prints.select("doc_id", "t", "shingles").join(labels, "shingles").select("doc_id", "t", "best_id", "best_t"), "rows")
+    out = scratch.put(prints.select("doc_id", "t", "shingles").join(labels, "shingles").select("doc_id", "t", "best_id", "best_t"), "rows")
+    scratch.drop_all(but=out)
+    return out
+
+
+def _rest_links(hot: DataFrame, full: DataFrame, found: DataFrame, lane: list[str], radius: int, least: float, tile: int, tile_shingles: int, scratch: Scratch) -> DataFrame:
+    """Links of a large bucket's nodes outside of its largest group with all of its nodes."""
+    grouped = scratch.put(hot.join(found, "node", "left").select("bucket", "node", "size", "tiles", F.coalesce("component", "node").alias("group")), "grouped")
+    sizes = grouped.groupBy("bucket", "group").agg(F.count("*").alias("rows"), F.sum("size").alias("weight"))
+    most = sizes.groupBy("bucket").agg(F.max(F.struct("rows", "weight", "group")).alias("most"), F.sum("rows").alias("rows"), F.sum("weight").alias("weight"))
+    left = [(F.col(c) - F.col(f"most.{c}")).alias(c) for c in ("rows", "weight")]
+    main = most.select("bucket", F.col("most.group").alias("main"), *left).filter(F.col("rows") > 0)
+    main = scratch.put(main.select("bucket", "main", F.ceil(F.greatest(F.col("rows") / tile, F.col("weight") / tile_shingles)).cast("int").alias("strips")), "main")
+    of = grouped.join(main, "bucket")
+    salt = F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int")
+    strip = F.pmod(F.xxhash64("node", F.lit(5)), F.col("strips")).cast("int")
+    rest = of.filter("group <> main").withColumn("strip", strip).withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).withColumn("side", F.lit(1))
+    every = of.withColumn("salt", salt).withColumn("strip", F.explode(F.sequence(F.lit(0), F.col("strips") - 1))).withColumn("side", F.lit(2))
+    cells = rest.unionByName(every).withColumn("tile", F.col("strip") * F.col("tiles") + F.col("salt"))
+    return verified_links(cells.join(full, "node").select("bucket", "tile", "side", "node", "group", *lane, "own"), lane, radius, least)
