@@ -19,9 +19,10 @@ from trifold.llm import bpe, decontam, packing, quality, secrets, simhash
 #: Documents whose quality score is less are rejected.
 QUALITY = 0.3
 #: Near copies: an exact similarity (Jaccard) of the sets of five-word shingles of ``SIMILAR`` or more.
-#: Candidates differ in at most RADIUS of 256 bits.  Similarity s of sets of equal size means a share
-#: arccos(2s / (1 + s)) / pi of differing bits: 38.8 +- 5.7 bits at s = 0.8, so 58 bits propose 99.9 %
-#: of pairs at that similarity; a pair 58 bits apart meets in a bucket with 99.9 % at any table size.
+#: SimHash candidates differ in at most RADIUS of 256 bits: similarity s of sets of equal size means a
+#: share arccos(2s / (1 + s)) / pi of differing bits, 38.8 +- 5.7 bits at s = 0.8, so 58 bits propose
+#: 99.9 % of pairs at that similarity.  They meet in buckets of 20 bands of 5 least hashes: 99.96 % at
+#: s = 0.8, whatever the size of the table.
 SIMILAR, RADIUS, LANES, WORDS = 0.8, 58, 4, 5
 
 

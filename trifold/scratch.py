@@ -56,3 +56,9 @@ class Scratch:
         path, _ = self.paths.pop(id(df), (None, None))
         if path:
             delete(self.spark, path)
+
+    def drop_all(self, but: DataFrame | None = None) -> None:
+        """Every table of this call but one, when all results that read them are written."""
+        for path, back in list(self.paths.values()):
+            if back is not but:
+                self.drop(back)
