@@ -1,4 +1,5 @@
 import hashlib
+import random
 import re
 import zlib
 
@@ -201,7 +202,68 @@ def test_wrapper_matches_its_pages(spark, sf):
         w = None
         for p in pages:
             w = wrappers.stream(p) if w is None else wrappers.align(w, wrappers.stream(p))
-        pattern = re.compile(wrappers.as_regex(w))
+        pattern, matcher = re.compile(wrappers.as_regex(w)), wrappers.Matcher(w)
         for p in pages:
-            tokens = [n if k == "open" else "/" + n if k == "close" else "#" for k, n, _, _ in wrappers.blocks(p)]
-            assert pattern.fullmatch("".join(t + " " for t in tokens))
+            tokens, texts = wrappers.tokens_of(p)
+            assert pattern.fullmatch("".join(t + " " for t in tokens)) and len(matcher.match(tokens)) == len(texts)
+
+
+def test_alignment_keeps_both_sides(spark):
+    rng = random.Random(5)
+    pieces = [["p", "#", "/p"], ["ul", *["li", "#", "/li"] * 2, "/ul"], ["h2", "#", "/h2"], ["div", "p", "#", "/p", "/div"], ["#"], ["table", "/table"]]
+    before, wrappers.CELLS = wrappers.CELLS, 40
+    for _ in range(150):
+        streams = [[t for _ in range(rng.randint(0, 7)) for t in rng.choice(pieces)] for _ in range(5)]
+        w = wrappers.fold(streams[0])
+        for s in streams[1:]:
+            w = wrappers.align(w, wrappers.fold(s))
+        m = wrappers.Matcher(w)
+        for s in streams:
+            assert m.match(s) is not None and len(m.match(s)) == s.count("#")
+            assert m.match([t for t, _ in wrappers.sample(wrappers.fold(s))[0]]) is not None
+        wrappers.CELLS = before if rng.random() < 0.5 else 40
+    wrappers.CELLS = before
+
+
+def _site(k, extra=""):
+    """A page and its main text: a template of fixed texts, varied ones, optional and repeated groups."""
+    rng = random.Random(k)
+    prose = lambda n: " ".join(rng.choice(["alpha", "beta", "gamma", "delta", "omega", "kappa"]) + str(rng.randint(0, 99)) for _ in range(n))
+    title, intro, paragraphs = prose(5), prose(30), [prose(40) for _ in range(rng.randint(1, 4))]
+    work, share = prose(30), prose(30)
+    quote = prose(12) if k % 3 == 0 else ""
+    body = f"<h2>{title}</h2><div class='intro'>{intro}</div>" + "".join(f"<p>{p}</p>" for p in paragraphs) + (f"<blockquote>{quote}</blockquote>" if quote else "")
+    body += f"<div class='related-work'><p>{work}</p></div><div class='share'><p>{share}</p></div><div class='rights'>All rights reserved by us and by nobody else</div>"
+    html = f"<body><div class='top'><a href=x>Home</a> <a href=y>News</a></div><div class='content'>{body}</div><div class='x'><a href=z>Link {k}</a></div>{extra}</body>"
+    return html, "\n\n".join([title, intro, *paragraphs, *([quote] if quote else []), work, share])
+
+
+def test_pages_against_their_known_text_and_a_broken_alignment(spark, monkeypatch):
+    pages = [(k, "http://a.example/", *_site(k)) for k in range(24)]
+    df = spark.createDataFrame([r[:3] for r in pages] + [pages[0][:3]], "page_id long, url string, html string")  # one row repeated
+    got = [(r["page_id"], r["text"]) for r in wrappers.extract(df).collect()]
+    assert sorted(got) == sorted([(k, text) for k, _, _, text in pages] + [(0, pages[0][3])])
+    # the same by hand, without Spark: the wrapper of all pages decides, and without alignment it cannot
+    streams = [wrappers.stream(r[2]) for r in pages]
+    assert len(wrappers.merged(streams)) == 1
+    monkeypatch.setattr(wrappers, "align", lambda a, b: [])
+    broken = wrappers.merged(streams)
+    matched = [wrappers.Matcher(w).match(wrappers.tokens_of(r[2])[0]) is not None for w in broken for r in pages]
+    assert not all(any(matched[k :: len(pages)]) for k in range(len(pages)))
+    alone = wrappers.Model(None).text(pages[1][2])
+    assert "All rights reserved" in alone and "All rights reserved" not in dict(got)[1]
+
+
+def test_many_layouts_and_very_long_pages(spark):
+    import time
+
+    rng = random.Random(9)
+    kinds = ["p", "h3", "blockquote", "pre", "section", "div"]
+    odd = lambda n: "".join("<{0} class='c{1}'>text {2}</{0}>".format(rng.choice(kinds), rng.choice("abcdefgh"), rng.randint(0, 10**6)) for _ in range(n))
+    a, b = (wrappers.stream("<body>" + odd(1_200) + "</body>") for _ in range(2))
+    began = time.time()
+    w = wrappers.align(a, b)
+    assert time.time() - began < 20 and all(isinstance(x, str | list) for x in w)
+    rows = [(k, "http://many.example/", "<body>" + odd(rng.randint(1, 30)) + "</body>") for k in range(150)] + [(999, "http://many.example/", "<body>" + odd(20_000) + "</body>")]
+    got = {r["page_id"]: r for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert len(got) == 151 and got[999]["text"].count("text ") == 20_000 and all(r["text"] for r in got.values())
