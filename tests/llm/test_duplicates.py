@@ -223,3 +223,29 @@ def test_decontamination_odd_rows(spark, odd, nothing, sf):
     assert [r["doc_id"] for r in decontam.overlaps(odd, long).collect()] == [6]
     assert decontam.overlaps(nothing, items).count() == 0 and decontam.overlaps(odd, items.limit(0)).count() == 0
     assert decontam.clean(odd, items).count() == 10
+
+
+def test_neighbours_of_one_hot_id(spark):
+    """A doc_id that fills several ranges, and many null ids: still one row each, in one cycle."""
+    rows = [(5, f"hot text {k} " * 3) for k in range(200)] + [(k, f"other {k} " * 4) for k in range(10)] + [(None, f"none {k}") for k in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(6)
+    got = order_minhash.neighbour_likeness(docs).collect()
+    assert len(got) == len(rows)
+    by = {}
+    for d, t in rows:
+        by.setdefault(d, []).append(t)
+    # each document of an id in the middle is followed by one of its own id but for the last one
+    prints = {order_minhash.to_text(order_minhash.sketch(t)): (d, t) for d, t in rows}
+    edited = {}
+    for _, a in rows:
+        for _, b in rows:
+            edited.setdefault(hashlib.sha256(order_minhash.edited(a, b).encode()).hexdigest(), set()).add((a, b))
+    inside = sum(r["doc_id"] == 5 and any(b in by[5] for a, b in edited[r["edited_sha256"]] if a == prints[r["fingerprint"]][1]) for r in got)
+    assert inside >= 199
+
+
+def test_many_proposals_of_one_text(spark, monkeypatch):
+    monkeypatch.setattr(decontam, "PROPOSALS", 7)
+    docs = spark.createDataFrame([(1, "again " * 90), (2, "nothing of it")], "doc_id long, text string")
+    items = spark.createDataFrame([(1, "again " * 20), (2, "again " * 9), (3, "not here at all")], "item_id long, text string")
+    assert {(r["doc_id"], r["item_id"], r["equal"], r["doc_at"]) for r in decontam.overlaps(docs, items).collect()} == {(1, 1, 15, 0), (1, 2, 9, 0)}

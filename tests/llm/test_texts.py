@@ -267,3 +267,35 @@ def test_many_layouts_and_very_long_pages(spark):
     rows = [(k, "http://many.example/", "<body>" + odd(rng.randint(1, 30)) + "</body>") for k in range(150)] + [(999, "http://many.example/", "<body>" + odd(20_000) + "</body>")]
     got = {r["page_id"]: r for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert len(got) == 151 and got[999]["text"].count("text ") == 20_000 and all(r["text"] for r in got.values())
+
+
+def test_ledger_rows_that_repeat_count_once(spark, tmp_path):
+    ledger = f"file://{tmp_path}/ledger"
+    docs = spark.createDataFrame([(1, "token=abcdef")], "doc_id long, text string")
+    secrets.scan(docs, ledger).count()
+    spark.read.parquet(ledger).write.mode("append").parquet(ledger)
+    assert secrets.scan(docs, ledger).count() == 1
+
+
+def test_many_secrets_in_one_text(spark):
+    """Longer than several chunks of the walk, for places and for masking."""
+    text = " ".join(f"x{'é' * (k % 3)} " + format(k, "032x") for k in range(2_000)) + " token=token=abcdefgh end"
+    docs = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    r = secrets.findings(docs).collect()[0]
+    assert r["n_hex"] == 2_000 and r["base_sha256"] == hashlib.sha256(",".join(f"{k}:{a}:{b}" for k, a, b in plain_spans(text)).encode()).hexdigest()
+    out = docs.select(secrets.redacted(F.col("text"), secrets.scan_texts(F.col("text"))).alias("t")).first()["t"]
+    plain, last = [], 0
+    for _, a, b in plain_spans(text):
+        if a >= last and (a > last or last == 0):
+            plain.append(text[last:a] + "[SECRET]")
+        last = max(last, b)
+    assert out == "".join(plain) + text[last:]
+
+
+def test_one_label_with_many_rows_is_bounded(spark):
+    docs = spark.createDataFrame([(1, f"some text {k}") for k in range(300)], "doc_id long, text string")
+    seen = []
+    before, quality.fit_rules = quality.fit_rules, lambda x, y: seen.append(len(x)) or before(x, y)
+    quality.fit(docs, spark.createDataFrame([(1, 1)], "doc_id long, quality int"), F.lit(True), fit_rows=40)
+    quality.fit_rules = before
+    assert seen == [40]

@@ -186,3 +186,14 @@ def test_counts_odd_rows(spark, odd, nothing, unigram):
     got = token_counts.token_counts(odd, token_counts.vocabulary_path()).collect()
     assert len(got) == 10 and all(r["n_tokens"] == 0 for r in got if r["doc_id"] in (1, 2))
     assert token_counts.token_counts(nothing, token_counts.vocabulary_path()).count() == 0
+
+
+def test_long_words_keep_few_places(unigram, monkeypatch):
+    pieces, library_count = unigram
+    random.seed(4)
+    words = ["".join(random.choices(["a", "th", "ing", "é", "日本", "😀", "9", "_", "tion"], k=random.randint(1, 60))) for _ in range(300)]
+    own = token_counts.Counter(pieces)
+    plain = [own.word(token_counts.MARK + w) for w in words]
+    monkeypatch.setattr(token_counts, "LONG", 0)
+    assert [token_counts.Counter(pieces).word(token_counts.MARK + w) for w in words] == plain
+    assert own.text("x" * 50_000)[1] == library_count("x" * 50_000)

@@ -18,7 +18,7 @@ else both sides are shuffled.
 Defined results: null and empty texts, and items without words, have no hit; items of up to
 four words must occur whole; repeated rows and ties each give their rows (ties in a pair: most equal words,
 then the longest window, then the first place); empty tables give no rows; a null doc_id
-stays in the result as null.
+stays in the result as null; very long texts leave only the words around each proposal.
 """
 
 from __future__ import annotations
@@ -34,6 +34,8 @@ MASKS = ("11101011", "1101100011")
 MORE_MASKS = (("1101000000111", 15, None), ("11011", 5, 14), ("1111", 4, 14), ("111", 3, 5), ("11", 2, 2), ("1", 1, 1))
 WINDOW = 15
 SHARE = 0.8
+#: Proposals of a text that one row holds.
+PROPOSALS = 1_024
 #: Seeds of the benchmark that may be broadcast (16 bytes each and their item).
 BROADCAST_SEEDS = 1_000_000
 
@@ -73,24 +75,33 @@ def _hashed(df: DataFrame, key: Column, name: str, text: str) -> DataFrame:
 def best_window(equal: Column, length: Column, window: int) -> Column:
     """struct<equal, size, at>: the window with most equal places, the first of them."""
     size = F.least(length, F.lit(window))
-    # running sums, then differences: linear in the item's length
-    sums = F.aggregate(equal, F.array(F.lit(0)), lambda acc, e: F.array_append(acc, F.element_at(acc, -1) + e))
-    each = F.transform(F.sequence(F.lit(0), length - size), lambda k: F.struct((F.get(sums, k + size) - F.get(sums, k)).alias("equal"), size.alias("size"), (-k).alias("minus_at")))
+    # linear in the item's length: the window is a constant
+    count = lambda k: F.aggregate(F.slice(equal, k + 1, size), F.lit(0), lambda n, e: n + e)
+    each = F.transform(F.sequence(F.lit(0), length - size), lambda k: F.struct(count(k).alias("equal"), size.alias("size"), (-k).alias("minus_at")))
     return F.array_max(each)
 
 
 def proposals(docs: DataFrame, items: DataFrame, scratch: Scratch) -> DataFrame:
-    """(rid, at_item: array of (item_id, diagonal)) of texts with any hit; rid addresses the text."""
+    """(rid, at_item: array of (item_id, diagonal, length)) of texts with any hit; rid addresses the text.
+
+    An array holds at most ``PROPOSALS`` or so; texts with more have several rows.  Where both
+    sides are shuffled, a seed that many texts share is a skewed key, which Spark splits.
+    """
     hashed = _hashed(items, F.col("item_id"), "item_id", "text")
     masks = masks_for({r["n"] for r in hashed.select(F.least("n", F.lit(WINDOW)).alias("n")).distinct().collect()})
-    item_seeds = hashed.select("item_id", F.explode(seeds(F.col("h"), F.col("n"), masks, items=True)).alias("s")).select("item_id", F.col("s.at").alias("item_at"), F.col("s.seed").alias("seed"))
+    item_seeds = hashed.select("item_id", "n", F.explode(seeds(F.col("h"), F.col("n"), masks, items=True)).alias("s")).select("item_id", F.col("n").alias("length"), F.col("s.at").alias("item_at"), F.col("s.seed").alias("seed"))
     item_seeds = scratch.put(item_seeds, "item-seeds")
     if item_seeds.count() <= BROADCAST_SEEDS:
         item_seeds = F.broadcast(item_seeds)
     rid = F.xxhash64(F.coalesce("text", F.lit("")))
     text_seeds = _hashed(docs, rid, "rid", "text").select("rid", F.explode(seeds(F.col("h"), F.col("n"), masks)).alias("s")).select("rid", F.col("s.at").alias("at"), F.col("s.seed").alias("seed"))
-    hits = text_seeds.join(item_seeds, "seed").select("rid", "item_id", (F.col("at") - F.col("item_at")).alias("diagonal")).distinct()
-    return scratch.put(hits.groupBy("rid").agg(F.collect_list(F.struct("item_id", "diagonal")).alias("at_item")), "proposals")
+    hits = text_seeds.join(item_seeds, "seed").select("rid", "item_id", (F.col("at") - F.col("item_at")).alias("diagonal"), "length").distinct()
+    hits = scratch.put(hits, "hits").withColumn("part", F.lit(0))
+    many = hits.groupBy("rid").agg(F.count("*").alias("n")).filter(F.col("n") > PROPOSALS)
+    if not many.isEmpty():
+        dealt = F.pmod(F.xxhash64("item_id", "diagonal"), F.ceil(F.col("n") / PROPOSALS)).cast("int")
+        hits = hits.join(many, "rid", "left").withColumn("part", F.coalesce(dealt, F.lit(0)))
+    return scratch.put(hits.groupBy("rid", "part").agg(F.collect_list(F.struct("item_id", "diagonal", "length")).alias("at_item")).drop("part"), "proposals")
 
 
 def overlaps(docs: DataFrame, items: DataFrame) -> DataFrame:
@@ -102,7 +113,6 @@ def overlaps(docs: DataFrame, items: DataFrame) -> DataFrame:
     with_hits = own.withColumn("rid", F.xxhash64(F.coalesce("text", F.lit("")))).join(proposed, "rid")
     item_words = _hashed(bench, F.col("item_id"), "item_id", "text").select("item_id", F.col("h").alias("ih"), F.col("n").alias("length"))
     lengths = scratch.put(item_words, "items")
-    longest = lengths.agg(F.coalesce(F.max("length"), F.lit(0)).alias("m")).first()["m"]
     cut = with_hits.select("doc_id", word_hashes(F.col("text")).alias("h"), "at_item")
     # the words around each diagonal leave the row, not the whole text
     near = cut.select(
@@ -113,11 +123,11 @@ def overlaps(docs: DataFrame, items: DataFrame) -> DataFrame:
                 lambda p: F.struct(
                     p["item_id"].alias("item_id"),
                     p["diagonal"].alias("diagonal"),
-                    F.slice(F.col("h"), F.greatest(p["diagonal"], F.lit(0)) + 1, F.lit(longest)).alias("dh"),
+                    F.slice(F.col("h"), F.greatest(p["diagonal"], F.lit(0)) + 1, p["length"]).alias("dh"),
                 ),
             )
         ).alias("p"),
-    ).select("doc_id", "p.*")
+    ).select("doc_id", "p.item_id", "p.diagonal", "p.dh")
     aligned = near.join(lengths, "item_id").withColumn(
         "equal_at", F.transform(F.sequence(F.lit(0), F.col("length") - 1), lambda k: F.when(F.get(F.col("dh"), F.col("diagonal") - F.greatest("diagonal", F.lit(0)) + k) == F.get(F.col("ih"), k), 1).otherwise(0))
     )

@@ -21,8 +21,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..scratch import Scratch
-
 K = 8
 SIZE = 2
 TUPLES = 24
@@ -121,25 +119,33 @@ def neighbour_likeness(docs: DataFrame) -> DataFrame:
 
     Texts are shuffled once, to ranges of doc_id.  The first document of each range also
     goes to the range above as a guest, to be the last one's next; so ranges are processed
-    as sorted streams that hold two texts.  Ties of doc_id go by text, null ids last.
+    as sorted streams that hold two texts.  Ties of doc_id go by a hash of the text, the
+    larger first, then by the text; null ids are last.  A doc_id (or null) that holds more
+    rows than a range should is split over ranges by that hash.
     """
     spark = docs.sparkSession
-    scratch = Scratch(spark, "order-minhash")
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    null_id = F.lit(-(1 << 63)).cast("long")
+    mark = F.xxhash64("text").bitwiseAND(F.lit((1 << 32) - 1).cast("long"))
     keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    ids = keyed.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("d"))
-    bounds = sorted(set(ids.select(F.percentile_approx("d", [k / parts for k in range(1, parts)] or [0.5], F.lit(10_000)).alias("b")).first()["b"] or []))
-    edges = F.array(*[F.lit(b).cast("long") for b in bounds]) if bounds else F.array().cast("array<long>")
-    # the number of bounds below: rows go by the largest ids first
-    place = F.lit(len(bounds)) - F.size(F.filter(edges, lambda e: e < F.coalesce("doc_id", F.lit(-(1 << 63)))))
-    dealt = keyed.withColumn("part", place.cast("int"))
-    del scratch
-    # the largest id of each range (a row a range); ranges without rows are passed over
-    tops = ids.withColumnRenamed("d", "doc_id").withColumn("part", place.cast("int")).groupBy("part").agg(F.max("doc_id").alias("top"))
-    tops = sorted(((r["part"], r["top"]) for r in tops.collect()))
-    guest_of = {tops[(n + 1) % len(tops)]: tops[n][0] for n in range(len(tops))} if tops else {}
-    hosts = F.coalesce(*[F.when((F.col("part") == p) & (F.coalesce("doc_id", F.lit(-(1 << 63))) == top), F.lit(host)) for (p, top), host in guest_of.items()], F.lit(-1)) if guest_of else F.lit(-1)
-    rows = dealt.withColumn("at", F.explode(F.filter(F.array(F.struct(F.col("part").alias("part"), F.lit(0).alias("guest")), F.struct(hosts.cast("int").alias("part"), F.lit(1).alias("guest"))), lambda s: s["part"] >= 0))).select("doc_id", "text", "at.part", "at.guest")
+    keyed = keyed.select("doc_id", "text", F.coalesce("doc_id", null_id).alias("d"), mark.alias("mark"))
+    bounds = sorted(docs.select(F.coalesce(F.col("doc_id").cast("long"), null_id).alias("d")).select(F.percentile_approx("d", [k / parts for k in range(1, parts)] or [0.5], F.lit(max(10_000, 4 * parts))).alias("b")).first()["b"] or [])
+    longs = lambda values: F.array(*[F.lit(x).cast("long") for x in values]) if values else F.array().cast("array<long>")
+    # the number of bounds below; a bound that stands several times splits its doc_id; rows go by the largest ids first
+    below = F.size(F.filter(longs(bounds), lambda e: e < F.col("d")))
+    twice = [b for b in sorted(set(bounds)) if bounds.count(b) > 1]
+    share = F.coalesce(*[F.when(F.col("d") == b, F.shiftright(F.col("mark") * bounds.count(b), 32)) for b in twice], F.lit(0)) if twice else F.lit(0)
+    dealt = keyed.withColumn("part", (F.lit(len(bounds)) - below - share).cast("int"))
+    # the first row of each range (a row a range); ranges without rows are passed over
+    tops = sorted((r["part"], r["top"]["d"], r["top"]["mark"]) for r in dealt.groupBy("part").agg(F.max(F.struct("d", "mark")).alias("top")).collect())
+    at = [[0, 0, -1] for _ in range(len(bounds) + 1)]
+    for n, (p, _, _) in enumerate(tops):
+        q, d, m = tops[(n + 1) % len(tops)]
+        at[q] = [d, m, p]
+    first = [F.element_at(longs([x[k] for x in at]), F.col("part") + 1) for k in range(3)]
+    host = F.when((F.col("d") == first[0]) & (F.col("mark") == first[1]), first[2]).otherwise(-1).cast("int")
+    places = F.array(F.struct(F.col("part").alias("part"), F.lit(0).alias("guest")), F.struct(host.alias("part"), F.lit(1).alias("guest")))
+    rows = dealt.withColumn("at", F.explode(F.filter(places, lambda s: s["part"] >= 0))).select("doc_id", "mark", "text", "at.part", "at.guest")
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: tuple | None = None  # (part, doc_id, text, sketch) without its next so far
@@ -174,5 +180,5 @@ def neighbour_likeness(docs: DataFrame) -> DataFrame:
         if held is not None:
             raise RuntimeError("a range has no guest")
 
-    dealt = rows.repartition(parts, "part").sortWithinPartitions("part", "guest", F.col("doc_id").desc_nulls_last(), "text")
+    dealt = rows.repartition(parts, "part").sortWithinPartitions("part", "guest", F.col("doc_id").desc_nulls_last(), F.col("mark").desc(), "text").drop("mark")
     return dealt.mapInArrow(walk, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")

@@ -211,7 +211,9 @@ def fit(docs: DataFrame, labels: DataFrame, usable: Column, fit_rows: int = FIT_
     """``usable``: which label rows may be learned from (an expression over doc_id)."""
     known = labels.filter(usable).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("y")).filter("doc_id IS NOT NULL AND y IN (0, 1)")
     few = known.orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(fit_rows)  # at most fit_rows small rows
-    rows = with_statistics(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id"), ["doc_id", "y"]).toPandas()
+    rows = with_statistics(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(few), "doc_id"), ["doc_id", "y"])
+    # a doc_id may have any number of rows: their statistics are bounded too
+    rows = rows.orderBy(F.xxhash64("doc_id"), *rows.columns).limit(fit_rows).toPandas()
     rows = rows.sort_values(list(rows.columns), ignore_index=True)
     return fit_rules(rows[[f"__stat_{n}" for n in NAMES]].to_numpy(dtype=np.float64), rows["y"].to_numpy(dtype=np.float64))
 

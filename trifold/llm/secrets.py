@@ -7,11 +7,12 @@ rules' version, reads that text once, appends its findings, and joins them back
 row that holds the blob.  A new version of the rules scans every blob anew, new copies of
 known texts scan nothing.
 
-Native throughout: places come from the lengths of the matches of a pattern and of the
+Scans that run at once may append a blob twice; a reader takes one row of each.  Native throughout: places come from the lengths of the matches of a pattern and of the
 gaps between them, in code points.
 
 Defined results: null is empty; empty texts have no finding; rows that repeat each get a row
-of their own; rows with a null doc_id are scanned like others; an empty table gives no rows.
+of their own; rows with a null doc_id are scanned like others; an empty table gives no rows; very long texts take
+time linear in their matches; spans that start together are ordered by the list of rules.
 """
 
 from __future__ import annotations
@@ -25,6 +26,8 @@ from pyspark.sql import functions as F
 
 from ..scratch import new_path
 
+#: Steps of a walk over an array that grows.
+CHUNK = 256
 SPAN = "array<struct<kind:string,start:long,end:long>>"
 
 
@@ -62,23 +65,49 @@ def rules_version(rules: tuple[Rule, ...] = RULES) -> str:
     return hashlib.sha256(repr(rules).encode()).hexdigest()[:16]
 
 
+def let(value: Column, of) -> Column:
+    """``of(value)`` with the value worked out once."""
+    return F.element_at(F.transform(F.array(value), of), 1)
+
+
+def by_chunks(items: Column, zero: Column, total, each) -> Column:
+    """Arrays of ``each(chunk, carried)`` for chunks of ``items`` one after the other, joined up.
+
+    ``total(carried, chunk)`` carries a number on.  Arrays only grow within a chunk, so the
+    time is linear in the items (but for a small square of the number of chunks).
+    """
+
+    def walk(own: Column) -> Column:
+        chunk = lambda c: F.slice(own, c * CHUNK + 1, F.lit(CHUNK))
+        start = F.struct(zero.alias("at"), F.array().cast("array<bigint>").alias("out"))
+        step = lambda s, c: F.struct(total(s["at"], chunk(c)).alias("at"), F.array_append(s["out"], s["at"]).alias("out"))
+        carried = F.aggregate(F.sequence(F.lit(0), F.floor((F.size(own) - 1) / CHUNK).cast("int")), start, step, lambda s: s["out"])
+        return F.flatten(F.transform(carried, lambda at, c: each(chunk(c), at)))
+
+    return let(items, walk)
+
+
 def spans(text: Column, rule: Rule) -> Column:
     """All spans of one rule, left to right, as an array of (kind, start, end)."""
     pattern = F.lit(rule.pattern)
     matches = F.regexp_extract_all(text, pattern, F.lit(0))
     kept = F.transform(F.regexp_extract_all(text, pattern, F.lit(rule.group)), lambda x: F.char_length(x) >= rule.least)
-    steps = F.arrays_zip(F.split(text, rule.pattern, -1).alias("gap"), matches.alias("match"), kept.alias("kept"))
-    nothing = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast(SPAN).alias("out"))
+    lengths = F.transform(F.split(text, rule.pattern, -1), lambda x: F.char_length(x).cast("long"))
+    steps = F.arrays_zip(lengths.alias("gap"), F.transform(matches, lambda x: F.char_length(x).cast("long")).alias("match"), kept.alias("kept"))
+    length = lambda x: x["gap"] + F.coalesce(x["match"], F.lit(0).cast("long"))
+
+    def found(chunk: Column, at: Column) -> Column:
+        def step(state: Column, x: Column) -> Column:
+            start = state["at"] + x["gap"]
+            end = state["at"] + length(x)
+            span = F.struct(F.lit(rule.kind).alias("kind"), start.alias("start"), end.alias("end"))
+            return F.struct(end.alias("at"), F.when(x["kept"], F.array_append(state["out"], span)).otherwise(state["out"]).alias("out"))
 
-    def step(state: Column, x: Column) -> Column:
-        start = state["at"] + F.char_length(x["gap"])
-        end = start + F.coalesce(F.char_length(x["match"]), F.lit(0))
-        span = F.struct(F.lit(rule.kind).alias("kind"), start.alias("start"), end.alias("end"))
-        return F.struct(end.alias("at"), F.when(x["kept"], F.array_append(state["out"], span)).otherwise(state["out"]).alias("out"))
+        return F.aggregate(chunk, F.struct(at.alias("at"), F.array().cast(SPAN).alias("out")), step, lambda s: s["out"])
 
-    found = F.aggregate(steps, nothing, step, lambda s: s["out"])
+    total = lambda at, chunk: F.aggregate(chunk, at, lambda n, x: n + length(x))
     some = (F.contains(text, F.lit(rule.sign)) & F.rlike(text, pattern)) if rule.sign else F.rlike(text, pattern)
-    return F.when(some, found).otherwise(F.array().cast(SPAN))
+    return F.when(some, by_chunks(steps, F.lit(0).cast("long"), total, found)).otherwise(F.array().cast(SPAN))
 
 
 def ordered(found: Column, rules: tuple[Rule, ...]) -> Column:
@@ -111,7 +140,7 @@ def scan(docs: DataFrame, ledger: str, rules: tuple[Rule, ...] = RULES, text: st
     fresh = addressed.join(unseen.withColumnRenamed("blob", "b"), (F.col("blob") == F.col("b")) & F.col("doc_id").eqNullSafe(F.col("of")))
     found = fresh.select("blob", F.lit(version).alias("rules"), scan_texts(F.col("body"), rules).alias("spans")).dropDuplicates(["blob"])
     found.write.mode("append").parquet(ledger)
-    hits = read_ledger(spark, ledger).filter((F.col("rules") == version) & (F.size("spans") > 0)).select(F.col("blob").alias("__blob"), F.col("spans").alias(out))
+    hits = read_ledger(spark, ledger).filter((F.col("rules") == version) & (F.size("spans") > 0)).select(F.col("blob").alias("__blob"), F.col("spans").alias(out)).dropDuplicates(["__blob"])
     paths = docs.drop(out, "__blob").withColumn("__blob", F.unhex(F.sha2(body.cast("binary"), 256)))
     return paths.join(hits, "__blob", "left").drop("__blob").withColumn(out, F.coalesce(out, F.array().cast(SPAN)))
 
@@ -134,12 +163,19 @@ def findings(docs: DataFrame, ledger: str | None = None) -> DataFrame:
 
 def redacted(text: Column, found: Column, mark: str = "[SECRET]") -> Column:
     """The text with every span replaced; spans that overlap are replaced together."""
-    start = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out"))
 
-    def step(state: Column, s: Column) -> Column:
-        gap = F.substring(text, (state["at"] + 1).cast("int"), (s["start"] - state["at"]).cast("int"))
-        apart = (s["start"] >= state["at"]) & ((s["start"] > state["at"]) | (state["at"] == 0))
-        return F.struct(F.greatest(state["at"], s["end"]).alias("at"), F.when(apart, F.concat(state["out"], gap, F.lit(mark))).otherwise(state["out"]).alias("out"))
+    def pieces(chunk: Column, at: Column) -> Column:
+        """What stands before each span that overlaps none before it; ``at``: where the last span ended."""
+
+        def step(state: Column, s: Column) -> Column:
+            gap = F.substring(text, (state["at"] + 1).cast("int"), (s["start"] - state["at"]).cast("int"))
+            apart = (s["start"] >= state["at"]) & ((s["start"] > state["at"]) | (state["at"] == 0))
+            return F.struct(F.greatest(state["at"], s["end"]).alias("at"), F.when(apart, F.array_append(state["out"], F.concat(gap, F.lit(mark)))).otherwise(state["out"]).alias("out"))
+
+        return F.aggregate(chunk, F.struct(at.alias("at"), F.array().cast("array<string>").alias("out")), step, lambda s: s["out"])
 
-    done = F.aggregate(found, start, step, lambda s: F.concat(s["out"], F.substring(text, (s["at"] + 1).cast("int"), F.char_length(text))))
+    last = lambda at, chunk: F.aggregate(chunk, at, lambda n, s: F.greatest(n, s["end"]))
+    zero = F.lit(0).cast("long")
+    end = F.substring(text, (last(zero, found) + 1).cast("int"), F.char_length(text))
+    done = F.concat(F.array_join(by_chunks(found, zero, last, pieces), ""), end)
     return F.when(F.size(found) > 0, done).otherwise(text)

@@ -11,8 +11,12 @@ Words are independent: the pieces are split before the mark that stands for a sp
 The scores of the vocabulary are whole numbers, so sums are exact in any order, and each
 worker remembers the counts of the words it has seen (a bounded number).
 
+Words of more than ``LONG`` characters keep only as many places as the longest piece has, so
+that a very long text without spaces takes memory of about its own size.
+
 Defined results: null and empty texts have 0 tokens and score 0; everything else follows
-from the text alone.
+from the text alone, so repeated rows get equal rows and ties equal counts; a null doc_id
+stays null; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,6 +31,8 @@ from pyspark.sql import functions as F
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
 MEMORY = 300_000
+#: Longest word whose places are all kept.
+LONG = 10_000
 VOCABULARY = "piece_bpe_32k.model"
 
 
@@ -54,12 +60,15 @@ class Counter:
             self.machine.add_word(piece, (len(piece), score))
         self.machine.make_automaton()
         self.unknown = min((s for _, s in pieces), default=0.0) - UNKNOWN_PENALTY
+        self.longest = max((len(p) for p, _ in pieces[1:]), default=1)
         self.single = {p for p, _ in pieces[1:] if len(p) == 1}
         self.seen: dict[str, tuple[float, int]] = {}
 
     def word(self, word: str) -> tuple[float, int]:
         """Best score and piece count of one marked word."""
         n = len(word)
+        if n > LONG:
+            return self._long(word)
         least = float("-inf")
         best, count, unknown = [least] * (n + 1), [0] * (n + 1), [False] * (n + 1)
         best[0] = 0.0
@@ -77,6 +86,28 @@ class Counter:
             best[end + 1], count[end + 1], unknown[end + 1] = top, number, un
         return best[n], count[n]
 
+    def _long(self, word: str) -> tuple[float, int]:
+        """As ``word``, with the last places only."""
+        least, ring = float("-inf"), self.longest + 1
+        best, count, unknown = [least] * ring, [0] * ring, False
+        best[0] = 0.0
+        matches = self.machine.iter(word)
+        following = next(matches, None)
+        for end, character in enumerate(word):
+            top, number, un = least, 0, False
+            while following is not None and following[0] == end:
+                length, score = following[1]
+                at = (end + 1 - length) % ring
+                if best[at] + score > top:
+                    top, number, un = best[at] + score, count[at] + 1, False
+                following = next(matches, None)
+            at = end % ring
+            if character not in self.single and best[at] + self.unknown > top:
+                top, number, un = best[at] + self.unknown, count[at] + (not unknown), True
+            at = (end + 1) % ring
+            best[at], count[at], unknown = top, number, un
+        return best[len(word) % ring], count[len(word) % ring]
+
     def text(self, text: str | None) -> tuple[float, int]:
         if not text:
             return 0.0, 0
@@ -90,7 +121,9 @@ class Counter:
             score, total = got
         for w in words:
             got = seen.get(w)
-            if got is None:
+            if got is None and len(w) > LONG:
+                got = self.word(MARK + w) if MARK not in w else self._marked(w)  # not remembered
+            elif got is None:
                 got = self.word(MARK + w) if MARK not in w else self._marked(w)
                 if len(seen) >= MEMORY:
                     seen.clear()
