@@ -254,3 +254,121 @@ def test_synonyms_in_blocks(spark):
     want = {tuple(r) for r in discovery.synonyms(f, asked, 4, 3, digits=9).collect()}
     got = [tuple(r) for r in discovery.synonyms(f, f.filter("idx % 3 = 0").select("idx"), 4, 3, digits=9, block=6).collect()]
     assert len(got) == 80 and set(got) == want
+
+
+def test_stored_grid_serves_all_modes_and_stays_where_it_is(spark, worked):
+    from trifold.operators.mttkrp import drop_blocks, store_blocks
+
+    x, factors = worked
+    blocks = store_blocks(x, 2, "trifold_test_blocks")
+    for mode in (1, 2, 3):
+        plan = mttkrp(x, mode, factors, 2, "grid", blocks=blocks)
+        assert {r["idx"]: list(r["f"]) for r in plan.collect()} == {n: row for n, row in enumerate(PRODUCTS[mode])}
+        # factor rows and partial sums are exchanged, the stored cells are not
+        text = measure.plan_text(plan)
+        scan = text[text.index("FileScan parquet spark_catalog.default.trifold_test_blocks") :]
+        above = text[: text.index("FileScan parquet spark_catalog.default.trifold_test_blocks")].splitlines()[-4:]
+        assert "Bucketed: true" in scan.split("\n")[0] and not any("Exchange" in line for line in above)
+    drop_blocks("trifold_test_blocks", spark)
+
+
+def test_planner_offers_the_grid_for_large_tensors(spark, sf, monkeypatch):
+    assert planner.blocks_for(1000) == 1 and planner.blocks_for(3 * 10**12) ** 3 >= 3 * 10**12 * planner.CELL_BYTES // planner.BLOCK_BYTES
+    x = Scratch(spark, "test").put(tensors.trade_nnm(spark, sf), "x")
+    start = seed_factors(x, 3)
+    want = als.cp_als(x, 3, sweeps=1, init=start, strategy="chained")
+    monkeypatch.setattr(planner, "BLOCK_BYTES", 20_000)
+    monkeypatch.setattr(als, "BROADCAST_BYTES", 0)
+    about = planner.profile(x)
+    plans, stored = als._plans(x, about, start, 3, "auto")
+    assert {p for p, _ in plans.values()} == {"grid"} and stored.side == planner.blocks_for(about.nnz) > 1
+    got = als.cp_als(x, 3, sweeps=1, init=start)
+    assert np.allclose(got.fits, want.fits, atol=1e-9) and np.allclose(got.weights, want.weights)
+
+
+def test_a_sweep_scans_the_tensor_once_a_mode(spark, sf):
+    """Jobs of two sweeps less those of one: a write and a small aggregate a mode."""
+    x = Scratch(spark, "test").put(tensors.trade_nnm(spark, sf), "x")
+    start = {m: Scratch(spark, "test").put(f, "f") for m, f in seed_factors(x, 3).items()}
+    jobs = []
+    for sweeps in (1, 2):
+        spark.sparkContext.setJobGroup(f"sweeps{sweeps}", "")
+        als.cp_als(x, 3, sweeps=sweeps, init=start)
+        jobs.append(len(spark.sparkContext.statusTracker().getJobIdsForGroup(f"sweeps{sweeps}")))
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert jobs[1] - jobs[0] <= 21, jobs  # broadcasts of factors and adaptive stages are jobs of their own
+
+
+def test_rank_ten_on_words_follows_the_local_oracle(spark, sf):
+    x = Scratch(spark, "test").put(linear.threshold(tensors.text_triples(spark, sf)[0], 3), "x")
+    start = seed_factors(x, 10)
+    local = LocalTensor.collect(x)
+    dense = [dense_factor(start[m], local.dims[m - 1], 10) for m in (1, 2, 3)]
+    got = als.cp_als(x, 10, sweeps=2, init=start)
+    _, weights, fits = cp_als_local(local, dense, 2)
+    assert np.allclose(got.fits, fits, atol=1e-7) and np.allclose(got.weights, weights, rtol=1e-5)
+
+
+def test_fiber_starts_follow_a_plain_version(spark, sf):
+    x = Scratch(spark, "test").put(tensors.planted_blocks(spark, sf), "x")
+    cells = {(r["i"], r["j"], r["k"]): r["v"] for r in x.collect()}
+    found = als.fiber_factors(x, 6)
+    left, want = dict(cells), {2: [], 3: []}
+    for _ in range(5):
+        i, j, k = min(left, key=lambda c: (-abs(left[c]), c))
+        js = {c[1]: v for c, v in left.items() if (c[0], c[2]) == (i, k)}
+        ks = {c[2]: v for c, v in left.items() if (c[0], c[1]) == (i, j)}
+        want[2].append(js)
+        want[3].append(ks)
+        left = {c: v for c, v in left.items() if not (c[1] in js and c[2] in ks)}
+    assert not left  # the sixth column is hashed
+    for mode in (2, 3):
+        got = dense_factor(found[mode], 25, 6)
+        for r in range(5):
+            assert {n: v for n, v in enumerate(got[:, r]) if v} == want[mode][r]
+        assert (got[:, 5] > 0).all()
+
+
+def test_samples_keep_every_stratum(spark):
+    x = spark.range(30_000).selectExpr("id % 3000 AS i", "id % 7 AS j", "id AS k", "1.0D AS v")
+    own = surrounding.sample(x, 0.5, by="i")
+    assert own.select("i").distinct().count() > 2_900 and 14_000 < own.count() < 16_000
+    some = surrounding.sample(x, 0.0, by="j", fractions={3: 1.0})
+    assert some.select("j").distinct().collect()[0][0] == 3 and some.count() == x.filter("j = 3").count()
+    with pytest.raises(IntermediateExplosion):
+        surrounding.unordered_pairs(spark.range(100).selectExpr("id AS idx", "array(1.0D) AS f"), max_rows=1000)
+
+
+def test_trend_over_several_stretches(spark):
+    f = spark.createDataFrame([(k, [float(k * k), 1.0]) for k in range(0, 60) if k % 10 != 3], FACTOR)
+    whole = {(r["r"], r["idx"]): r["change"] for r in discovery.trend(f).collect()}
+    assert {(r["r"], r["idx"]): r["change"] for r in discovery.trend(f, stretch=7).collect()} == whole
+    assert whole[0, 4] == 16.0 - 4.0 and whole[0, 0] is None
+
+
+def test_a_bucketed_copy_needs_no_exchange_of_the_tensor(spark, worked):
+    x, _ = worked
+    io.save_bucketed(x, "trifold_test_bucketed", "i", 4)
+    own = spark.table("trifold_test_bucketed")
+    assert measure.count_exchanges(own.groupBy("i").count()) == 0
+    spark.sql("DROP TABLE trifold_test_bucketed")
+
+
+def test_local_toolbox_runs_out_of_its_budget(spark, sf):
+    from trifold import workloads
+
+    x = Scratch(spark, "test").put(tensors.trade_nnm(spark, sf), "x")
+    rows = {n: (o, t) for n, o, t, _ in workloads.strategies_compared(x, 3, ["toolbox", "naive", "chained"], budget=1 << 30)}
+    assert {o for o, _ in rows.values()} == {"ran"} and len({t for _, t in rows.values()}) == 1
+    rows = {n: o for n, o, _, _ in workloads.strategies_compared(x, 3, ["toolbox", "naive", "chained"], budget=1000, max_rows=10)}
+    assert rows == {"toolbox": "refused", "naive": "refused", "chained": "ran"}
+
+
+def test_merged_dictionaries_and_inverses_by_group(spark):
+    from trifold.functions import udfs
+
+    a, b = (spark.createDataFrame([(n, w) for n, w in enumerate(ws)], "id long, label string") for ws in (["a", "c"], ["b", "c"]))
+    assert {r["label"]: r["id"] for r in tensors.merge_dictionaries(a, b).collect()} == {"a": 0, "b": 1, "c": 2}
+    cells = spark.createDataFrame([("g", 0, 0, 2.0), ("g", 1, 1, 4.0), ("h", 0, 0, 5.0)], "name string, p int, q int, g double")
+    got = {(r["name"], r["p"], r["q"]): r["g"] for r in udfs.pinv_by_group(cells, "name", 2).collect()}
+    assert got["g", 0, 0] == pytest.approx(0.5) and got["g", 1, 1] == pytest.approx(0.25) and got["h", 0, 0] == pytest.approx(0.2)

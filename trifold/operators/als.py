@@ -13,10 +13,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.planner import Profile, blocks_for, choose_for, profile
 from ..schema import COO, FACTOR, MODES, canonical, narrow, touched
 from ..scratch import Scratch
 from .linear import reconstruct
-from .mttkrp import mttkrp
+from .mttkrp import BROADCAST_BYTES, UNROLLED, Blocks, mttkrp, store_blocks
 from .small import gram, pinv_psd, rows_times_small
 
 
@@ -57,21 +58,32 @@ def hashed_factor(indices: DataFrame, mode: int, rank: int, seed: int = 0) -> Da
 def fiber_factors(x: DataFrame, rank: int, seed: int = 0) -> dict[int, DataFrame]:
     """Columns from the two fibers through the largest entry left; then their cells are masked.
 
-    Needs few dense ones of random starts; where masking uses up the support, hashed columns follow.
+    The tensor stays as it is: picked fibers are small relations, and cells whose two indices
+    lie on the same picked fibers are passed over in the next scan.  Needs few dense ones of random starts; where masking uses up the support, hashed columns follow.
     """
-    scratch = Scratch(x.sparkSession, "fiber-init")
-    left, columns = x, {2: [], 3: []}
-    for _ in range(rank):
-        top = left.orderBy(F.abs("v").desc(), *MODES).limit(1).collect()
-        if not top:
+    spark = x.sparkSession
+    scratch = Scratch(spark, "fiber-init")
+    columns: dict[int, list[DataFrame]] = {2: [], 3: []}
+    masks: dict[int, DataFrame | None] = {2: None, 3: None}  # (idx, n) of each picked fiber: rows of fibers, not of the tensor
+    for n in range(rank):
+        left = x
+        if n:
+            for mode in (2, 3):
+                of = masks[mode].groupBy("idx").agg(F.collect_set("n").alias(f"n{mode}"))
+                left = left.join(of.withColumnRenamed("idx", MODES[mode - 1]), MODES[mode - 1], "left")
+            left = left.filter(~F.coalesce(F.arrays_overlap("n2", "n3"), F.lit(False)))
+        # one scan for the largest entry, first in order among equals, and one for its two fibers
+        key = F.struct(F.abs("v").alias("a"), *[(-F.col(m)).alias(m) for m in MODES])
+        top = left.agg(F.max(key).alias("t")).first()["t"]
+        if top is None:
             break
-        i, j, k = top[0]["i"], top[0]["j"], top[0]["k"]
-        of_j = scratch.put(left.filter((F.col("i") == i) & (F.col("k") == k)).select(F.col("j").alias("idx"), F.col("v").alias("x")), "j")
-        of_k = scratch.put(left.filter((F.col("i") == i) & (F.col("j") == j)).select(F.col("k").alias("idx"), F.col("v").alias("x")), "k")
-        columns[2].append(of_j)
-        columns[3].append(of_k)
-        masked = left.join(of_j.select(F.col("idx").alias("j"), F.lit(1).alias("mj")), "j", "left").join(of_k.select(F.col("idx").alias("k"), F.lit(1).alias("mk")), "k", "left")
-        left = scratch.put(masked.filter("mj IS NULL OR mk IS NULL").select(*MODES, "v"), "left")
+        i, j, k = (-top[m] for m in MODES)
+        both = scratch.put(left.filter((F.col("i") == i) & ((F.col("k") == k) | (F.col("j") == j))).select("j", "k", "v"), "fibers")
+        for mode, own, fixed, value in ((2, "j", "k", k), (3, "k", "j", j)):
+            one = both.filter(F.col(fixed) == value).select(F.col(own).alias("idx"), F.col("v").alias("x"))
+            columns[mode].append(one)
+            mask = one.select("idx", F.lit(n).alias("n"))
+            masks[mode] = mask if masks[mode] is None else masks[mode].unionByName(mask)
     out = {1: hashed_factor(touched(x, 1), 1, rank, seed)}
     for mode in (2, 3):
         base = touched(x, mode)
@@ -135,6 +147,21 @@ def _shrink(f: DataFrame, rank: int, l1: float, nonneg: bool) -> DataFrame:
     return f.select("idx", F.array(*out).alias("f"))
 
 
+def _plans(x: DataFrame, about: Profile, factors: dict[int, DataFrame], rank: int, strategy: str) -> tuple[dict[int, tuple], Blocks | None]:
+    """By mode the strategy and the rows of the two factors it reads, and stored blocks if any mode uses them."""
+    if strategy not in ("auto", "grid"):
+        return {m: (strategy, None) for m in (1, 2, 3)}, None
+    side = blocks_for(about.nnz)
+    if strategy == "grid":
+        return {m: ("grid", None) for m in (1, 2, 3)}, store_blocks(x, max(2, side))
+    rows = {m: f.count() for m, f in factors.items()}
+    plans = {}
+    for mode in (1, 2, 3):
+        s = about.sizes(mode, rows)
+        plans[mode] = ("arrays" if rank > UNROLLED else choose_for(s, rank, BROADCAST_BYTES, side**3), (s.rows_b, s.rows_c))
+    return plans, store_blocks(x, side) if any(p == "grid" for p, _ in plans.values()) else None
+
+
 def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None, init: str | dict[int, DataFrame] = "hash", strategy: str = "auto", seed: int = 0, l1: float = 0.0, nonneg: bool = False, normalise: bool = True, scratch: Scratch | None = None) -> CpModel:
     """Rank-R decomposition.  ``tol`` unset: a fixed number of sweeps; else stop when the fit gains less.
 
@@ -147,7 +174,16 @@ def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None,
     factors = dict(init) if isinstance(init, dict) else init_factors(x, rank, init, seed)
     factors = {m: scratch.put(f, f"init{m}") for m, f in factors.items()}
     grams = {m: gram(f, rank, "auto") for m, f in factors.items()}
-    norm_x = x.agg(F.coalesce(F.sum(F.col("v") * F.col("v")), F.lit(0.0))).first()[0]
+    # the tensor is scanned once for all choices; its indices and so the rows of factors stay the same
+    about = profile(x)
+    norm_x = about.squares
+    plans, stored = _plans(x, about, factors, rank, strategy)
+
+    def product(mode: int) -> DataFrame:
+        chosen, rows = plans[mode]
+        options = {"rows": rows} if chosen == "broadcast" and rows else {}
+        return mttkrp(x, mode, factors, rank, chosen, blocks=stored, **options)
+
     model = CpModel(factors, np.ones(rank), rank)
     plain = not l1 and not nonneg
     held = dict(factors)  # the tables that the factors read
@@ -158,7 +194,7 @@ def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None,
             others = [m for m in (1, 2, 3) if m != mode]
             square = grams[others[0]] * grams[others[1]]
             # one write and one small aggregate a mode: norms are on the diagonal of the Gram matrix
-            raw = scratch.put(_shrink(rows_times_small(mttkrp(x, mode, factors, rank, strategy), pinv_psd(square)), rank, 0.0, nonneg), f"raw{mode}")
+            raw = scratch.put(_shrink(rows_times_small(product(mode), pinv_psd(square)), rank, 0.0, nonneg), f"raw{mode}")
             g = gram(raw, rank, "auto")
             norms = np.sqrt(np.maximum(np.diag(g), 0.0)) if normalise else np.ones(rank)
             scale = np.divide(1.0, norms, out=np.zeros(rank), where=norms > 0)
@@ -168,7 +204,7 @@ def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None,
                 table, inner, g = raw, np.diag(square @ g) * scale, g * np.outer(scale, scale)
             else:
                 if mode == 3:
-                    last = mttkrp(x, mode, factors, rank, strategy)
+                    last = product(mode)
                 table = new = scratch.put(_shrink(new, rank, l1, nonneg), f"factor{mode}")
                 g = gram(new, rank, "auto")
                 if mode == 3:
@@ -240,8 +276,13 @@ def truncated_svd(m: DataFrame, rank: int, sweeps: int = 15, seed: int = 0) -> t
         joined = m.join(f.select(F.col("idx").alias(inner), "f"), inner)
         return narrow(joined.groupBy(F.col(to).alias("idx")).agg(*[F.sum(F.col("v") * F.get("f", r)).alias(f"f{r}") for r in range(rank)]), rank)
 
+    held: list[DataFrame] = []
+
     def orthonormal(f: DataFrame) -> DataFrame:
         own = scratch.put(f, "raw")
+        if len(held) > 1:
+            scratch.drop(held.pop(0))  # the new table was made from the one after it
+        held.append(own)
         values, vectors = np.linalg.eigh(gram(own, rank, "auto"))
         keep = values > 1e-14 * max(values.max(), 1e-300)
         return rows_times_small(own, vectors * np.where(keep, 1 / np.sqrt(np.where(keep, values, 1)), 0.0))

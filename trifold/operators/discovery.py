@@ -112,10 +112,18 @@ def assign_clusters(f: DataFrame) -> DataFrame:
     return f.select("idx", (F.array_position(F.transform("f", lambda e: F.abs(e)), largest) - 1).cast("int").alias("r"))
 
 
-def trend(f: DataFrame) -> DataFrame:
-    """(r, idx, x, change): each component along an ordered mode, with the change since the index before."""
-    order = Window.partitionBy("r").orderBy("idx")
-    return long_rows(f).select("r", "idx", "x", (F.col("x") - F.lag("x").over(order)).alias("change"))
+def trend(f: DataFrame, stretch: int = 100_000) -> DataFrame:
+    """(r, idx, x, change): each component along an ordered mode, with the change since the index before.
+
+    The mode is cut into stretches of so many indices; only the last row of each stretch is
+    carried to the next one, so no task holds a whole component.
+    """
+    rows = long_rows(f).withColumn("part", F.floor(F.col("idx") / stretch))
+    last = rows.groupBy("r", "part").agg(F.max_by("x", "idx").alias("x"))
+    carried = last.withColumn("before", F.lag("x").over(Window.partitionBy("r").orderBy("part"))).select("r", "part", "before")
+    order = Window.partitionBy("r", "part").orderBy("idx")
+    own = rows.withColumn("own", F.lag("x").over(order)).join(carried, ["r", "part"])
+    return own.select("r", "idx", "x", (F.col("x") - F.coalesce("own", "before")).alias("change"))
 
 
 def anomalies(x: DataFrame, factors: dict[int, DataFrame], weights: list[float], k: int) -> DataFrame:

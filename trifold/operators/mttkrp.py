@@ -7,7 +7,9 @@ neighbours have factor rows; sums differ only in order.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -15,8 +17,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..errors import guard_rows
-from ..plans.planner import choose
-from ..schema import canonical, from_long, narrow
+from ..plans.planner import blocks_for, choose_for, sizes
+from ..schema import MODES, canonical, from_long, narrow
 from ..scratch import Scratch
 
 #: Rows of the product of two factors that the naive method may build.
@@ -25,6 +27,8 @@ NAIVE_ROWS = 20_000_000
 BROADCAST_BYTES = 256 << 20
 #: Above this rank the unrolled sums give way to array expressions.
 UNROLLED = 32
+#: Most buckets of a stored grid; more blocks share buckets.
+MOST_BUCKETS = 10_000
 
 
 def _factor(f: DataFrame, key: str, name: str) -> DataFrame:
@@ -39,11 +43,14 @@ def _rows(grouped: DataFrame, rank: int) -> DataFrame:
     return narrow(grouped.withColumnRenamed("i", "idx"), rank)
 
 
-def chained(x: DataFrame, b: DataFrame, c: DataFrame, rank: int, smaller_first: bool = True) -> DataFrame:
-    """X joined with C on k, the result with B on j, then summed: three passes over m rows, nothing larger."""
-    del smaller_first
-    scaled = x.join(_factor(c, "k", "c"), "k").select("i", "j", F.transform("c", lambda e: e * F.col("v")).alias("n"))
-    both = scaled.join(_factor(b, "j", "b"), "j")
+def chained(x: DataFrame, b: DataFrame, c: DataFrame, rank: int, hint: str = "") -> DataFrame:
+    """X joined with C on k, the result with B on j, then summed: three passes over m rows, nothing larger.
+
+    ``hint``: the join method asked of Spark, such as ``merge`` or ``shuffle_hash``; unset, it decides.
+    """
+    asked = lambda f: f.hint(hint) if hint else f
+    scaled = x.join(asked(_factor(c, "k", "c")), "k").select("i", "j", F.transform("c", lambda e: e * F.col("v")).alias("n"))
+    both = scaled.join(asked(_factor(b, "j", "b")), "j")
     return _rows(both.groupBy("i").agg(*_sums(rank, lambda r: F.get("n", r) * F.get("b", r))), rank)
 
 
@@ -51,13 +58,19 @@ def factor_bytes(rows: int, rank: int) -> int:
     return rows * (8 * rank + 40)
 
 
-def broadcast(x: DataFrame, b: DataFrame, c: DataFrame, rank: int, limit: int = BROADCAST_BYTES) -> DataFrame:
-    """Both factors go to every task; only partial sums are shuffled.  A factor beyond the limit is joined instead."""
-    sides = []
-    for f, key, name in ((c, "k", "c"), (b, "j", "b")):
-        own = _factor(f, key, name)
-        sides.append(F.broadcast(own) if factor_bytes(f.count(), rank) <= limit else own)
-    both = x.join(sides[0], "k").join(sides[1], "j")
+def broadcast(x: DataFrame, b: DataFrame, c: DataFrame, rank: int, limit: int = BROADCAST_BYTES, rows: tuple[int, int] | None = None) -> DataFrame:
+    """Both factors go to every task; only partial sums are shuffled.
+
+    ``rows`` of B and C, where they are known.  Factors that together exceed the limit are not
+    broadcast; the smaller one still is, if it fits by itself.
+    """
+    sizes_ = dict(zip("bc", rows or (b.count(), c.count()), strict=True))
+    sides, left = {"b": _factor(b, "j", "b"), "c": _factor(c, "k", "c")}, limit
+    for name in sorted(sides, key=lambda n: sizes_[n]):
+        if factor_bytes(sizes_[name], rank) <= left:
+            left -= factor_bytes(sizes_[name], rank)
+            sides[name] = F.broadcast(sides[name])
+    both = x.join(sides["c"], "k").join(sides["b"], "j")
     return _rows(both.groupBy("i").agg(*_sums(rank, lambda r: F.col("v") * F.get("b", r) * F.get("c", r))), rank)
 
 
@@ -106,58 +119,88 @@ def naive(x: DataFrame, b: DataFrame, c: DataFrame, rank: int, max_rows: int = N
     return _rows(x.join(product, ["j", "k"]).groupBy("i").agg(*_sums(rank, lambda r: F.col("v") * F.get("p", r))), rank)
 
 
-def grid(x: DataFrame, b: DataFrame, c: DataFrame, rank: int, parts: tuple[int, int, int] = (2, 2, 2)) -> DataFrame:
-    """The tensor lies in p1 x p2 x p3 blocks; only factor rows move to them, and partial rows out.
+# ---- the grid: the tensor lies still in blocks, factor rows are routed to them
 
-    Blocks of many tensors are made once (``blocked``) and stored; ids are spread by a hash, so a
-    hot slice is shared by p2 * p3 blocks.
+
+@dataclass(frozen=True)
+class Blocks:
+    """A tensor dealt to side x side x side blocks by hashes of its indices.
+
+    ``cells`` is (block, i, j, k, v).  Stored by ``store_blocks``, it is bucketed by block, so
+    that products move factor rows only; it serves all three modes.
     """
-    p1, p2, p3 = parts
-    cells = blocked(x, parts)
-    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
-    rows_b = b.select("idx", "f", F.lit(0).alias("side"), _part("idx", p2).alias("q")).withColumn("p", every(p1)).withColumn("s", every(p3))
-    rows_c = c.select("idx", "f", F.lit(1).alias("side"), _part("idx", p3).alias("s")).withColumn("p", every(p1)).withColumn("q", every(p2))
-    block = ((F.col("p") * p2 + F.col("q")) * p3 + F.col("s")).cast("int").alias("block")
-    routed = rows_b.select(block, "side", "idx", "f").unionByName(rows_c.select(block, "side", "idx", "f"))
+
+    cells: DataFrame
+    side: int
+
+
+def _part(column: str, n: int) -> Column:
+    return F.pmod(F.xxhash64(F.col(column)), F.lit(n)).cast("int")
+
+
+def blocked(x: DataFrame, side: int) -> DataFrame:
+    block = (_part("i", side) * side + _part("j", side)) * side + _part("k", side)
+    return x.select(block.cast("int").alias("block"), *MODES, "v")
+
+
+def store_blocks(x: DataFrame, side: int | None = None, name: str | None = None) -> Blocks:
+    """Writes the blocks once, bucketed by block (one bucket a block up to ``MOST_BUCKETS``)."""
+    spark = x.sparkSession
+    side = side or blocks_for(x.count())
+    name = name or f"trifold_blocks_{uuid.uuid4().hex}"
+    buckets = min(side**3, MOST_BUCKETS)
+    dealt = blocked(x, side).repartition(buckets, "block")
+    dealt.write.mode("overwrite").format("parquet").bucketBy(buckets, "block").sortBy("block").saveAsTable(name)
+    return Blocks(spark.table(name), side)
+
+
+def drop_blocks(name: str, spark) -> None:
+    spark.sql(f"DROP TABLE IF EXISTS {name}")
+
+
+def grid(blocks: Blocks, mode: int, factors: dict[int, DataFrame], rank: int) -> DataFrame:
+    """One product over blocks: each factor row goes to the side^2 blocks that may need it, partial rows come out.
+
+    Ids are spread by a hash, so a hot slice is shared by side^2 blocks.
+    """
+    side = blocks.side
+    others = [m for m in (1, 2, 3) if m != mode]
+    routed = None
+    for number, m in enumerate(others):
+        axes = [F.explode(F.sequence(F.lit(0), F.lit(side - 1))) if n != m else _part("idx", side) for n in (1, 2, 3)]
+        rows = factors[m].select("idx", "f", F.lit(number).alias("factor"))
+        for axis, place in zip("pqs", axes, strict=True):
+            rows = rows.withColumn(axis, place)
+        rows = rows.select(((F.col("p") * side + F.col("q")) * side + F.col("s")).cast("int").alias("block"), "factor", "idx", "f")
+        routed = rows if routed is None else routed.unionByName(rows)
+    target, columns = MODES[mode - 1], [MODES[m - 1] for m in others]
 
     def kernel(key: tuple, own: pa.Table, rows: pa.Table) -> pa.Table:
         del key
         out_schema = pa.schema([("idx", pa.int64()), *[(f"f{r}", pa.float64()) for r in range(rank)]])
         if not own.num_rows or not rows.num_rows:
             return out_schema.empty_table()
-        side = rows["side"].to_numpy()
-        ids = rows["idx"].to_numpy()
+        factor, ids = rows["factor"].to_numpy(), rows["idx"].to_numpy()
         f = rows["f"].combine_chunks().flatten().to_numpy().reshape(-1, rank)
-        values = own["v"].to_numpy()
-        keep = np.ones(len(values), dtype=bool)
-        terms = values[:, None]
-        for number, column in ((0, "j"), (1, "k")):
-            mine = np.flatnonzero(side == number)
+        keep = np.ones(own.num_rows, dtype=bool)
+        terms = own["v"].to_numpy()[:, None]
+        for number, column in enumerate(columns):
+            mine = np.flatnonzero(factor == number)
             order = mine[np.argsort(ids[mine], kind="stable")]
-            at = np.searchsorted(ids[order], own[column].to_numpy())
-            at = np.minimum(at, max(len(order) - 1, 0))
-            hit = ids[order][at] == own[column].to_numpy() if len(order) else np.zeros(len(values), dtype=bool)
+            wanted = own[column].to_numpy()
+            at = np.minimum(np.searchsorted(ids[order], wanted), max(len(order) - 1, 0))
+            hit = ids[order][at] == wanted if len(order) else np.zeros(len(wanted), dtype=bool)
             keep &= hit
-            terms = terms * (f[order][at] if len(order) else np.zeros((len(values), rank)))
-        target, place = np.unique(own["i"].to_numpy()[keep], return_inverse=True)
-        sums = np.zeros((len(target), rank))
-        np.add.at(sums, place, terms[keep])
-        return pa.Table.from_arrays([pa.array(target, pa.int64()), *[pa.array(np.ascontiguousarray(s)) for s in sums.T]], schema=out_schema)
+            terms = terms * (f[order][at] if len(order) else np.zeros((len(wanted), rank)))
+        indices, place = np.unique(own[target].to_numpy()[keep], return_inverse=True)
+        sums = np.stack([np.bincount(place, weights=t, minlength=len(indices)) for t in terms[keep].T]) if len(indices) else np.zeros((rank, 0))
+        return pa.Table.from_arrays([pa.array(indices, pa.int64()), *[pa.array(x, pa.float64()) for x in sums]], schema=out_schema)
 
     schema = "idx bigint, " + ", ".join(f"f{r} double" for r in range(rank))
-    partial = cells.groupBy("block").cogroup(routed.groupBy("block")).applyInArrow(kernel, schema)
+    partial = blocks.cells.groupBy("block").cogroup(routed.groupBy("block")).applyInArrow(kernel, schema)
     return narrow(partial.groupBy("idx").agg(*[F.sum(f"f{r}").alias(f"f{r}") for r in range(rank)]), rank)
 
 
-def _part(column: str, n: int) -> Column:
-    return F.pmod(F.xxhash64(F.col(column)), F.lit(n)).cast("int")
-
-
-def blocked(x: DataFrame, parts: tuple[int, int, int]) -> DataFrame:
-    p1, p2, p3 = parts
-    return x.select(((_part("i", p1) * p2 + _part("j", p2)) * p3 + _part("k", p3)).cast("int").alias("block"), "i", "j", "k", "v")
-
-
 def arrays(x: DataFrame, b: DataFrame, c: DataFrame, rank: int) -> DataFrame:
     """The chained form for large ranks: products stay arrays and are summed in Arrow batches."""
     scaled = x.join(_factor(c, "k", "c"), "k").join(_factor(b, "j", "b"), "j").select("i", F.zip_with("b", "c", lambda p, q: p * q * F.col("v")).alias("n"))
@@ -178,12 +221,20 @@ def arrays(x: DataFrame, b: DataFrame, c: DataFrame, rank: int) -> DataFrame:
 STRATEGIES = {"chained": chained, "broadcast": broadcast, "fiber": fiber, "decoupled": decoupled, "per_column": per_column, "naive": naive, "grid": grid, "arrays": arrays}
 
 
-def mttkrp(x: DataFrame, mode: int, factors: dict[int, DataFrame], rank: int, strategy: str = "auto", **options) -> DataFrame:
-    """The product for one mode; ``factors`` by mode (that of the target mode is not read)."""
+def mttkrp(x: DataFrame, mode: int, factors: dict[int, DataFrame], rank: int, strategy: str = "auto", blocks: Blocks | None = None, **options) -> DataFrame:
+    """The product for one mode; ``factors`` by mode (that of the target mode is not read).
+
+    ``auto`` takes the grid only where ``blocks`` are stored; ``grid`` without them deals them for this call.
+    """
     own, first, second = canonical(x, mode)
     b, c = factors[first], factors[second]
     if strategy == "auto":
-        strategy = "arrays" if rank > UNROLLED else choose(own, b, c, rank, BROADCAST_BYTES)
+        strategy = "arrays" if rank > UNROLLED else choose_for(sizes(own, b, c), rank, BROADCAST_BYTES, blocks.side**3 if blocks else 0)
+    if strategy == "grid":
+        if blocks is None:
+            side = options.get("side") or max(2, blocks_for(x.count()))
+            blocks = Blocks(blocked(x, side), side)
+        return grid(blocks, mode, factors, rank)
     return STRATEGIES[strategy](own, b, c, rank, **options)
 
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..errors import guard_rows
 from ..schema import MODES
 
 
@@ -88,17 +89,31 @@ def weighted(x: DataFrame, how: str) -> DataFrame:
     raise ValueError(how)
 
 
-def sample(x: DataFrame, fraction: float, seed: int = 1, by: str | None = None) -> DataFrame:
-    if by is None:
-        return x.sample(fraction=fraction, seed=seed)
-    keys = {r[0]: fraction for r in x.select(by).distinct().limit(1000).collect()}
-    return x.sampleBy(by, keys, seed)
+def cell_hash(seed: int = 1) -> F.Column:
+    """A number from 0 to 9999 that follows from the cell and the seed alone."""
+    prime = 2147483647
+    mixed = (F.col("i") % prime * 48271 + F.col("j") % prime * 69621 + F.col("k") % prime * 16807 + seed * 7919) % prime
+    return mixed * 48271 % prime % 10_000
 
 
-def unordered_pairs(f: DataFrame) -> DataFrame:
-    """(a, b, dot) for a < b, of a factor of a few rows."""
+def sample(x: DataFrame, fraction: float, seed: int = 1, by: str | None = None, fractions: dict | None = None) -> DataFrame:
+    """Cells whose hash is below the fraction: the same ones on every run and partitioning.
+
+    ``by`` with ``fractions``: another fraction in the named strata; all other strata, however
+    many, have ``fraction``.
+    """
+    share = F.lit(fraction)
+    for value, own in (fractions or {}).items():
+        share = F.when(F.col(by) == value, F.lit(own)).otherwise(share)
+    return x.filter(cell_hash(seed) < share * 10_000)
+
+
+def unordered_pairs(f: DataFrame, max_rows: int = 20_000_000) -> DataFrame:
+    """(a, b, dot) for a < b, of a factor of a few rows; refuses above a row budget."""
     from ..functions.vectors import dot
 
+    n = f.count()
+    guard_rows("all pairs of a factor's rows", n * (n - 1) // 2, max_rows)
     other = f.select(F.col("idx").alias("b"), F.col("f").alias("g"))
     return f.select(F.col("idx").alias("a"), "f").join(other, F.col("a") < F.col("b")).select("a", "b", dot(F.col("f"), F.col("g")).alias("dot"))
 

@@ -4,17 +4,19 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads
 from .functions.vectors import cosine, dot, hour_index, weight_map, words
 from .operators import als, discovery, linear, small, surrounding
-from .operators.mttkrp import mttkrp, mttkrp_n
+from .operators.mttkrp import mttkrp, mttkrp_n, store_blocks
 from .plans import costs
 from .schema import MODES, long_rows, permute_modes, seed_entry, seed_factor, seed_factors, touched, wide
 from .scratch import Scratch
 from .sources import tensors
+from .sources.io import read_stream_events
 from .streaming import events as streams
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -252,6 +254,23 @@ def _product(tensor: str, mode: int, strategy: str, rank: int = R, **options) ->
 for _s in ("naive", "decoupled", "per_column", "chained", "broadcast", "fiber", "grid", "arrays", "auto"):
     query(f"mttkrp_{_s}_m1_trade", product_sql(T_NNM, 1, R))(_product("trade_nnm", 1, _s))
     query(f"mttkrp_{_s}_m1_sales", product_sql(T_PSM, 1, R))(_product("sales_psm", 1, _s))
+for _hint in ("merge", "shuffle_hash"):
+    query(f"mttkrp_{_hint}_joins", product_sql(T_PSM, 1, R))(_product("sales_psm", 1, "chained", hint=_hint))
+
+
+def _stored_grid(s: SparkSession, d: str) -> DataFrame:
+    """All three modes over blocks that are stored once."""
+    x = Scratch(s, "sales").put(tensors.sales_psm(s, d), "x")
+    blocks, factors, out = store_blocks(x, 2), seed_factors(x, R), None
+    for m in (1, 2, 3):
+        one = shown(mttkrp(x, m, factors, R, "grid", blocks=blocks), R).select(F.lit(m).alias("mode"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+query("mttkrp_stored_grid", " UNION ALL ".join(f"SELECT {m} AS mode, * FROM ({product_sql(T_PSM, m, R)})" for m in (1, 2, 3)))(_stored_grid)
+for _m in (1, 2, 3):
+    query(f"mttkrp_grid_m{_m}_text_triples", product_sql(ALL_SQL["text_triples"], _m, R))(_product("text_triples", _m, "grid"))
 query("mttkrp_decoupled_by_i", product_sql(T_PSM, 1, R))(_product("sales_psm", 1, "decoupled", combine_key="i"))
 for _t in ("sales_psm", "sales_cps", "text_triples"):
     for _m in (1, 2, 3):
@@ -290,8 +309,6 @@ query("gram_hadamard", f"SELECT a.p, a.q, a.g * b.g AS g FROM ({_G1}) a JOIN ({_
 
 
 def _small_matrix():
-    import numpy as np
-
     return np.array([[1.0, 2.0, -1.0], [0.0, 3.0, 4.0], [5.0, -2.0, 1.0]])
 
 
@@ -327,16 +344,29 @@ query("update_factor_r2", update_sql(T_PSM, 2))(_update(2))
 query("update_factor_right_first", update_sql(T_NNM, 2))(_update(2, "right", "trade_nnm"))
 query("update_factor_trade", update_sql(T_NNM, 2))(_update(2, "left", "trade_nnm"))
 query("column_norms", "SELECT " + ", ".join(f"sqrt(sum({seed_sql('p_partkey', 1, r)} * {seed_sql('p_partkey', 1, r)})::DOUBLE) AS n{r}" for r in range(3)) + " FROM part")(
-    lambda s, d: (lambda f: f.agg(*[F.sqrt(F.sum(F.get("f", r) * F.get("f", r))).alias(f"n{r}") for r in range(3)]))(_seeded(s, d, "part", "p_partkey", 1, 3))
+    lambda s, d: (lambda n: s.createDataFrame([tuple(float(x) for x in n)], ", ".join(f"n{r} double" for r in range(3))))(small.normalize_columns(_seeded(s, d, "part", "p_partkey", 1, 3), 3)[1])
+)
+query("unit_columns", "SELECT p_partkey AS idx, " + ", ".join(f"round({seed_sql('p_partkey', 1, r)} / (SELECT sqrt(sum({seed_sql('p_partkey', 1, r)} * {seed_sql('p_partkey', 1, r)})::DOUBLE) FROM part), 9) + 0.0 AS x{r}" for r in range(3)) + " FROM part")(
+    lambda s, d: shown(small.normalize_columns(_seeded(s, d, "part", "p_partkey", 1, 3), 3)[0], 3, 9)
 )
 
 
+def _singular(s: SparkSession, d: str) -> DataFrame:
+    """A factor of ten columns that repeat with period seven."""
+    n = F.col("p_partkey").cast("bigint")
+    f = tensors.table(s, d, "part").select(n.alias("idx"), F.array(*[((n * (2 * r + 3) + 5 * r + 1) % 7 - 3).cast("double") for r in range(10)]).alias("f"))
+    return s.createDataFrame([(small.numeric_rank(f, 10),)], "rank int")
+
+
+query("numeric_rank", "SELECT 7 AS rank")(_singular)
+
+
 # ---- alternating least squares
 
 
-def _als_r1(s: SparkSession, d: str) -> DataFrame:
+def _als_r1(s: SparkSession, d: str, l1: float = 0.0) -> DataFrame:
     x = Scratch(s, "trade").put(tensors.trade_nnm(s, d), "x")
-    m = als.cp_als(x, 1, sweeps=3, init=seed_factors(x, 1), strategy="chained")
+    m = als.cp_als(x, 1, sweeps=3, init=seed_factors(x, 1), strategy="chained", l1=l1)
     rows = None
     for mode in (1, 2, 3):
         one = m.factors[mode].select(F.lit(mode).alias("mode"), "idx", F.round(F.abs(F.get("f", 0)), 6).alias("x"))
@@ -344,8 +374,11 @@ def _als_r1(s: SparkSession, d: str) -> DataFrame:
     return rows.unionByName(s.createDataFrame([(0, 0, round(float(m.weights[0]), 3))], "mode int, idx long, x double"))
 
 
-def als_r1_sql(sweeps: int = 3) -> str:
-    """Rank one: each update is a product with the other two, divided by their squares, then scaled to length one."""
+def als_r1_sql(sweeps: int = 3, l1: float = 0.0) -> str:
+    """Rank one: each update is a product with the other two, divided by their squares, then scaled to length one.
+
+    ``l1``: entries of the scaled column come nearer to zero by so much, and vanish within it.
+    """
     parts = [f"t AS MATERIALIZED ({T_NNM})", f"b0 AS (SELECT idx, {seed_sql('idx', 2, 0)}::DOUBLE AS x FROM (SELECT DISTINCT j AS idx FROM t))", f"c0 AS (SELECT idx, {seed_sql('idx', 3, 0)}::DOUBLE AS x FROM (SELECT DISTINCT k AS idx FROM t))"]
     names = {2: "b0", 3: "c0"}
     for n in range(1, sweeps + 1):
@@ -353,7 +386,8 @@ def als_r1_sql(sweeps: int = 3) -> str:
             p, q = others(mode)
             f, g, own = names[p], names[q], f"{'abc'[mode - 1]}{n}"
             parts.append(f"{own}r AS MATERIALIZED (SELECT t.{MODES[mode - 1]} AS idx, sum(v * f.x * g.x) / ((SELECT sum(x * x) FROM {f}) * (SELECT sum(x * x) FROM {g})) AS x FROM t JOIN {f} f ON t.{MODES[p - 1]} = f.idx JOIN {g} g ON t.{MODES[q - 1]} = g.idx GROUP BY 1)")
-            parts.append(f"{own} AS MATERIALIZED (SELECT idx, x / (SELECT sqrt(sum(x * x)) FROM {own}r) AS x FROM {own}r)")
+            unit = f"x / (SELECT sqrt(sum(x * x)) FROM {own}r)"
+            parts.append(f"{own} AS MATERIALIZED (SELECT idx, sign({unit}) * greatest(abs({unit}) - {l1}, 0.0) AS x FROM {own}r)")
             names[mode] = own
     last = sweeps
     out = " UNION ALL ".join(f"SELECT {m} AS mode, idx, round(abs(x), 6) AS x FROM {names[m]}" for m in (1, 2, 3))
@@ -361,6 +395,39 @@ def als_r1_sql(sweeps: int = 3) -> str:
 
 
 query("als_r1_3sweeps", als_r1_sql())(_als_r1)
+query("als_r1_sparse_factors", als_r1_sql(3, 0.05))(lambda s, d: _als_r1(s, d, 0.05))
+
+
+def als_r2_sql(nonneg: bool = False) -> str:
+    """One sweep at rank two: the inverse in closed form, columns scaled to length one after each update."""
+    parts = [f"t AS MATERIALIZED ({T_NNM})"]
+    parts += [f"f{m} AS MATERIALIZED (SELECT idx, {seed_sql('idx', m, 0)}::DOUBLE AS x0, {seed_sql('idx', m, 1)}::DOUBLE AS x1 FROM (SELECT DISTINCT {MODES[m - 1]} AS idx FROM t))" for m in (2, 3)]
+    names = {2: "f2", 3: "f3"}
+    cut = (lambda e: f"greatest({e}, 0.0)") if nonneg else (lambda e: e)
+    for mode in (1, 2, 3):
+        p, q = others(mode)
+        f, g = names[p], names[q]
+        cell = lambda a, b: f"(SELECT sum(x{a} * x{b}) FROM {f}) * (SELECT sum(x{a} * x{b}) FROM {g})"  # noqa: B023, E731
+        parts.append(f"m{mode} AS MATERIALIZED (SELECT t.{MODES[mode - 1]} AS idx, sum(v * f.x0 * g.x0) AS x0, sum(v * f.x1 * g.x1) AS x1 FROM t JOIN {f} f ON t.{MODES[p - 1]} = f.idx JOIN {g} g ON t.{MODES[q - 1]} = g.idx GROUP BY 1)")
+        parts.append(f"g{mode} AS MATERIALIZED (SELECT {cell(0, 0)} AS a, {cell(0, 1)} AS b, {cell(1, 1)} AS d)")
+        parts.append(f"r{mode} AS MATERIALIZED (SELECT idx, {cut('(x0 * d - x1 * b) / (a * d - b * b)')} AS x0, {cut('(x1 * a - x0 * b) / (a * d - b * b)')} AS x1 FROM m{mode}, g{mode})")
+        parts.append(f"n{mode} AS MATERIALIZED (SELECT idx, x0 / (SELECT sqrt(sum(x0 * x0)) FROM r{mode}) AS x0, x1 / (SELECT sqrt(sum(x1 * x1)) FROM r{mode}) AS x1 FROM r{mode})")
+        names[mode] = f"n{mode}"
+    return f"WITH {', '.join(parts)} " + " UNION ALL ".join(f"SELECT {m} AS mode, idx, round(x0, 6) + 0.0 AS x0, round(x1, 6) + 0.0 AS x1 FROM n{m}" for m in (1, 2, 3))
+
+
+def _als_r2(s: SparkSession, d: str, **options) -> DataFrame:
+    x = Scratch(s, "trade").put(tensors.trade_nnm(s, d), "x")
+    m, rows = als.cp_als(x, 2, sweeps=1, init=seed_factors(x, 2), **options), None
+    for mode in (1, 2, 3):
+        one = shown(m.factors[mode], 2, 6).select(F.lit(mode).alias("mode"), "*")
+        rows = one if rows is None else rows.unionByName(one)
+    return rows
+
+
+query("als_r2_sweep", als_r2_sql())(_als_r2)
+query("als_r2_sweep_grid", als_r2_sql())(lambda s, d: _als_r2(s, d, strategy="grid"))
+query("als_r2_sweep_nonnegative", als_r2_sql(True))(lambda s, d: _als_r2(s, d, nonneg=True))
 
 
 def _fit_trace(tensor: str, rank: int, sweeps: int, init="hash", **options) -> Callable[[SparkSession, str], DataFrame]:
@@ -373,9 +440,26 @@ def _fit_trace(tensor: str, rank: int, sweeps: int, init="hash", **options) -> C
     return run
 
 
+def _never_falls(trace: DataFrame) -> DataFrame:
+    return trace.agg(F.count("*").alias("sweeps"), F.transform(F.array_sort(F.collect_list(F.struct("sweep", "fit"))), lambda r: r["fit"]).alias("f")).select("sweeps", F.forall(F.sequence(F.lit(1), F.size("f") - 1), lambda n: F.get("f", n) >= F.get("f", n - 1) - 1e-9).alias("never_falls"))
+
+
+def _several_starts(s: SparkSession, d: str) -> DataFrame:
+    """The best of three starts is no worse than each of them."""
+    x = Scratch(s, "blocks").put(tensors.planted_blocks(s, d), "x")
+    best = als.multi_start(x, 5, [0, 1, 2], sweeps=1).fits[-1]
+    each = [als.cp_als(x, 5, sweeps=1, seed=n).fits[-1] for n in range(3)]
+    return s.createDataFrame([(3, bool(all(best >= f - 1e-9 for f in each)))], "starts int, best boolean")
+
+
+query("several_starts", "SELECT 3 AS starts, true AS best")(_several_starts)
 query("fit_trace_planted_lowrank")(_fit_trace("planted_lowrank", 3, 6))
 query("fit_trace_planted_blocks")(_fit_trace("planted_blocks", 5, 4, "fiber"))
 query("als_r10_sales")(_fit_trace("sales_psm", 10, 1, "seed"))
+for _start in ("random", "normal"):
+    query(f"fit_trace_{_start}_start", "SELECT 4::BIGINT AS sweeps, true AS never_falls")(
+        lambda s, d, how=_start: _never_falls(_fit_trace("planted_lowrank", 3, 4, how, seed=3)(s, d))
+    )
 query("als_nonnegative")(_fit_trace("trade_nnm", 3, 3, "seed", nonneg=True))
 query("als_sparse_factors")(_fit_trace("trade_nnm", 3, 3, "seed", l1=0.05))
 
@@ -421,6 +505,26 @@ query("bilinear")(_bilinear)
 query("truncated_svd")(_svd)
 
 
+def power_sql(rounds: int = 8) -> str:
+    """The largest singular value of nation by nation totals, by powers of the matrix on a row of ones."""
+    parts = [f"m AS MATERIALIZED (SELECT i, j, sum(v) AS v FROM ({T_NNM}) GROUP BY ALL)", "r0 AS (SELECT j, 1.0::DOUBLE AS x FROM (SELECT DISTINCT j FROM m))"]
+    for n in range(1, rounds + 1):
+        parts.append(f"a{n} AS MATERIALIZED (SELECT i, sum(v * x) AS y FROM m JOIN r{n - 1} USING (j) GROUP BY 1)")
+        parts.append(f"l{n} AS MATERIALIZED (SELECT i, y / (SELECT sqrt(sum(y * y)) FROM a{n}) AS y FROM a{n})")
+        parts.append(f"b{n} AS MATERIALIZED (SELECT j, sum(v * y) AS x FROM m JOIN l{n} USING (i) GROUP BY 1)")
+        parts.append(f"r{n} AS MATERIALIZED (SELECT j, x / (SELECT sqrt(sum(x * x)) FROM b{n}) AS x FROM b{n})")
+    return f"WITH {', '.join(parts)} SELECT round(sqrt(sum(x * x)), 2) AS singular FROM b{rounds}"
+
+
+def _pairs(s: SparkSession, d: str) -> DataFrame:
+    return Scratch(s, "pairs").put(tensors.trade_nnm(s, d).groupBy("i", "j").agg(F.sum("v").alias("v")), "x")
+
+
+query("largest_singular_value", power_sql())(lambda s, d: (lambda v: s.createDataFrame([(round(float(v[0]), 2),)], "singular double"))(als.truncated_svd(_pairs(s, d), 2, sweeps=8)[1]))
+# at rank one the bilinear decomposition is the leading pair of singular vectors, so its weight is that value
+query("bilinear_rank_one", power_sql())(lambda s, d: (lambda m: s.createDataFrame([(round(float(m.weights[0]), 2),)], "singular double"))(als.bilinear(_pairs(s, d), 1, sweeps=8)))
+
+
 def _tucker(s: SparkSession, d: str) -> DataFrame:
     x = Scratch(s, "planted").put(tensors.planted_lowrank(s, d), "x")
     _, core = als.tucker_hooi(x, (3, 3, 3), sweeps=2)
@@ -471,6 +575,101 @@ query(
     "embedding_cosine_topk",
     "SELECT query, CAST(n AS INT) AS rank, neighbour, round(sim, 5) AS sim FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY sim DESC, neighbour) AS n FROM (SELECT a.vec_id AS query, b.vec_id AS neighbour, list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) AS sim FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 50 = 0)) WHERE n <= 3",
 )(_embedding_top)
+
+
+def every_50_sql(expr: str) -> str:
+    rows = f"SELECT q.p_partkey AS query, p.p_partkey AS neighbour, {expr} AS sim FROM part q, part p WHERE q.p_partkey % 50 = 0 AND p.p_partkey <> q.p_partkey"
+    return f"SELECT query, CAST(n AS INT) AS rank, neighbour, sim FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY sim DESC, neighbour) AS n FROM ({rows})) WHERE n <= 5"
+
+
+def _seed_likeness_sql(how: str) -> str:
+    """The likeness of two seeded rows by each measure, rounded."""
+    a, b = (["(" + seed_sql(f"{t}.p_partkey", 1, r) + ")::DOUBLE" for r in range(4)] for t in "qp")
+    if how == "pearson":
+        a, b = ([f"({x} - ({' + '.join(v)}) / 4)" for x in v] for v in (a, b))
+    inner = lambda x, y: " + ".join(f"{p} * {q}" for p, q in zip(x, y, strict=True))
+    if how == "dot":
+        return f"round({inner(a, b)}, 7) + 0.0"
+    if how == "euclidean":
+        gaps = [f"({x} - {y})" for x, y in zip(a, b, strict=True)]
+        return f"round(-sqrt({inner(gaps, gaps)}), 7) + 0.0"
+    size = f"(sqrt({inner(a, a)}) * sqrt({inner(b, b)}))"
+    return f"round(CASE WHEN {size} > 0 THEN ({inner(a, b)}) / {size} ELSE 0.0 END, 7) + 0.0"
+
+
+for _how in ("dot", "cosine", "euclidean", "pearson"):
+    query(f"synonyms_{_how}_every_50", every_50_sql(_seed_likeness_sql(_how)))(
+        lambda s, d, how=_how: (lambda f: discovery.synonyms(f, f.filter("idx % 50 = 0").select("idx"), 5, 4, how, digits=7))(_seeded(s, d, "part", "p_partkey", 1, 4))
+    )
+
+
+def _triples_model(s: SparkSession, d: str, least: int, rank: int = 10, sweeps: int = 2) -> tuple[als.CpModel, DataFrame]:
+    """A decomposition of the text triples of at least that count, and their dictionary."""
+    x, words_ = tensors.text_triples(s, d)
+    scratch = Scratch(s, "triples")
+    x = scratch.put(linear.threshold(x, least) if least > 1 else x, "x")
+    return als.fix_signs(als.cp_als(x, rank, sweeps=sweeps, init="fiber")), scratch.put(words_, "words")
+
+
+def _concepts_text(s: SparkSession, d: str) -> DataFrame:
+    """The workload on the filtered tensor: ten components, their three strongest members of each mode, in words."""
+    m, words_ = _triples_model(s, d, 3)
+    return discovery.decode(discovery.concepts(m.factors, 3), words_, F.col("mode"), "id").select("r", "mode", "rank", "id", "label", F.round("weight", 6).alias("weight"))
+
+
+query("concepts_text_ge3")(_concepts_text)
+# what any decomposition must give: three members, best first, each a word of that mode of the filtered tensor
+query(
+    "concepts_text_ge3_shape",
+    f"WITH t AS (SELECT * FROM ({LABEL_SQL['text_triples']}) WHERE v >= 3) SELECT r, mode, least(3, n) AS members, least(3, n) AS words, true AS ordered FROM (SELECT unnest(generate_series(0, 9))::INT AS r), (SELECT 1 AS mode, count(DISTINCT i) AS n FROM t UNION ALL SELECT 2, count(DISTINCT j) FROM t UNION ALL SELECT 3, count(DISTINCT k) FROM t)",
+)(
+    lambda s, d: _concepts_text(s, d)
+    .groupBy("r", "mode")
+    .agg(F.count("*").alias("members"), F.count("label").alias("words"), F.sort_array(F.collect_list(F.struct("rank", "weight"))).alias("w"))
+    .select("r", "mode", "members", "words", F.forall(F.sequence(F.lit(1), F.size("w")), lambda n: (n == 1) | (F.get("w", n - 1)["weight"] <= F.get("w", n - 2)["weight"])).alias("ordered"))
+)
+
+
+def _synonyms_text(mode: int) -> Callable[[SparkSession, str], DataFrame]:
+    """The workload on the full tensor: words whose id is divisible by 50 against all words of a mode, by weighted factor rows."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        m, words_ = _triples_model(s, d, 1, sweeps=1)
+        f = m.weighted(mode)
+        found = discovery.synonyms(f, f.filter("idx % 50 = 0").select("idx"), 3, 10)
+        named = discovery.decode(discovery.decode(found, words_, mode, "query", "word"), words_, mode, "neighbour", "synonym")
+        return named.select("query", "rank", "neighbour", "word", "synonym", F.round("sim", 5).alias("sim"))
+
+    return run
+
+
+for _m, _name in ((1, "np1"), (2, "np2"), (3, "context")):
+    query(f"synonyms_text_{_name}")(_synonyms_text(_m))
+
+
+def _precision(s: SparkSession, d: str) -> DataFrame:
+    """Of the four nearest of each nation, the share in its region."""
+    found = discovery.synonyms(_blocks_model(s, d)[1].weighted(1), list(range(25)), 4, 5)
+    n = tensors.table(s, d, "nation").select(F.col("n_nationkey").cast("bigint").alias("a"), "n_regionkey")
+    truth = n.withColumnRenamed("a", "query").join(n.withColumnRenamed("a", "neighbour"), "n_regionkey").filter("query <> neighbour")
+    return discovery.precision_at_k(found, truth, 4)
+
+
+query("precision_planted", "SELECT CAST(n_nationkey AS BIGINT) AS query, 1.0::DOUBLE AS precision FROM nation")(_precision)
+
+
+def _recovery(s: SparkSession, d: str) -> DataFrame:
+    """Share of regions that come out as a component, in each mode."""
+    rows = discovery.concepts(_blocks_model(s, d)[1].factors, 5).collect()
+    truth = [{r["n_nationkey"] for r in tensors.table(s, d, "nation").filter(F.col("n_regionkey") == g).collect()} for g in range(5)]
+    found = lambda m: [{x["id"] for x in rows if x["mode"] == m and x["r"] == r} for r in range(5)]
+    return s.createDataFrame([(m, workloads.recovery(found(m), truth)) for m in (1, 2, 3)], "mode int, recovered double")
+
+
+query("recovery_planted", "SELECT unnest([1, 2, 3]) AS mode, 1.0::DOUBLE AS recovered")(_recovery)
+query("congruence_seeded", "SELECT p, q, round(abs(sum(x * y) / (sqrt(sum(x * x)) * sqrt(sum(y * y)))), 9) AS cosine FROM (SELECT a.r AS p, b.r AS q, a.x, b.x AS y FROM (" + long_seed_sql("part", "p_partkey", 1, 3) + ") a JOIN (" + long_seed_sql("part", "p_partkey", 2, 3) + ") b USING (idx)) GROUP BY ALL")(
+    lambda s, d: discovery.congruence(_seeded(s, d, "part", "p_partkey", 1, 3), _seeded(s, d, "part", "p_partkey", 2, 3), 3).select("p", "q", F.round("cosine", 9).alias("cosine"))
+)
 query("trend", f"SELECT r, idx, x, x - lag(x) OVER (PARTITION BY r ORDER BY idx) AS change FROM ({long_seed_sql('nation', 'n_nationkey', 3, 3)})")(lambda s, d: discovery.trend(_seeded(s, d, "nation", "n_nationkey", 3, 3)))
 query("clusters_seeded", "SELECT CAST(p_partkey AS BIGINT) AS idx, CASE WHEN abs(a) >= abs(b) AND abs(a) >= abs(c) THEN 0 WHEN abs(b) >= abs(c) THEN 1 ELSE 2 END AS r FROM (SELECT p_partkey, " + ", ".join(f"{seed_sql('p_partkey', 1, r)} AS {n}" for r, n in enumerate("abc")) + " FROM part)")(lambda s, d: discovery.assign_clusters(_seeded(s, d, "part", "p_partkey", 1, 3)))
 query("anomalies", f"SELECT *, v - fitted AS residual FROM (SELECT i, j, k, v, ({fitted_sql(3, W3)}) + 0.0 AS fitted FROM ({T_NNM})) ORDER BY abs(v - fitted) DESC, i, j, k LIMIT 20")(
@@ -480,7 +679,9 @@ query("slice_errors", f"SELECT k, round(sum((v - fitted) * (v - fitted)) / sum(v
     lambda s, d: (lambda x: discovery.slice_errors(x, seed_factors(x, 3), W3, "k").select("k", F.round("error", 6).alias("error")))(tensors.trade_nnm(s, d))
 )
 query("triple_templates", f"SELECT a || ' ' || b || ' ' || c AS template, v FROM ({TRIPLES}) WHERE v >= 3")(lambda s, d: linear.threshold(tensors.text_cells(s, d), 3).select(discovery.render_triple(F.col("a"), F.col("b"), F.col("c")).alias("template"), "v"))
-query("component_correlation")(lambda s, d: (lambda c: s.createDataFrame([(p, q, float(c[p, q])) for p in range(3) for q in range(3)], "p int, q int, correlation double"))(small.component_correlation(_seeded(s, d, "part", "p_partkey", 1, 3), 3)))
+query("component_correlation", "SELECT p, q, round(corr(x, y), 9) AS correlation FROM (SELECT a.r AS p, b.r AS q, a.x, b.x AS y FROM (" + LONG_PART + ") a JOIN (" + LONG_PART + ") b USING (idx)) GROUP BY ALL")(
+    lambda s, d: (lambda c: s.createDataFrame([(p, q, round(float(c[p, q]), 9)) for p in range(3) for q in range(3)], "p int, q int, correlation double"))(small.component_correlation(_seeded(s, d, "part", "p_partkey", 1, 3), 3))
+)
 
 # ---- costs
 
@@ -514,8 +715,66 @@ def _costs_of(name: str) -> Callable[[SparkSession, str], DataFrame]:
 for _name in ("sales_psm", "sales_cps", "trade_nnm"):
     query(f"costs_{_name}", f"WITH d AS (SELECT nnz::DOUBLE AS m, dim_i::DOUBLE AS i, dim_j::DOUBLE AS j, dim_k::DOUBLE AS k FROM ({profile_sql(TENSOR_SQL[_name], _name)})) " + cost_sql("m", "i", "j", "k", "FROM d"))(_costs_of(_name))
 query("local_limits")(lambda s, d: s.createDataFrame([(n, workloads.largest_local_side(n, 10, 32 << 30)) for n in (10_000, 10_000_000)], "nnz long, largest_side long"))
-query("size_sweep_fixed_nnz")(lambda s, d: workloads.size_sweep(s, d, (10**4, 10**6, 10**9), lambda side: 5_000, 3))
-query("size_sweep_growing_nnz")(lambda s, d: workloads.size_sweep(s, d, (10**4, 10**5), lambda side: side // 50, 3))
+
+
+def cube_sql(side: int, replicas: int = 1) -> str:
+    own = TENSOR_SQL["random_cube"].replace("1000000", str(side))
+    if replicas > 1:
+        own = own.replace("FROM lineitem)", f"FROM (SELECT * REPLACE (l_linenumber + 8 * c AS l_linenumber) FROM lineitem, (SELECT unnest(generate_series(0, {replicas - 1})) AS c)))")
+    return own
+
+
+def sweep_sql(sides: tuple[int, ...], nnz: Callable[[int], int | None], replicas: Callable[[int | None], int] = lambda n: 1, rank: int = 10, budget: int = 32 << 30) -> str:
+    """Nonzeros and the single-machine outcome of each side."""
+    parts = []
+    for side in sides:
+        wanted = nnz(side)
+        count = f"(SELECT count(*) FROM ({cube_sql(side, replicas(wanted))}))"
+        n = count if wanted is None else f"least({wanted}, {count})"
+        parts.append(f"SELECT {side}::BIGINT AS side, {n} AS nnz")
+    return f"SELECT side, nnz, CASE WHEN nnz * 48 + {8 * rank * 4} * side <= {budget} THEN 'fits' ELSE 'out of memory' END AS local FROM ({' UNION ALL '.join(parts)})"
+
+
+#: Rows of the smallest ``lineitem`` table; series with more nonzeros take copies of the rows.
+LEAST_ROWS = 6_000
+_copies = lambda n: 1 if n is None else -(-n // LEAST_ROWS)
+for _name, _sides, _nnz in (
+    ("size_sweep_10k_nnz", workloads.SIDES, lambda side: 10_000),
+    ("size_sweep_whole_table", (10**6, 10**7, 10**9), lambda side: None),
+    ("size_sweep_nnz_is_side_over_50", workloads.SIDES[:4], lambda side: side // 50),
+):
+    query(_name, sweep_sql(_sides, _nnz, _copies))(lambda s, d, sides=_sides, nnz=_nnz: workloads.size_sweep(s, d, sides, nnz, 10, _copies, timed=False))
+STRATEGY_NAMES = ["toolbox", "naive", "decoupled", "per_column", "chained", "broadcast", "fiber", "grid", "arrays"]
+
+
+def compared_sql(tensor: str, refused: tuple[str, ...]) -> str:
+    sums = " + ".join(f"x{r}" for r in range(10))
+    names = ", ".join(f"'{n}'" for n in STRATEGY_NAMES)
+    gone = ", ".join(f"'{n}'" for n in refused) or "NULL"
+    return f"SELECT strategy, CASE WHEN strategy IN ({gone}) THEN 'refused' ELSE 'ran' END AS outcome, CASE WHEN strategy IN ({gone}) THEN NULL ELSE total END AS total FROM (SELECT unnest([{names}]) AS strategy), (SELECT sum({sums}) AS total FROM ({product_sql(tensor, 1, 10)}))"
+
+
+def _compared(make: Callable[[SparkSession, str], DataFrame], budget: int) -> Callable[[SparkSession, str], DataFrame]:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        x = Scratch(s, "compare").put(make(s, d), "x")
+        return s.createDataFrame([r[:3] for r in workloads.strategies_compared(x, 10, STRATEGY_NAMES, budget)], "strategy string, outcome string, total double")
+
+    return run
+
+
+# every method on a small tensor; on words naive would write out the whole product and the toolbox is held to 1 MB
+query("strategies_on_trade", compared_sql(T_NNM, ()))(_compared(tensors.trade_nnm, 2 << 30))
+query("strategies_on_words", compared_sql(LABEL_SQL["text_triples"], ("naive", "toolbox")))(_compared(lambda s, d: tensors.text_triples(s, d)[0], 1 << 20))
+query("traffic_measured")(lambda s, d: s.createDataFrame(workloads.measured_traffic(Scratch(s, "traffic").put(tensors.sales_psm(s, d), "x"), 10), "step string, method string, formula_values double, moved_rows double"))
+query(
+    "earlier_shapes",
+    " UNION ALL ".join(f"SELECT '{n}' AS name, {m} AS modes, {' * '.join(f'{float(x)}::DOUBLE' for x in dims)} AS cells, {nnz} AS nnz, 8 * ({nnz} + {float(10)}::DOUBLE * ({' + '.join(map(str, dims))})) AS sparse_bytes" for n, m, dims, nnz in (("prior_sparse", 3, (787, 787, 533), 3_583), ("prior_dense", 3, (3_400, 100, 18), 6_120_000), ("prior_4way", 4, (2_000, 2_000, 6_000, 4_000), 281_000))),
+)(
+    lambda s, d: s.createDataFrame(
+        [(n, len(v) - 1, float(np.prod([float(x) for x in v[:-1]])), v[-1], 8.0 * (v[-1] + 10 * sum(v[:-1]))) for n, v in ((n, workloads.PRIOR_4WAY if n == "prior_4way" else workloads.PRESETS[n]) for n in ("prior_sparse", "prior_dense", "prior_4way"))],
+        "name string, modes int, cells double, nnz int, sparse_bytes double",
+    )
+)
 
 # ---- surrounding operators
 
@@ -617,12 +876,37 @@ def _sql_product(s: SparkSession, d: str) -> DataFrame:
 
 
 query("sql_product", product_sql(T_NNM, 1, R))(_sql_product)
+
+
+def _view(s: SparkSession, d: str) -> SparkSession:
+    tensors.trade_nnm(s, d).createOrReplaceTempView("trifold_tensor")
+    return s
+
+
+for _name, _text in (
+    ("sql_threshold", "SELECT i, j, k, v FROM trifold_tensor WHERE v >= 40"),
+    ("sql_mode_sum", "SELECT k, sum(v) AS v FROM trifold_tensor GROUP BY k"),
+    ("sql_top_of_slice", "SELECT k, i, j, v FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY v DESC, i, j) AS n FROM trifold_tensor) AS t WHERE n <= 3"),
+    ("sql_fiber_counts", "SELECT i, j, count(*) AS n FROM trifold_tensor GROUP BY i, j"),
+):
+    query(_name, _text.replace("FROM trifold_tensor", f"FROM ({T_NNM}) AS x"))(lambda s, d, text=_text: _view(s, d).sql(text))
+# months of a tensor added up one after the other
+_RUN = "WITH RECURSIVE c(k, total) AS (SELECT k, v FROM m WHERE k = 0 UNION ALL SELECT m.k, c.total + m.v FROM c JOIN m ON m.k = c.k + 1) SELECT k, total FROM c"
+
+
+def _months_added_up(s: SparkSession, d: str) -> DataFrame:
+    Scratch(s, "months").put(linear.mode_sum(tensors.trade_nnm(s, d), ["k"]), "m").createOrReplaceTempView("m")
+    return s.sql(_RUN)
+
+
+query("sql_recursive_months", _RUN.replace("RECURSIVE c", f"RECURSIVE m AS MATERIALIZED (SELECT k, sum(v) AS v FROM ({T_NNM}) GROUP BY k), c"))(_months_added_up)
 query("sql_recursive_power", "WITH RECURSIVE p(n, x) AS (SELECT 0, 1.0::DOUBLE UNION ALL SELECT n + 1, x * 0.5 + 1 FROM p WHERE n < 20) SELECT n, x FROM p")(lambda s, d: s.sql("WITH RECURSIVE p(n, x) AS (SELECT 0, 1.0D UNION ALL SELECT n + 1, x * 0.5D + 1 FROM p WHERE n < 20) SELECT n, x FROM p"))
 query("word_counts", f"SELECT word, count(*) AS n FROM (SELECT unnest({WORDS}) AS word FROM documents) GROUP BY 1")(lambda s, d: tensors.table(s, d, "documents").select(F.explode(words(F.col("text"))).alias("word")).groupBy("word").agg(F.count("*").alias("n")))
 
 query("build_embeddings_matrix", "SELECT vec_id AS i, CAST(n - 1 AS BIGINT) AS j, CAST(embedding[n] AS DOUBLE) AS v FROM (SELECT vec_id, embedding, unnest(generate_series(1, len(embedding))) AS n FROM embeddings)")(tensors.embeddings_coo)
-query("sample_nonzeros")(lambda s, d: surrounding.sample(tensors.sales_psm(s, d), 0.1))
-query("sample_stratified")(lambda s, d: surrounding.sample(tensors.sales_psm(s, d), 0.1, by="k"))
+HASH = f"((i % {P} * 48271 + j % {P} * 69621 + k % {P} * 16807 + 7919) % {P} * 48271 % {P} % 10000)"
+query("sample_nonzeros", f"SELECT * FROM ({T_PSM}) WHERE {HASH} < 1000")(lambda s, d: surrounding.sample(tensors.sales_psm(s, d), 0.1))
+query("sample_stratified", f"SELECT * FROM ({T_PSM}) WHERE {HASH} < CASE WHEN k = 3 THEN 5000 WHEN k = 4 THEN 10000 ELSE 1000 END")(lambda s, d: surrounding.sample(tensors.sales_psm(s, d), 0.1, by="k", fractions={3: 0.5, 4: 1.0}))
 query("weight_map", "SELECT idx, CAST(x AS DOUBLE) AS of_one FROM (SELECT n_nationkey::BIGINT AS idx, " + seed_sql("n_nationkey", 1, 1) + " AS x FROM nation)")(
     lambda s, d: _seeded(s, d, "nation", "n_nationkey", 1, 3).select("idx", F.element_at(weight_map(F.col("f")), 1).alias("of_one"))
 )
@@ -665,4 +949,30 @@ def _stream_product(s: SparkSession, d: str) -> DataFrame:
 
 query("stream_incremental_mttkrp", product_sql(TENSOR_SQL["events_uth"], 1, R))(_stream_product)
 
+# the same over several micro-batches, with repeated rows and rows that come late
+
+FILES = 4
+LOW = "(SELECT epoch(min(ts))::BIGINT FROM events)"
+STEP = f"(SELECT greatest(1, (epoch(max(ts))::BIGINT - epoch(min(ts))::BIGINT + {FILES}) // {FILES}) FROM events)"
+IN_FILES = f"""own AS (SELECT *, epoch(ts) AS sec, CASE WHEN event_id % 97 = 0 THEN {FILES - 1} ELSE CAST(floor((floor(epoch(ts)) - {LOW}) / {STEP}) AS INT) END AS n FROM events),
+    dealt AS (SELECT * FROM own UNION ALL SELECT * REPLACE (n + 1 AS n) FROM own WHERE event_id % 50 = 0 AND n < {FILES - 1})"""
+query("stream_late_rows", f"WITH {IN_FILES}, w AS (SELECT n, max(max(sec)) OVER (ORDER BY n ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - 86400 AS mark FROM dealt GROUP BY n) SELECT CAST(n AS BIGINT) AS batch, count(*) AS rows, count(*) FILTER (sec < mark) AS late FROM dealt JOIN w USING (n) GROUP BY ALL")(
+    lambda s, d: streams.late_rows(read_stream_events(s, streams.in_batches(s, d)), 86_400)
+)
+query("stream_dedup_batches", "SELECT DISTINCT event_id, user_id FROM events")(lambda s, d: streams.run_to_table(streams.without_repeats(streams.batch_events(s, d, delay="400 days")).select("event_id", "user_id"), "dedup", "append"))
+query("stream_running_counts_batches", f"WITH {IN_FILES} SELECT user_id, event_type, count(*) AS n FROM dealt GROUP BY ALL")(lambda s, d: streams.run_running_counts(streams.batch_events(s, d), "running"))
+query("stream_tumbling_batches", f"WITH {IN_FILES} SELECT date_trunc('hour', ts) AS start, event_type, count(*) AS n FROM dealt GROUP BY ALL")(lambda s, d: streams.run_to_table(streams.tumbling(streams.batch_events(s, d, delay="400 days")), "tumbling"))
+
+
+def _stream_product_batches(s: SparkSession, d: str) -> DataFrame:
+    x = Scratch(s, "events").put(tensors.events_uth(s, d), "x")
+    types = Scratch(s, "types").put(tensors.encode_small(tensors.table(s, d, "events"), "event_type"), "t")
+    factors = {m: Scratch(s, "seed").put(f, f"m{m}") for m, f in seed_factors(x, R).items()}
+    e = streams.without_repeats(streams.batch_events(s, d, delay="400 days", files=5))
+    got = streams.incremental_mttkrp(e, lambda b: streams.events_tensor(b.withColumn("ts", F.col("ts").cast("timestamp_ntz")), types), factors, 1, R, "product", compact_every=2)
+    return shown(got, R)
+
+
+query("stream_incremental_mttkrp_batches", product_sql(TENSOR_SQL["events_uth"], 1, R))(_stream_product_batches)
+
 __all__ = ["ORACLES", "QUERIES", "cosine"]

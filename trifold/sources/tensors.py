@@ -67,28 +67,35 @@ def events_utp(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- labels to ids
 
 
-def encode(df: DataFrame, column: str) -> DataFrame:
-    """(id, label): dense ids in binary order of the labels.
+def encode_columns(df: DataFrame, columns: tuple[str, ...]) -> DataFrame:
+    """(mode, id, label) of several columns: dense ids in binary order of each column's labels.
 
-    Distinct labels are range-partitioned and sorted; ids are offsets of partitions plus places
-    in them, so no single task orders all labels.
+    Distinct labels of all columns are range-partitioned and sorted together, in one job; ids are
+    offsets of partitions plus places in them, so no single task orders all labels of a column.
     """
+    from ..scratch import Scratch
+
     spark = df.sparkSession
-    labels = df.select(F.col(column).alias("label")).filter("label IS NOT NULL").distinct()
-    ranged = labels.repartitionByRange("label").sortWithinPartitions("label")
+    every = F.array(*[F.struct(F.lit(n).alias("mode"), F.col(c).alias("label")) for n, c in enumerate(columns, 1)])
+    labels = df.select(F.inline(every)).filter("label IS NOT NULL").distinct()
+    ranged = labels.repartitionByRange("mode", "label").sortWithinPartitions("mode", "label")
     # the place within a partition is the low part of this id, the partition its high part
-    marked = ranged.withColumn("m", F.monotonically_increasing_id())
-    from ..scratch import Scratch
+    marked = Scratch(spark, "labels").put(ranged.withColumn("m", F.monotonically_increasing_id()), "ranged")
+    part, place = F.shiftrightunsigned("m", 33), F.col("m").bitwiseAND(F.lit((1 << 33) - 1))
+    counts = marked.groupBy("mode", part.alias("p")).agg(F.count("*").alias("n"), F.min(place).alias("first")).collect()  # a row or two a partition
+    offsets, at, mode = [], 0, None
+    for r in sorted(counts, key=lambda r: (r["mode"], r["p"])):
+        at = at if r["mode"] == mode else 0
+        mode = r["mode"]
+        offsets.append((mode, r["p"], at - r["first"]))
+        at += r["n"]
+    table_ = spark.createDataFrame(offsets or [(0, 0, 0)], "mode int, p bigint, offset bigint")
+    return marked.withColumn("p", part).join(F.broadcast(table_), ["mode", "p"]).select("mode", (F.col("offset") + place).alias("id"), "label")
+
 
-    marked = Scratch(spark, "labels").put(marked, "ranged")
-    part = F.shiftrightunsigned("m", 33)
-    counts = sorted((r["p"], r["n"]) for r in marked.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect())  # a row a partition
-    offsets, at = [], 0
-    for p, n in counts:
-        offsets.append((p, at))
-        at += n
-    table_ = spark.createDataFrame(offsets or [(0, 0)], "p bigint, offset bigint")
-    return marked.withColumn("p", part).join(F.broadcast(table_), "p").select((F.col("offset") + F.col("m").bitwiseAND(F.lit((1 << 33) - 1))).alias("id"), "label")
+def encode(df: DataFrame, column: str) -> DataFrame:
+    """(id, label) of one column."""
+    return encode_columns(df, (column,)).select("id", "label")
 
 
 def encode_small(df: DataFrame, column: str) -> DataFrame:
@@ -117,11 +124,11 @@ def encoded_triples(rows: DataFrame, columns: tuple[str, str, str], value: Colum
     from ..scratch import Scratch
 
     cells = Scratch(rows.sparkSession, "triples").put(cells, "cells")
-    own = {n: encode(cells, c) for n, c in enumerate(columns, 1)}
+    ids = encode_columns(cells, columns)
     out = cells
     for n, c in enumerate(columns, 1):
-        out = out.join(own[n].select(F.col("id").alias(MODES[n - 1]), F.col("label").alias(c)), c)
-    return validate_coo(out.select(*MODES, "v")), dictionary(own)
+        out = out.join(ids.filter(F.col("mode") == n).select(F.col("id").alias(MODES[n - 1]), F.col("label").alias(c)), c)
+    return validate_coo(out.select(*MODES, "v")), ids
 
 
 def text_triples(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
@@ -163,7 +170,7 @@ def random_cube(spark: SparkSession, sf_dir: str, side: int, nnz: int | None = N
     """Hashed cells of a cube; ``nnz`` keeps the least cells of a hash order, an exact number."""
     li = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", F.col("l_linenumber").cast("bigint").alias("n"), "l_quantity")
     if replicas > 1:
-        li = li.withColumn("n", F.col("n") + 8 * F.explode(F.sequence(F.lit(0), F.lit(replicas - 1))).cast("bigint"))
+        li = li.withColumn("copy", F.explode(F.sequence(F.lit(0), F.lit(replicas - 1)))).withColumn("n", F.col("n") + 8 * F.col("copy").cast("bigint"))
     o, p, s, n = (F.col(c) for c in ("l_orderkey", "l_partkey", "l_suppkey", "n"))
     i = ((o * 7919 + p * 104729 + s * 31 + n * 17 + 13) % PRIME) * 48271 % PRIME % side
     j = ((o * 15485863 + p * 7919 + s * 1299709 + n * 101 + 17) % PRIME) * 69621 % PRIME % side

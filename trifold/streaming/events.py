@@ -6,6 +6,7 @@ complete mode overwrite the table of the batch before, appended ones carry their
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -15,7 +16,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.mttkrp import mttkrp
 from ..schema import narrow, to_coo, wide
-from ..scratch import new_path
+from ..scratch import delete, new_path
 from ..sources.io import read_stream_events
 
 
@@ -60,9 +61,50 @@ def without_repeats(e: DataFrame) -> DataFrame:
     return e.dropDuplicatesWithinWatermark(["event_id"])
 
 
-def late_rows(e: DataFrame, window: str = "1 hour") -> DataFrame:
-    """Rows of each batch that came after their window was given up, counted through the batch's own maximum."""
-    return e.groupBy(F.window("ts", window).alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
+def in_batches(spark: SparkSession, sf_dir: str, files: int = 4, held_back: int = 97, repeated: int = 50) -> str:
+    """A folder with the events table as ``files`` files in order of time, one micro-batch each.
+
+    Every ``held_back``-th event comes in the last file whatever its time, and every
+    ``repeated``-th one comes twice, in its file and again in the next one.
+    """
+    own = spark.read.parquet(f"{sf_dir}/events.parquet")
+    low, high = own.agg(F.min("ts").cast("timestamp").cast("long"), F.max("ts").cast("timestamp").cast("long")).first() or (0, 0)
+    step = max(1, -(-((high or 0) - (low or 0) + 1) // files))
+    number = F.floor((F.col("ts").cast("timestamp").cast("long") - (low or 0)) / step).cast("int")
+    dealt = own.withColumn("n", F.when(F.col("event_id") % held_back == 0, files - 1).otherwise(number))
+    again = dealt.filter((F.col("event_id") % repeated == 0) & (F.col("n") < files - 1)).withColumn("n", F.col("n") + 1)
+    path = new_path(spark, "event-files")
+    for n in range(files):  # the source takes files in the order in which they were written
+        dealt.unionByName(again).filter(F.col("n") == n).drop("n").coalesce(1).write.mode("append").parquet(path)
+        time.sleep(0.05)
+    return path
+
+
+def batch_events(spark: SparkSession, sf_dir: str, delay: str = "1 day", **options) -> DataFrame:
+    return read_stream_events(spark, in_batches(spark, sf_dir, **options)).withWatermark("ts", delay)
+
+
+def late_rows(e: DataFrame, delay_seconds: int, name: str = "late") -> DataFrame:
+    """(batch, rows, late): events of each micro-batch older than the watermark that held when it came.
+
+    The watermark of a batch is the latest time of the batches before it less the delay, so it
+    is kept as one number from batch to batch, next to the counts.
+    """
+    spark = e.sparkSession
+    out, state = new_path(spark, f"{name}-counts"), new_path(spark, f"{name}-state")
+    schema = "batch long, rows long, late long, latest double"
+
+    def put(batch: DataFrame, number: int) -> None:
+        latest = None
+        if number:
+            latest = spark.read.schema(schema).parquet(*[f"{out}/n={k}" for k in range(number)]).agg(F.max("latest")).first()[0]
+        at = F.col("ts").cast("double")
+        late = F.lit(0) if latest is None else F.count_if(at < latest - delay_seconds)
+        row = batch.agg(F.lit(number).cast("long").alias("batch"), F.count("*").alias("rows"), late.cast("long").alias("late"), F.max(at).alias("latest"))
+        row.write.mode("overwrite").parquet(f"{out}/n={number}")  # the same batch again replaces itself
+
+    e.writeStream.foreachBatch(put).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(schema).parquet(f"{out}/n=*").select("batch", "rows", "late")
 
 
 def with_names(e: DataFrame, names: DataFrame) -> DataFrame:
@@ -96,22 +138,35 @@ def run_running_counts(e: DataFrame, name: str) -> DataFrame:
     return given.groupBy("user_id", "event_type").agg(F.max("n").alias("n"))
 
 
-def incremental_mttkrp(stream: DataFrame, to_tensor: Callable[[DataFrame], DataFrame], factors: dict[int, DataFrame], mode: int, rank: int, name: str) -> DataFrame:
+def incremental_mttkrp(stream: DataFrame, to_tensor: Callable[[DataFrame], DataFrame], factors: dict[int, DataFrame], mode: int, rank: int, name: str, compact_every: int = 16) -> DataFrame:
     """The product of all events so far: legal because it is linear in the tensor.
 
-    Each micro-batch adds its own product as a numbered part; reading sums the parts.
+    Each micro-batch adds its own product as a numbered part; every ``compact_every`` batches the
+    parts so far become one, so there are never more than that many.  Reading sums the parts.
     """
     spark = stream.sparkSession
     out, state = new_path(spark, f"{name}-parts"), new_path(spark, f"{name}-state")
+    schema = "idx bigint, " + ", ".join(f"f{r} double" for r in range(rank))
+    summed = lambda paths: narrow(spark.read.schema(schema).parquet(*paths).groupBy("idx").agg(*[F.sum(f"f{r}").alias(f"f{r}") for r in range(rank)]), rank)
+
+    def parts(number: int) -> list[str]:
+        """The parts of batches before ``number``: those compacted last, and single ones since."""
+        whole = number // compact_every * compact_every
+        return ([f"{out}/upto={whole}"] if whole else []) + [f"{out}/batch={k}" for k in range(whole, number)]
 
     def put(batch: DataFrame, number: int) -> None:
         part = mttkrp(to_tensor(batch), mode, factors, rank, "chained")
         wide(part, rank).write.mode("overwrite").parquet(f"{out}/batch={number}")
-
+        if (number + 1) % compact_every == 0:
+            gone = parts(number) + [f"{out}/batch={number}"]
+            wide(summed(gone), rank).write.mode("overwrite").parquet(f"{out}/upto={number + 1}")
+            for path in gone[1:] if gone[0].rpartition("/")[2].startswith("upto") else gone:
+                delete(spark, path)
+        last.append(number + 1)
+
+    last: list[int] = []
     stream.writeStream.foreachBatch(put).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
-    schema = "idx bigint, " + ", ".join(f"f{r} double" for r in range(rank))
-    parts = spark.read.schema(schema).parquet(out)
-    return narrow(parts.groupBy("idx").agg(*[F.sum(f"f{r}").alias(f"f{r}") for r in range(rank)]), rank)
+    return summed(parts(max(last))) if last else spark.createDataFrame([], "idx bigint, f array<double>")
 
 
 def events_tensor(batch: DataFrame, types: DataFrame) -> DataFrame:

@@ -24,6 +24,8 @@ PRESETS = {
     "prior_sparse": (787, 787, 533, 3_583),
     "prior_dense": (3_400, 100, 18, 3_400 * 100 * 18),
 }
+#: The same, with four modes.
+PRIOR_4WAY = (2_000, 2_000, 6_000, 4_000, 281_000)
 SIDES = (10**4, 10**5, 10**6, 10**7, 10**8, 10**9)
 
 
@@ -37,14 +39,23 @@ def local_outcome(nnz: int, side: int, rank: int, budget: int) -> str:
     return "fits" if needed_bytes(nnz, (side, side, side), rank) <= budget else "out of memory"
 
 
-def size_sweep(spark: SparkSession, sf_dir: str, sides=SIDES, nnz=lambda side: 10_000, rank: int = 10, replicas: int = 1, budget: int = 32 << 30) -> DataFrame:
-    """(side, nnz, seconds, local): one iteration on cubes of growing side."""
+def size_sweep(spark: SparkSession, sf_dir: str, sides=SIDES, nnz=lambda side: 10_000, rank: int = 10, replicas=lambda n: 1, budget: int = 32 << 30, timed: bool = True) -> DataFrame:
+    """(side, nnz, local, fit, seconds): one iteration on cubes of growing side.
+
+    ``nnz(side)`` nonzeros, or all that the table gives where it is None; ``replicas(n)`` copies of
+    the table's rows make n of them.  ``local``: whether the single-machine method fits its budget.
+    """
     rows = []
     for side in sides:
-        x = Scratch(spark, "cube").put(tensors.random_cube(spark, sf_dir, side, nnz(side), replicas), f"side{side}")
+        scratch = Scratch(spark, "cube")
+        wanted = nnz(side)
+        x = scratch.put(tensors.random_cube(spark, sf_dir, side, wanted, replicas(wanted)), f"side{side}")
         n = x.count()
-        rows.append((side, n, one_sweep(x, rank), local_outcome(n, side, rank, budget)))
-    return spark.createDataFrame(rows, "side long, nnz long, seconds double, local string")
+        model = cp_als(x, rank, sweeps=1, init=seed_factors(x, rank), scratch=scratch)
+        rows.append((side, n, local_outcome(n, side, rank, budget), float(model.fits[0]), model.seconds[0]))
+        scratch.drop_all()
+    out = spark.createDataFrame(rows, "side long, nnz long, local string, fit double, seconds double")
+    return out if timed else out.drop("seconds", "fit")
 
 
 def largest_local_side(nnz: int, rank: int, budget: int) -> int:
@@ -59,28 +70,71 @@ def largest_local_side(nnz: int, rank: int, budget: int) -> int:
     return low
 
 
-def local_budget_trips(x: DataFrame, side: int, rank: int, budget: int) -> bool:
+def local_product(x: DataFrame, rank: int, budget: int) -> float | None:
+    """The sum of all entries of the single-machine product for mode 1, or None where its budget refuses."""
+    from .operators.local import dense_factor
+
     try:
-        LocalTensor.collect(x, budget, (side, side, side)).check(rank)
+        own = LocalTensor.collect(x, budget)
+        own.check(rank)
     except MemoryBudgetExceeded:
-        return True
-    return False
+        return None
+    factors = seed_factors(x, rank)
+    return float(own.mttkrp(1, [dense_factor(factors[m], own.dims[m - 1], rank) for m in (1, 2, 3)]).sum())
+
 
+def strategies_compared(x: DataFrame, rank: int, names: list[str], budget: int = 2 << 30, max_rows: int = 5_000_000) -> list[tuple[str, str, float | None, float]]:
+    """(strategy, outcome, sum of the product's entries, seconds) for mode 1; guarded ones may refuse.
 
-def strategy_times(x: DataFrame, rank: int, names: list[str], mode: int = 1) -> list[tuple[str, float, float, float]]:
-    """(strategy, seconds, shuffled rows, shuffled bytes) of one product; the guarded ones may refuse."""
-    factors = {m: Scratch(x.sparkSession, "seed").put(f, f"m{m}") for m, f in seed_factors(x, rank).items()}
+    ``toolbox`` is the single-machine method under a budget of bytes, ``naive`` is held to ``max_rows``.
+    """
+    scratch = Scratch(x.sparkSession, "compare")
+    factors = {m: scratch.put(f, f"m{m}") for m, f in seed_factors(x, rank).items()}
+    total = sum((F.sum(F.get("f", r)) for r in range(1, rank)), F.sum(F.get("f", 0)))
     out = []
     for name in names:
         began = time.time()
         try:
-            got = measure.traffic(mttkrp(x, mode, factors, rank, name))
-            out.append((name, time.time() - began, got["shuffle_rows"], got["shuffle_bytes"]))
+            if name == "toolbox":
+                got = local_product(x, rank, budget)
+            else:
+                got = mttkrp(x, 1, factors, rank, name, **({"max_rows": max_rows} if name == "naive" else {})).agg(total.alias("s")).first()["s"]
         except IntermediateExplosion:
-            out.append((name, float("nan"), float("nan"), float("nan")))
+            got = None
+        out.append((name, "refused" if got is None else "ran", got, time.time() - began))
     return out
 
 
+def measured_traffic(x: DataFrame, rank: int) -> list[tuple[str, str, float, float]]:
+    """(step, method, values by the formula, rows that its plan moved) with shuffled joins, for one tensor and mode 1.
+
+    A row that moves holds up to ``rank`` values, so the measured rows times rank stand beside the formula.
+    """
+    from .operators.small import gram_rows, rows_times_small
+
+    spark = x.sparkSession
+    scratch = Scratch(spark, "traffic")
+    factors = {m: scratch.put(f, f"m{m}") for m, f in seed_factors(x, rank).items()}
+    p = x.agg(F.count("*").alias("m"), *[F.count_distinct(n).alias(n) for n in "ijk"]).first()
+    small = np.eye(rank)
+    formula = {(s, n): t for s, n, _, t, _ in costs.all_costs(p["m"], p["i"], p["j"], p["k"], rank, spark.sparkContext.defaultParallelism)}
+    plans = [
+        ("product", "decoupled", lambda: mttkrp(x, 1, factors, rank, "decoupled")),
+        ("product", "per_column", lambda: mttkrp(x, 1, factors, rank, "per_column")),
+        ("product", "chained", lambda: mttkrp(x, 1, factors, rank, "chained")),
+        ("gram", "column_join", lambda: gram_rows(factors[3], rank, "column_join")),
+        ("gram", "row_outer", lambda: gram_rows(factors[3], rank, "row_outer")),
+        ("project", "two_stage", lambda: rows_times_small(factors[1], small, "two_stage")),
+        ("project", "broadcast", lambda: rows_times_small(factors[1], small, "literal")),
+    ]
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        return [(step, name, formula.get((step, name)), measure.traffic(make())["shuffle_rows"]) for step, name, make in plans]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
 def explosion(x: DataFrame, name: str, rank: int) -> DataFrame:
     """Rows and bytes of the product of two factors against those of the tensor and the decoupled form."""
     p = tensors.tensor_profile(x, name)
@@ -105,15 +159,6 @@ def threshold_sweep(cells: DataFrame, levels=(1, 2, 3, 5, 10)) -> DataFrame:
     return out
 
 
-def machine_scaling(run, cores=(1, 2, 4)) -> dict[int, float]:
-    """``run(n)`` gives seconds on n cores (a session each); T1 / Tn."""
-    return measure.speedup({n: run(n) for n in cores})
-
-
-def cost_report(spark: SparkSession, m: int, i: int, j: int, k: int, r: int = 10, tasks: int = 50) -> DataFrame:
-    return costs.as_rows(spark, costs.all_costs(m, i, j, k, r, tasks))
-
-
 def recovery(found: list[set], truth: list[set]) -> float:
     """Share of true groups that are found exactly."""
     return float(np.mean([t in found for t in truth])) if truth else 1.0
