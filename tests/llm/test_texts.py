@@ -299,3 +299,41 @@ def test_one_label_with_many_rows_is_bounded(spark):
     quality.fit(docs, spark.createDataFrame([(1, 1)], "doc_id long, quality int"), F.lit(True), fit_rows=40)
     quality.fit_rules = before
     assert seen == [40]
+
+
+def test_toxicity_against_a_plain_version(spark, sf, texts, monkeypatch):
+    """Features, their choice, the fit and the scores, worked out in one process."""
+    import math
+
+    def plain_densities(text):
+        tokens = (text or "").lower().split()
+        counts = {}
+        for token in tokens:
+            for word in re.findall(r"[^\W\d_]+", token):
+                for f in [word] + [word[:k] + "*" for k in (4, 5, 6, 7) if len(word) > k]:
+                    counts[f] = counts.get(f, 0) + 1
+        return {f: min(1.0, 100.0 * n / len(tokens)) for f, n in counts.items()}
+
+    marked = {d for d, _ in texts[::5]}
+    rows = [(d, f"{t or ''} {'zorblax vile ' * (d % 9 + 1) if d in marked else ''}") for d, t in texts]
+    labels = spark.createDataFrame([(d, int(d in marked)) for d, _ in rows], "doc_id long, toxic int")
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    seen = {}
+    real = toxicity.nn_pu_fit
+    monkeypatch.setattr(toxicity, "nn_pu_fit", lambda x, known, prior: seen.update(x=x, known=known, prior=prior) or real(x, known, prior))
+    model = toxicity.fit(docs, labels, F.lit(True))
+    found = {d: plain_densities(t) for d, t in rows}
+    met, near, far = {}, {}, {}
+    for d, own in found.items():
+        for f, x in own.items():
+            far[f] = far.get(f, 0.0) + x / len(rows)
+            if d in marked:
+                met[f], near[f] = met.get(f, 0) + 1, near.get(f, 0.0) + x / len(marked)
+    lift = {f: round(near[f] * math.log(near[f] / (far[f] + 1e-6)), 9) for f, n in met.items() if n >= 2}
+    chosen = sorted((f for f in lift if lift[f] > 0), key=lambda f: (-lift[f], f))[: toxicity.MOST_FEATURES]
+    assert len(seen["x"]) == len(rows) + len(marked) and seen["known"].sum() == len(marked) and abs(seen["prior"] - len(marked) / len(rows)) < 1e-12
+    assert len(set(model.weights) - set(chosen)) <= 2 and {"zorblax", "vile"} <= set(model.weights)  # a tie at the end may fall otherwise
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(docs, model, ["doc_id"]).collect()}
+    for d, own in found.items():
+        z = model.intercept + sum(w * own.get(f, 0.0) for f, w in model.weights.items())
+        assert abs(got[d] - 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))) < 1e-9

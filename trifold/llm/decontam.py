@@ -134,7 +134,10 @@ def overlaps(docs: DataFrame, items: DataFrame) -> DataFrame:
     best = aligned.select("doc_id", "item_id", "diagonal", best_window(F.col("equal_at"), F.col("length"), WINDOW).alias("w"))
     kept = best.filter(F.col("w.equal") >= F.col("w.size") * SHARE)
     top = kept.groupBy("doc_id", "item_id").agg(F.max(F.struct("w.equal", "w.size", (F.col("w.minus_at") - F.col("diagonal")).alias("minus_doc_at"), "w.minus_at")).alias("t"))
-    return top.select("doc_id", "item_id", (-F.col("t.minus_doc_at")).cast("long").alias("doc_at"), (-F.col("t.minus_at")).cast("long").alias("item_at"), F.col("t.size").cast("long").alias("size"), F.col("t.equal").cast("long").alias("equal"))
+    found = top.select("doc_id", "item_id", (-F.col("t.minus_doc_at")).cast("long").alias("doc_at"), (-F.col("t.minus_at")).cast("long").alias("item_at"), F.col("t.size").cast("long").alias("size"), F.col("t.equal").cast("long").alias("equal"))
+    found = scratch.put(found, "found")
+    scratch.drop_all(but=found)
+    return found
 
 
 def clean(docs: DataFrame, items: DataFrame) -> DataFrame:

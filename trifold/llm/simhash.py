@@ -287,7 +287,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, radius: int = 2, lanes: int
     keys = exact_keys(radius) if agree is None else sampled_keys(64 * lanes, agree, nodes.count())
     found = connected_components(links(nodes, radius, keys, scratch, tile), scratch)
     labels = nodes.join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").select(*lane, F.coalesce("component", "doc_id").alias("component_id"))
-    return prints.join(labels, lane, "left").select("doc_id", *lane, F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    out = scratch.put(prints.join(labels, lane, "left").select("doc_id", *lane, F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id")), "found")
+    scratch.drop_all(but=out)
+    return out
 
 
 def text_key(text: Column) -> Column:

@@ -15,7 +15,8 @@ out once a worker and remembered.
 Both samples are bounded by parameters and drawn by a hash of doc_id.  Defined results:
 null and empty texts get the score of the intercept; without toxic examples or any text to
 learn from every score is the prior (0 if there is none); null labels are ignored; repeated
-rows get equal scores.
+rows get equal scores; ties among features go by their text; very long texts are read whole,
+with the memory of their distinct words; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -32,11 +33,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..scratch import Scratch
+
 #: Most toxic examples and unlabelled texts that a fit reads.
 TOXIC_ROWS, UNLABELLED_ROWS = 2_000, 6_000
 MOST_FEATURES = 600
 MEMORY = 100_000
-SLOTS = 1 << 22
+#: Marks of hashed features, and characters of the longest feature.
+SLOTS, LONGEST_FEATURE = 1 << 20, 64
 WORD = re.compile(r"[^\W\d_]+")
 BEGINNINGS = (4, 5, 6, 7)
 
@@ -45,10 +49,6 @@ def word_features(word: str) -> list[str]:
     return [word, *[word[:k] + "*" for k in BEGINNINGS if len(word) > k]]
 
 
-def text_features(text: str | None) -> set[str]:
-    return {f for w in {x for y in set((text or "").lower().split()) for x in WORD.findall(y)} for f in word_features(w)}
-
-
 def densities(text: str | None, weights: dict | None = None, known: dict | None = None) -> dict[str, float]:
     """Density of each feature (of those in ``weights``, if given); ``known`` remembers words."""
     words = (text or "").lower().split()
@@ -108,53 +108,81 @@ def nn_pu_fit(x: np.ndarray, toxic: np.ndarray, prior: float, steps: int = 400,
     return b, w
 
 
-def fit_texts(toxic: list[str], unlabelled: list[str], prior: float) -> ToxicModel:
-    if not toxic or not unlabelled or not 0 < prior < 1:
-        share = min(max(prior, 1e-9), 1 - 1e-9)
-        return ToxicModel(math.log(share / (1 - share)), {})
-    # texts are read again in each pass; what is kept is bounded by the features in use
-    least = max(2, len(toxic) // 200)
-    slot = lambda f: zlib.crc32(f.encode("utf-8", "surrogatepass")) & (SLOTS - 1)
-    met_slots = np.zeros(SLOTS, dtype=np.int32)  # hashed counts first: most features are rare and need no entry of their own
-    for t in toxic:
-        met_slots[np.unique(np.fromiter(map(slot, text_features(t)), dtype=np.int64))] += 1
-    met: Counter = Counter()
-    for t in toxic:
-        met.update(f for f in text_features(t) if met_slots[slot(f)] >= least)
-    usable = dict.fromkeys((f for f, n in met.items() if n >= least), 0.0)
-    del met, met_slots
-
-    def means(texts: list[str]) -> dict[str, float]:
-        out, known = dict(usable), {}
-        for t in texts:
-            for f, d in densities(t, usable, known).items():
-                out[f] += d / len(texts)
-        return out
-
-    among_toxic, among_others = means(toxic), means(unlabelled)
-    # how much denser a feature is among the toxic; the rest cannot tell them apart
-    lift = {f: among_toxic[f] * math.log(among_toxic[f] / (d + 1e-6)) for f, d in among_others.items() if among_toxic[f] > 0}
-    chosen = sorted((f for f in lift if lift[f] > 0), key=lambda f: (-lift[f], f))[:MOST_FEATURES]
+def _slot(feature: str) -> int:
+    return zlib.crc32(feature.encode("utf-8", "surrogatepass")) & (SLOTS - 1)
+
+
+def _feature_sums(texts: DataFrame, wanted: np.ndarray | None = None) -> DataFrame:
+    """(feature, met, density): in how many texts each feature is, and its densities added up.
+
+    ``wanted``: marks of hashed features; others are left out.  Arrow batches are added up where they are.
+    """
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            met: dict[str, list] = {}
+            known: dict[str, tuple[str, ...]] = {}
+            for text in batch["text"]:
+                for f, d in densities(text.as_py(), None, known).items():
+                    own = met.get(f)
+                    if own is None:
+                        if len(f) > LONGEST_FEATURE or (wanted is not None and not wanted[_slot(f)]):
+                            continue
+                        own = met[f] = [0, 0.0]
+                    own[0] += 1
+                    own[1] += d
+            yield pa.RecordBatch.from_arrays([pa.array(list(met), pa.string()), pa.array([v[0] for v in met.values()], pa.int64()), pa.array([v[1] for v in met.values()], pa.float64())], names=["feature", "met", "density"])
+
+    return texts.select("text").mapInArrow(add, "feature string, met long, density double").groupBy("feature").agg(F.sum("met").alias("met"), F.sum("density").alias("density"))
+
+
+def _vectors(texts: DataFrame, chosen: list[str], rows: int) -> np.ndarray:
+    """Densities of the chosen features of at most so many texts: what the driver gets is bounded in bytes."""
     place = {f: k for k, f in enumerate(chosen)}
-    x = np.zeros((len(toxic) + len(unlabelled), len(chosen)), dtype=np.float32)
-    known: dict[str, tuple[str, ...]] = {}
-    for n, t in enumerate(toxic + unlabelled):
-        for f, d in densities(t, place, known).items():
-            x[n, place[f]] = d
-    b, w = nn_pu_fit(x, np.arange(len(x)) < len(toxic), prior)
-    return ToxicModel(float(b), {f: float(v) for f, v in zip(chosen, w, strict=True) if abs(v) > 1e-4})
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known: dict[str, tuple[str, ...]] = {}
+        for batch in batches:
+            x = np.zeros((batch.num_rows, len(place)), dtype=np.float32)
+            for n, text in enumerate(batch["text"]):
+                for f, d in densities(text.as_py(), place, known).items():
+                    x[n, place[f]] = d
+            yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array([r.tobytes() for r in x], pa.binary())], names=["doc_id", "x"])
+
+    got = texts.select("doc_id", "text").mapInArrow(add, "doc_id long, x binary").orderBy(F.xxhash64("doc_id"), "doc_id", "x").limit(rows).toPandas()["x"]
+    return np.array([np.frombuffer(x, dtype=np.float32) for x in got], dtype=np.float32).reshape(-1, len(place))
 
 
 def fit(docs: DataFrame, labels: DataFrame, usable: Column, toxic_rows: int = TOXIC_ROWS, unlabelled_rows: int = UNLABELLED_ROWS) -> ToxicModel:
+    """Features are counted and chosen on the executors; the driver gets a bounded matrix of their densities."""
+    scratch = Scratch(docs.sparkSession, "toxicity")
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id IS NOT NULL")
     known = labels.filter(usable).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("y")).filter("doc_id IS NOT NULL AND y IN (0, 1)")
-    prior = known.agg(F.avg("y")).first()[0] or 0.0
+    prior = float(known.agg(F.avg("y")).first()[0] or 0.0)
     order = (F.xxhash64("doc_id"), "doc_id")
     confirmed = known.filter("y = 1").select("doc_id").distinct().orderBy(*order).limit(toxic_rows)
-    texts = own.join(F.broadcast(confirmed), "doc_id").orderBy(*order).select("text").limit(toxic_rows).toPandas()["text"].tolist()
     some = own.select("doc_id").distinct().orderBy(*order).limit(unlabelled_rows)  # at most so many ids
-    plain = own.join(F.broadcast(some), "doc_id").orderBy(*order).select("text").limit(unlabelled_rows).toPandas()["text"].tolist()
-    return fit_texts(texts, plain, float(prior))
+    toxic, others = (scratch.put(own.join(F.broadcast(ids), "doc_id").select("doc_id", "text"), name) for ids, name in ((confirmed, "toxic"), (some, "unlabelled")))
+    n, m = toxic.count(), others.count()
+    share = min(max(prior, 1e-9), 1 - 1e-9)
+    plain = ToxicModel(math.log(share / (1 - share)), {})
+    if not n or not m or not 0 < prior < 1:
+        return plain
+    usable_features = scratch.put(_feature_sums(toxic).filter(F.col("met") >= max(2, n // 200)), "features")
+    marks = np.zeros(SLOTS, dtype=bool)
+    slots = usable_features.select((F.crc32(F.col("feature").cast("binary")) % SLOTS).cast("long").alias("s")).distinct().toPandas()["s"]
+    marks[slots.to_numpy(dtype=np.int64)] = True
+    among_others = _feature_sums(others, marks).select("feature", F.col("density").alias("other"))
+    # how much denser a feature is among the toxic; the rest cannot tell them apart
+    a, d = F.col("density") / n, F.coalesce("other", F.lit(0.0)) / m
+    lift = usable_features.join(among_others, "feature", "left").select("feature", F.round(a * F.log(a / (d + 1e-6)), 9).alias("lift"))
+    chosen = [r["feature"] for r in lift.filter("lift > 0").orderBy(F.desc("lift"), "feature").limit(MOST_FEATURES).collect()]
+    if not chosen:
+        return plain
+    x, y = _vectors(toxic, chosen, toxic_rows), _vectors(others, chosen, unlabelled_rows)
+    scratch.drop_all()
+    b, w = nn_pu_fit(np.concatenate([x, y]), np.arange(len(x) + len(y)) < len(x), prior)
+    return ToxicModel(float(b), {f: float(v) for f, v in zip(chosen, w, strict=True) if abs(v) > 1e-4})
 
 
 def score(docs: DataFrame, model: ToxicModel, keep: list[str]) -> DataFrame:
