@@ -50,6 +50,15 @@ def main() -> None:
         factors = {m: scratch.put(f, f"seed{m}") for m, f in seed_factors(x[name], rank).items()}
         for strategy in ("broadcast", "chained", "fiber", "decoupled"):
             timed(f"mttkrp_{strategy}_{name}", lambda s=strategy, n=name, f=factors: measure.run(mttkrp(x[n], 1, f, rank, s)))
+    from trifold.operators.mttkrp import store_blocks
+    from trifold.workloads import local_product
+
+    blocks = store_blocks(x["text_triples"], 2)
+    factors = seed_factors(x["text_triples"], rank)
+    timed("mttkrp_stored_grid_text_triples", lambda: measure.run(mttkrp(x["text_triples"], 1, factors, rank, "grid", blocks=blocks)))
+    for strategy in ("naive", "per_column"):
+        timed(f"mttkrp_{strategy}_trade_nnm", lambda s=strategy: measure.run(mttkrp(x["trade_nnm"], 1, seed_factors(x["trade_nnm"], rank), rank, s)))
+    timed("toolbox_trade_nnm", lambda: local_product(x["trade_nnm"], rank, 2 << 30))
     for name in x:
         timed(f"als_one_sweep_{name}", lambda n=name: cp_als(x[n], rank, sweeps=1, init=seed_factors(x[n], rank)))
     for side in (10**4, 10**9):
