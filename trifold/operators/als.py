@@ -17,7 +17,7 @@ from ..plans.planner import Profile, blocks_for, choose_for, profile
 from ..schema import COO, FACTOR, MODES, canonical, narrow, touched
 from ..scratch import Scratch
 from .linear import reconstruct
-from .mttkrp import BROADCAST_BYTES, UNROLLED, Blocks, mttkrp, store_blocks
+from .mttkrp import BROADCAST_BYTES, UNROLLED, Blocks, drop_blocks, mttkrp, store_blocks
 from .small import gram, pinv_psd, rows_times_small
 
 
@@ -217,6 +217,8 @@ def cp_als(x: DataFrame, rank: int, sweeps: int = 10, tol: float | None = None,
         model.seconds.append(time.time() - began)
         if tol is not None and len(model.fits) > 1 and abs(model.fits[-1] - model.fits[-2]) < tol:
             break
+    if stored:  # the factors are tables of their own
+        drop_blocks(stored.name, x.sparkSession)
     return model
 
 

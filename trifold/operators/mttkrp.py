@@ -132,6 +132,7 @@ class Blocks:
 
     cells: DataFrame
     side: int
+    name: str | None = None
 
 
 def _part(column: str, n: int) -> Column:
@@ -151,7 +152,7 @@ def store_blocks(x: DataFrame, side: int | None = None, name: str | None = None)
     buckets = min(side**3, MOST_BUCKETS)
     dealt = blocked(x, side).repartition(buckets, "block")
     dealt.write.mode("overwrite").format("parquet").bucketBy(buckets, "block").sortBy("block").saveAsTable(name)
-    return Blocks(spark.table(name), side)
+    return Blocks(spark.table(name), side, name)
 
 
 def drop_blocks(name: str, spark) -> None:
