@@ -560,8 +560,18 @@ query("synonyms_cosine", sim_sql(f"round(({DOT('q.p_partkey', 'p.p_partkey', 3)}
 query("synonyms_euclidean", sim_sql("-round(sqrt((" + " + ".join(f"({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)}) * ({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)})" for r in range(3)) + ")::DOUBLE), 9) + 0.0"))(
     lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "euclidean", digits=9)
 )
-query("synonyms_pearson")(lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "pearson"))
-query("synonym_links_lsh")(lambda s, d: discovery.synonym_links(_seeded(s, d, "supplier", "s_suppkey", 2, 3), 3, 0.95))
+
+
+def links_sql(least: float) -> str:
+    """Every pair of suppliers compared, without classes or cells."""
+    a, b = (["(" + seed_sql(f"{t}.s_suppkey", 2, r) + ")::DOUBLE" for r in range(3)] for t in "pq")
+    inner = lambda x, y: " + ".join(f"{m} * {n}" for m, n in zip(x, y, strict=True))
+    size = f"(sqrt({inner(a, a)}) * sqrt({inner(b, b)}))"
+    pairs = f"SELECT p.s_suppkey AS a, q.s_suppkey AS b, ({inner(a, b)}) / {size} AS sim FROM supplier p JOIN supplier q ON p.s_suppkey < q.s_suppkey WHERE {size} > 0"
+    return f"SELECT a, b, round(sim, 9) AS sim FROM ({pairs}) WHERE sim >= {least}"
+
+
+query("synonym_links_lsh", links_sql(0.95))(lambda s, d: discovery.synonym_links(_seeded(s, d, "supplier", "s_suppkey", 2, 3), 3, 0.95).withColumn("sim", F.round("sim", 9)))
 
 
 def _embedding_top(s: SparkSession, d: str) -> DataFrame:
@@ -582,11 +592,11 @@ def every_50_sql(expr: str) -> str:
     return f"SELECT query, CAST(n AS INT) AS rank, neighbour, sim FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY sim DESC, neighbour) AS n FROM ({rows})) WHERE n <= 5"
 
 
-def _seed_likeness_sql(how: str) -> str:
+def _seed_likeness_sql(how: str, rank: int = 4) -> str:
     """The likeness of two seeded rows by each measure, rounded."""
-    a, b = (["(" + seed_sql(f"{t}.p_partkey", 1, r) + ")::DOUBLE" for r in range(4)] for t in "qp")
+    a, b = (["(" + seed_sql(f"{t}.p_partkey", 1, r) + ")::DOUBLE" for r in range(rank)] for t in "qp")
     if how == "pearson":
-        a, b = ([f"({x} - ({' + '.join(v)}) / 4)" for x in v] for v in (a, b))
+        a, b = ([f"({x} - ({' + '.join(v)}) / {rank})" for x in v] for v in (a, b))
     inner = lambda x, y: " + ".join(f"{p} * {q}" for p, q in zip(x, y, strict=True))
     if how == "dot":
         return f"round({inner(a, b)}, 7) + 0.0"
@@ -597,6 +607,7 @@ def _seed_likeness_sql(how: str) -> str:
     return f"round(CASE WHEN {size} > 0 THEN ({inner(a, b)}) / {size} ELSE 0.0 END, 7) + 0.0"
 
 
+query("synonyms_pearson", sim_sql(_seed_likeness_sql("pearson", 3)))(lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "pearson", digits=7))
 for _how in ("dot", "cosine", "euclidean", "pearson"):
     query(f"synonyms_{_how}_every_50", every_50_sql(_seed_likeness_sql(_how)))(
         lambda s, d, how=_how: (lambda f: discovery.synonyms(f, f.filter("idx % 50 = 0").select("idx"), 5, 4, how, digits=7))(_seeded(s, d, "part", "p_partkey", 1, 4))
