@@ -134,7 +134,3 @@ def component_correlation(f: DataFrame, rank: int) -> np.ndarray:
     cov = gram(f, rank) / max(n, 1) - np.outer(s, s) / max(n, 1) ** 2
     d = np.sqrt(np.maximum(np.diag(cov), 0))
     return np.divide(cov, np.outer(d, d), out=np.zeros_like(cov), where=np.outer(d, d) > 0)
-
-
-def unit_rows(w: DataFrame, rank: int) -> DataFrame:
-    return narrow(w, rank)

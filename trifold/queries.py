@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads
-from .functions.vectors import cosine, dot, hour_index, weight_map, words
+from .functions.vectors import cosine, dot, hour_index, vec_add, vec_get, vec_scale, weight_map, words
 from .operators import als, discovery, linear, small, surrounding
 from .operators.mttkrp import mttkrp, mttkrp_n, store_blocks
 from .plans import costs
@@ -545,20 +545,39 @@ query("concepts_by_value", f"SELECT r, 1 AS mode, CAST(n AS INT) AS rank, idx AS
 query("concepts_by_abs", f"SELECT r, 1 AS mode, CAST(n AS INT) AS rank, idx AS id, x AS weight FROM (SELECT *, row_number() OVER (PARTITION BY r ORDER BY abs(x) DESC, idx) AS n FROM ({LONG_PART})) WHERE n <= 3")(lambda s, d: discovery.concepts({1: _seeded(s, d, "part", "p_partkey", 1, 3)}, 3, by="abs"))
 query("concepts_at_least", f"SELECT r, 1 AS mode, CAST(row_number() OVER (PARTITION BY r ORDER BY x DESC, idx) AS INT) AS rank, idx AS id, x AS weight FROM ({LONG_PART}) WHERE x >= 6")(lambda s, d: discovery.concepts({1: _seeded(s, d, "part", "p_partkey", 1, 3)}, least=6.0))
 DOT = lambda a, b, n: " + ".join(f"{seed_sql(a, 1, r)} * {seed_sql(b, 1, r)}" for r in range(n))
-QUERY_PARTS = [3, 17, 42]
 
 
-def sim_sql(expr: str) -> str:
-    rows = f"SELECT q.p_partkey AS query, p.p_partkey AS neighbour, {expr} AS sim FROM part q, part p WHERE q.p_partkey IN (3, 17, 42) AND p.p_partkey <> q.p_partkey"
+query(
+    "vector_operations",
+    f"SELECT CAST(p_partkey AS BIGINT) AS idx, ({seed_sql('p_partkey', 1, 0)}) * 3.0::DOUBLE AS first, ({seed_sql('p_partkey', 1, 1)}) * 3.0::DOUBLE AS second FROM part",
+)(
+    lambda s, d: _seeded(s, d, "part", "p_partkey", 1, 2)
+    .withColumn("sum", vec_add(F.col("f"), vec_scale(F.col("f"), 2.0)))
+    .select("idx", vec_get(F.col("sum"), 0).alias("first"), vec_get(F.col("sum"), 1).alias("second"))
+)
+
+
+def every_50_sql(expr: str) -> str:
+    rows = f"SELECT q.p_partkey AS query, p.p_partkey AS neighbour, {expr} AS sim FROM part q, part p WHERE q.p_partkey % 50 = 0 AND p.p_partkey <> q.p_partkey"
     return f"SELECT query, CAST(n AS INT) AS rank, neighbour, sim FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY sim DESC, neighbour) AS n FROM ({rows})) WHERE n <= 5"
 
 
-query("synonyms_dot", sim_sql(f"CAST({DOT('q.p_partkey', 'p.p_partkey', 3)} AS DOUBLE)"))(lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "dot"))
-query("synonyms_cosine", sim_sql(f"round(({DOT('q.p_partkey', 'p.p_partkey', 3)}) / (sqrt(({DOT('q.p_partkey', 'q.p_partkey', 3)})::DOUBLE) * sqrt(({DOT('p.p_partkey', 'p.p_partkey', 3)})::DOUBLE)), 9)"))(
-    lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "cosine", digits=9)
+def _like_parts(how: str, rank: int, digits: int | None = None) -> Callable[[SparkSession, str], DataFrame]:
+    """The parts most like each part whose key is divisible by 50."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        f = _seeded(s, d, "part", "p_partkey", 1, rank)
+        return discovery.synonyms(f, f.filter("idx % 50 = 0").select("idx"), 5, rank, how, digits=digits)
+
+    return run
+
+
+query("synonyms_dot", every_50_sql(f"CAST({DOT('q.p_partkey', 'p.p_partkey', 3)} AS DOUBLE)"))(_like_parts("dot", 3))
+query("synonyms_cosine", every_50_sql(f"round(({DOT('q.p_partkey', 'p.p_partkey', 3)}) / (sqrt(({DOT('q.p_partkey', 'q.p_partkey', 3)})::DOUBLE) * sqrt(({DOT('p.p_partkey', 'p.p_partkey', 3)})::DOUBLE)), 9)"))(
+    _like_parts("cosine", 3, 9)
 )
-query("synonyms_euclidean", sim_sql("-round(sqrt((" + " + ".join(f"({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)}) * ({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)})" for r in range(3)) + ")::DOUBLE), 9) + 0.0"))(
-    lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "euclidean", digits=9)
+query("synonyms_euclidean", every_50_sql("-round(sqrt((" + " + ".join(f"({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)}) * ({seed_sql('q.p_partkey', 1, r)} - {seed_sql('p.p_partkey', 1, r)})" for r in range(3)) + ")::DOUBLE), 9) + 0.0"))(
+    _like_parts("euclidean", 3, 9)
 )
 
 
@@ -587,11 +606,6 @@ query(
 )(_embedding_top)
 
 
-def every_50_sql(expr: str) -> str:
-    rows = f"SELECT q.p_partkey AS query, p.p_partkey AS neighbour, {expr} AS sim FROM part q, part p WHERE q.p_partkey % 50 = 0 AND p.p_partkey <> q.p_partkey"
-    return f"SELECT query, CAST(n AS INT) AS rank, neighbour, sim FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY sim DESC, neighbour) AS n FROM ({rows})) WHERE n <= 5"
-
-
 def _seed_likeness_sql(how: str, rank: int = 4) -> str:
     """The likeness of two seeded rows by each measure, rounded."""
     a, b = (["(" + seed_sql(f"{t}.p_partkey", 1, r) + ")::DOUBLE" for r in range(rank)] for t in "qp")
@@ -607,11 +621,9 @@ def _seed_likeness_sql(how: str, rank: int = 4) -> str:
     return f"round(CASE WHEN {size} > 0 THEN ({inner(a, b)}) / {size} ELSE 0.0 END, 7) + 0.0"
 
 
-query("synonyms_pearson", sim_sql(_seed_likeness_sql("pearson", 3)))(lambda s, d: discovery.synonyms(_seeded(s, d, "part", "p_partkey", 1, 3), QUERY_PARTS, 5, 3, "pearson", digits=7))
+query("synonyms_pearson", every_50_sql(_seed_likeness_sql("pearson", 3)))(_like_parts("pearson", 3, 7))
 for _how in ("dot", "cosine", "euclidean", "pearson"):
-    query(f"synonyms_{_how}_every_50", every_50_sql(_seed_likeness_sql(_how)))(
-        lambda s, d, how=_how: (lambda f: discovery.synonyms(f, f.filter("idx % 50 = 0").select("idx"), 5, 4, how, digits=7))(_seeded(s, d, "part", "p_partkey", 1, 4))
-    )
+    query(f"synonyms_{_how}_every_50", every_50_sql(_seed_likeness_sql(_how)))(_like_parts(_how, 4, 7))
 
 
 def _triples_model(s: SparkSession, d: str, least: int, rank: int = 10, sweeps: int = 2) -> tuple[als.CpModel, DataFrame]:
