@@ -372,3 +372,68 @@ def test_merged_dictionaries_and_inverses_by_group(spark):
     cells = spark.createDataFrame([("g", 0, 0, 2.0), ("g", 1, 1, 4.0), ("h", 0, 0, 5.0)], "name string, p int, q int, g double")
     got = {(r["name"], r["p"], r["q"]): r["g"] for r in udfs.pinv_by_group(cells, "name", 2).collect()}
     assert got["g", 0, 0] == pytest.approx(0.5) and got["g", 1, 1] == pytest.approx(0.25) and got["h", 0, 0] == pytest.approx(0.2)
+
+
+def _plain_constrained(x, factors, sweeps, l1, nonneg):
+    """Dense alternating updates with the constraint put on each factor, and the fit over all cells."""
+    dense = np.zeros(x.dims)
+    dense[tuple(x.ijk.T)] = x.v
+    factors, fits = [f.copy() for f in factors], []
+    letters = "ijk"
+    for _ in range(sweeps):
+        for mode in range(3):
+            others = [m for m in range(3) if m != mode]
+            small_ = np.prod([factors[m].T @ factors[m] for m in others], axis=0)
+            terms = ",".join(letters[m] + "r" for m in others)
+            raw = np.einsum(f"ijk,{terms}->{letters[mode]}r", dense, *[factors[m] for m in others]) @ np.linalg.pinv(small_)
+            raw = np.maximum(raw, 0) if nonneg else raw
+            weights = np.linalg.norm(raw, axis=0)
+            unit = raw / np.where(weights > 0, weights, 1)
+            factors[mode] = np.maximum(unit - l1, 0) if nonneg else np.sign(unit) * np.maximum(np.abs(unit) - l1, 0)
+        model = np.einsum("ir,jr,kr,r->ijk", *factors, weights)
+        fits.append(1 - np.linalg.norm(dense - model) / np.linalg.norm(dense))
+    return factors, weights, fits
+
+
+@pytest.mark.parametrize(("l1", "nonneg"), [(0.0, True), (0.05, False), (0.05, True)])
+def test_constrained_factors_follow_a_dense_version(spark, sf, l1, nonneg):
+    x = Scratch(spark, "test-constrained").put(tensors.trade_nnm(spark, sf), "x")
+    start = seed_factors(x, 3)
+    own = LocalTensor.collect(x, 1 << 30)
+    factors, weights, fits = _plain_constrained(own, [dense_factor(start[m], own.dims[m - 1], 3) for m in (1, 2, 3)], 3, l1, nonneg)
+    got = als.cp_als(x, 3, sweeps=3, init=start, l1=l1, nonneg=nonneg)
+    np.testing.assert_allclose(got.fits, fits, atol=1e-7)
+    np.testing.assert_allclose(got.weights, weights, rtol=1e-7)
+    for m in (1, 2, 3):
+        f = dense_factor(got.factors[m], own.dims[m - 1], 3)
+        np.testing.assert_allclose(f, factors[m - 1], atol=1e-7)
+        assert not nonneg or (f >= 0).all()
+        assert not l1 or (f == 0).any()
+
+
+def test_bilinear_reaches_the_best_fit_of_its_rank(spark, sf):
+    m = Scratch(spark, "test-bilinear").put(tensors.trade_nnm(spark, sf).groupBy("i", "j").agg({"v": "sum"}).withColumnRenamed("sum(v)", "v"), "m")
+    dense = np.zeros((25, 25))
+    for row in m.collect():
+        dense[row["i"], row["j"]] = row["v"]
+    values = np.linalg.svd(dense, compute_uv=False)
+    best = 1 - np.sqrt((values[2:] ** 2).sum() / (values**2).sum())
+    fits = als.bilinear(m, 2, sweeps=12).fits
+    assert all(b >= a - 1e-9 for a, b in zip(fits, fits[1:]))
+    assert fits[-1] <= best + 1e-9
+    assert fits[-1] > best - 0.02
+    left, found, right = als.truncated_svd(m, 3, sweeps=15)
+    np.testing.assert_allclose(found, values[:3], rtol=1e-2)
+    u, v = dense_factor(left, 25, 3), dense_factor(right, 25, 3)
+    np.testing.assert_allclose(u.T @ u, np.eye(3), atol=1e-8)
+    np.testing.assert_allclose(u * found, dense @ v, atol=1e-6 * found[0])
+
+
+@pytest.mark.parametrize("how", ["random", "normal"])
+def test_random_starts_differ_by_seed_and_only_by_it(spark, sf, how):
+    x = Scratch(spark, "test-starts").put(tensors.planted_lowrank(spark, sf), "x")
+    first, again, other = (dense_factor(als.init_factors(x, 3, how, seed)[1], 25, 3) for seed in (3, 3, 4))
+    assert (first == again).all()
+    assert (first != other).any()
+    fits = als.multi_start(x, 3, [3, 4], init=how, sweeps=2).fits
+    assert fits[-1] == max(als.cp_als(x, 3, sweeps=2, init=how, seed=s).fits[-1] for s in (3, 4))
