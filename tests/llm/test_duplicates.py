@@ -249,3 +249,20 @@ def test_many_proposals_of_one_text(spark, monkeypatch):
     docs = spark.createDataFrame([(1, "again " * 90), (2, "nothing of it")], "doc_id long, text string")
     items = spark.createDataFrame([(1, "again " * 20), (2, "again " * 9), (3, "not here at all")], "item_id long, text string")
     assert {(r["doc_id"], r["item_id"], r["equal"], r["doc_at"]) for r in decontam.overlaps(docs, items).collect()} == {(1, 1, 15, 0), (1, 2, 9, 0)}
+
+
+def test_tiles_in_a_new_interpreter():
+    """Workers that replace lost ones have imported nothing but the operator itself."""
+    import subprocess
+    import sys
+
+    code = """
+import pyarrow as pa
+from trifold.llm import simhash
+columns = {"bucket": [1, 1, 1, 2], "tile": [0, 0, 1, 0], "x": [5, 6, 7, 8]}
+rows = pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns.values()], names=list(columns))
+got = [(t["x"].to_pylist(), list(e)) for t, e in simhash.whole_tiles(iter([rows.slice(0, 2), rows.slice(2)]), ["bucket", "tile"])]
+print([[x[a:b] for a, b in zip(e, e[1:])] for x, e in got])
+"""
+    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, check=True).stdout
+    assert sum(eval(out), []) == [[5, 6], [7], [8]]

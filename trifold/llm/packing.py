@@ -28,6 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -107,7 +108,7 @@ def _round(items: DataFrame, groups: int, capacity: int, last: bool, number: int
         table = pa.Table.from_batches(list(batches))
         if not table.num_rows:
             return
-        order = pa.compute.sort_indices(table, sort_keys=[("length", "descending"), ("key", "ascending")])
+        order = pc.sort_indices(table, sort_keys=[("length", "descending"), ("key", "ascending")])
         table = table.take(order)
         lengths = table["length"].to_numpy()
         bins = best_fit(lengths, capacity)

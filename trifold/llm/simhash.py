@@ -27,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -258,9 +259,9 @@ def whole_tiles(batches: Iterator[pa.RecordBatch], by: list[str]) -> Iterator[tu
         first, final = ([batch[c][k].as_py() for c in by] for k in (0, batch.num_rows - 1))
         own = None
         for c, x in zip(by, final, strict=True):
-            same = pa.compute.equal(batch[c], x)
-            own = same if own is None else pa.compute.and_(own, same)
-        cut = batch.num_rows - pa.compute.sum(own).as_py()  # the last tile may go on in the next batch
+            same = pc.equal(batch[c], x)
+            own = same if own is None else pc.and_(own, same)
+        cut = batch.num_rows - pc.sum(own).as_py()  # the last tile may go on in the next batch
         if held and first != last:
             yield done()
             held = []
