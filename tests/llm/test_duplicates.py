@@ -252,17 +252,23 @@ def test_many_proposals_of_one_text(spark, monkeypatch):
 
 
 def test_tiles_in_a_new_interpreter():
-    """Workers that replace lost ones have imported nothing but the operator itself."""
+    """Workers that replace lost ones have imported nothing but the operator, and read their rows from a stream."""
     import subprocess
     import sys
 
+    import pyarrow as pa
+
+    rows = pa.RecordBatch.from_pydict({"bucket": [1, 1, 1, 2], "tile": [0, 0, 1, 0], "x": [5, 6, 7, 8]})
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, rows.schema) as to:
+        to.write_batch(rows.slice(0, 2))
+        to.write_batch(rows.slice(2))
     code = """
+import sys
 import pyarrow as pa
 from trifold.llm import simhash
-columns = {"bucket": [1, 1, 1, 2], "tile": [0, 0, 1, 0], "x": [5, 6, 7, 8]}
-rows = pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns.values()], names=list(columns))
-got = [(t["x"].to_pylist(), list(e)) for t, e in simhash.whole_tiles(iter([rows.slice(0, 2), rows.slice(2)]), ["bucket", "tile"])]
-print([[x[a:b] for a, b in zip(e, e[1:])] for x, e in got])
+for t, e in simhash.whole_tiles(pa.ipc.open_stream(sys.stdin.buffer), ["bucket", "tile"]):
+    print([t["x"].to_pylist()[a:b] for a, b in zip(e, e[1:])])
 """
-    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, check=True).stdout
-    assert sum(eval(out), []) == [[5, 6], [7], [8]]
+    out = subprocess.run([sys.executable, "-c", code], input=sink.getvalue().to_pybytes(), capture_output=True, check=True).stdout
+    assert [tile for line in out.decode().splitlines() for tile in eval(line)] == [[5, 6], [7], [8]]
