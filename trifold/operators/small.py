@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..schema import from_long, long_rows, narrow
+from ..schema import from_long, long_rows
 from ..scratch import Scratch
 
 
