@@ -269,6 +269,70 @@ def test_many_layouts_and_very_long_pages(spark):
     assert len(got) == 151 and got[999]["text"].count("text ") == 20_000 and all(r["text"] for r in got.values())
 
 
+def _kind(n, k, extra=""):
+    """A page of the n-th kind, which shares no element with other kinds, and its main text."""
+    own = "q" + chr(97 + n // 26) + chr(97 + n % 26)
+    prose = " ".join(f"{own}{k}word{i * k}" for i in range(30))
+    return f"<div class='box-{own}'><div class='text-{own}'>{prose}</div>{extra.replace('@', own)}<div class='rights-{own}'>All rights reserved by us</div></div>", prose
+
+
+def test_host_with_more_kinds_of_pages_than_wrappers_are_tried(spark, monkeypatch):
+    layouts = ["", "<h2 class='sub-@'></h2>", "<ul class='list-@'></ul>"]
+    rows, wanted = [], {}
+    for n in range(30):
+        for k in range(1, 7):
+            page, prose = _kind(n, k, layouts[k % 3])
+            rows.append((100 * n + k, "http://kinds.example/" if n else None, page))
+            wanted[100 * n + k] = prose
+    # pages without a usable url and a host of one kind are read as before
+    rows += [(k + 5_000, "http://few.example/", _kind(3, k)[0]) for k in range(1, 5)]
+    wanted |= {k + 5_000: _kind(3, k)[1] for k in range(1, 5)}
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    for small in (False, True):  # one group a host; rounds, tiles and joins without broadcast
+        if small:
+            for name, value in (("ROUND", 4), ("TILE", 5), ("BROADCAST_BYTES", 0)):
+                monkeypatch.setattr(wrappers, name, value)
+        found = wrappers.models(df)
+        assert {r["page_id"]: r["text"] for r in wrappers.extract(df, found).collect()} == wanted
+        assert found.filter("model is not null and home >= 0").groupBy("host").count().collect() == [("kinds.example", 29)]
+        assert found.filter("layout is not null").count() == 29 * 3 and found.filter("home = -1").count() == 2
+
+
+def test_no_stream_is_left_out():
+    streams = [wrappers.stream(_kind(n, 1)[0]) for n in range(40)]
+    found = [wrappers.Matcher(w) for w in wrappers.merged(streams)]
+    assert all(any(m.match(s) is not None for m in found) for s in streams)
+
+
+def test_long_page_takes_part_in_the_wrapper_of_its_host(spark):
+    page = lambda k, n: "<body><div class='content'>" + "".join(f"<{t} class='{c}'>text {k} {i}</{t}>" for i in range(n) for t, c in [("p", "abcdefg"[i * i % 7]), ("pre", "hijkl"[i * i % 5])]) + "<div class='rights'>All rights reserved by us</div></div></body>"
+    rng = random.Random(3)
+    kinds = lambda k: "".join("<{0} class='{1}'>text {2}</{0}>".format(rng.choice(["p", "pre", "h3"]), rng.choice("abcdefgh"), f"{k} {i}") for i in range(3_000))
+    long = page(99, 3).replace("<div class='rights'>", kinds(99) + "<div class='rights'>")
+    assert len(wrappers.stream(long)) > 4_000
+    df = spark.createDataFrame([(k, "http://a.example/", page(k, 3)) for k in range(5)] + [(99, "http://a.example/", long)], "page_id long, url string, html string")
+    text = {r["page_id"]: r["text"] for r in wrappers.extract(df).collect()}
+    assert all("All rights" not in t for t in text.values()) and text[99].count("text 99") == 3_006
+
+
+def test_match_without_backtracking_gives_the_same_slots(monkeypatch):
+    rng = random.Random(8)
+    pieces = [["p", "#", "/p"], ["ul", *["li", "#", "/li"] * 2, "/ul"], ["h2", "#", "/h2"], ["div", "p", "#", "/p", "/div"], ["#"]]
+    for _ in range(100):
+        streams = [[t for _ in range(rng.randint(0, 7)) for t in rng.choice(pieces)] for _ in range(5)]
+        w = wrappers.fold(streams[0])
+        for s in streams[1:-1]:
+            w = wrappers.align(w, wrappers.fold(s))
+        for s in streams:
+            m = wrappers.Matcher(w)
+            assert m.match(s) == m.match_at_once(s)
+    m = wrappers.Matcher([["+", [["+", ["a"]]]], "b"])
+    assert m.match(["a"] * 40 + ["b"]) == m.match_at_once(["a"] * 40 + ["b"]) == []
+    monkeypatch.setattr(wrappers, "MATCH_SECONDS", 0.05)
+    hard = wrappers.Matcher([["+", [["?", ["#"]], ["?", ["#"]], ["?", ["#"]]]], "x", "#"])
+    assert hard.match(["#"] * 60 + ["x"]) is None and len(hard.match(["#"] * 60 + ["x", "#"])) == 61
+
+
 def test_ledger_rows_that_repeat_count_once(spark, tmp_path):
     ledger = f"file://{tmp_path}/ledger"
     docs = spark.createDataFrame([(1, "token=abcdef")], "doc_id long, text string")
