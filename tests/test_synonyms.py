@@ -3,7 +3,7 @@ import pytest
 import __spark_entry__
 from trifold.operators import discovery
 
-QUERIES = ["synonyms_dot", "synonyms_euclidean_every_50", "synonyms_cosine", "synonyms_dot_every_50"]
+QUERIES = ["synonyms_dot", "synonyms_euclidean_every_50", "synonyms_cosine", "synonyms_dot_every_50", "synonyms_pearson"]
 
 
 def by_hand(rows, asked, k, how, digits):
