@@ -3,7 +3,7 @@ import pytest
 import __spark_entry__
 from trifold.operators import discovery
 
-QUERIES = ["synonyms_dot", "synonyms_euclidean_every_50", "synonyms_cosine", "synonyms_dot_every_50", "synonyms_pearson", "synonyms_cosine_every_50", "synonyms_euclidean"]
+QUERIES = ["synonyms_dot", "synonyms_euclidean_every_50", "synonyms_cosine", "synonyms_dot_every_50", "synonyms_pearson", "synonyms_cosine_every_50", "synonyms_euclidean", "synonyms_pearson_every_50"]
 
 
 def by_hand(rows, asked, k, how, digits):
