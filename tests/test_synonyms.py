@@ -96,3 +96,20 @@ def test_query_joins_no_row_with_every_query(spark, sf, name):
     con.execute(f"CREATE VIEW part AS SELECT * FROM '{sf}/part.parquet'")
     want = con.execute(__spark_entry__.oracle_sql()[name]).fetchall()
     assert sorted(map(tuple, got.collect())) == sorted(want) and want
+
+
+TEXT_QUERIES = ["synonyms_text_np2"]
+
+
+@pytest.mark.parametrize("name", TEXT_QUERIES)
+def test_words_by_hand(spark, sf, monkeypatch, name):
+    from trifold import queries
+
+    seen, plain = [], discovery.synonyms
+    monkeypatch.setattr(queries.discovery, "synonyms", lambda f, *a: seen.append(f) or plain(f, *a))
+    got = __spark_entry__.queries()[name](spark, sf)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
+    rows = [(r["idx"], r["f"]) for r in seen[0].collect()]
+    want = by_hand(rows, {i for i, _ in rows if i % 50 == 0}, 3, "cosine", None)
+    assert sorted((r["query"], r["rank"], r["neighbour"]) for r in got.collect()) == sorted(w[:3] for w in want) and want
