@@ -98,7 +98,7 @@ def test_query_joins_no_row_with_every_query(spark, sf, name):
     assert sorted(map(tuple, got.collect())) == sorted(want) and want
 
 
-TEXT_QUERIES = ["synonyms_text_np2", "synonyms_text_np1"]
+TEXT_QUERIES = ["synonyms_text_np2", "synonyms_text_np1", "synonyms_text_context"]
 
 
 @pytest.mark.parametrize("name", TEXT_QUERIES)
