@@ -110,6 +110,14 @@ def test_words_by_hand(spark, sf, monkeypatch, name):
     got = __spark_entry__.queries()[name](spark, sf)
     plan = got._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "Cartesian" not in plan
-    rows = [(r["idx"], r["f"]) for r in seen[0].collect()]
-    want = by_hand(rows, {i for i, _ in rows if i % 50 == 0}, 3, "cosine", None)
-    assert sorted((r["query"], r["rank"], r["neighbour"]) for r in got.collect()) == sorted(w[:3] for w in want) and want
+    import numpy as np
+
+    rows = sorted((r["idx"], r["f"]) for r in seen[0].collect() if any(r["f"]))
+    ids, f = np.array([i for i, _ in rows]), np.array([x for _, x in rows])
+    total = lambda terms: sum(terms.T, np.zeros(len(terms)))  # noqa: E731  (in the order of the components)
+    size, want = np.sqrt(total(f * f)), []
+    for n in np.flatnonzero(ids % 50 == 0):
+        sims = total(f * f[n]) / (size * size[n])
+        best = [m for m in np.lexsort((ids, -sims)) if m != n][:3]
+        want += [(int(ids[n]), rank, int(ids[m])) for rank, m in enumerate(best, 1)]
+    assert sorted((r["query"], r["rank"], r["neighbour"]) for r in got.collect()) == sorted(want) and want
